@@ -4,10 +4,10 @@ from __future__ import annotations
 
 
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
-import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -48,9 +48,13 @@ def ensure_checkpoint_dir(spark: SparkSession) -> str:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Compute now, keep the rows in the reliable shared folder, and forget the lineage."""
-    ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    """Compute now, write the rows in the reliable shared folder, and go on from the files.
+
+    A written table survives lost executors, forgets the lineage and can be read column by column.
+    """
+    target = f"{ensure_checkpoint_dir(df.sparkSession)}/cut_{uuid.uuid4().hex}"
+    df.write.parquet(target)
+    return df.sparkSession.read.schema(df.schema).parquet(target)
 
 
 def ascii_lower(text: Column) -> Column:
@@ -63,25 +67,27 @@ def words(text: Column) -> Column:
     return F.coalesce(F.regexp_extract_all(text, F.lit(WORD), F.lit(0)), F.array().cast("array<string>"))
 
 
-#: Slots of the id filter: two megabytes at the driver and in each task, whatever the data.
-FILTER_SLOTS = 1 << 21
+#: Slots of the id filter: one megabyte of bits in each task, whatever the data.
+FILTER_SLOTS = 1 << 23
+_BUCKET = 1 << 15  # bits of one of Spark's bitmaps
 
 
 def id_filter(ids: DataFrame, key: str, slots: int = FILTER_SLOTS):
-    """A fixed-size table of the keys' hashed slots; returns ``f(column) -> Column`` (maybe held).
+    """A fixed-size bitmap of the keys' hashed slots; returns ``f(column) -> Column`` (maybe held).
 
-    The table never grows with the data: at most ``slots`` slot numbers come to the driver.  It lets
-    every held key pass and, as it fills, more of the others; it only saves shuffled bytes, so an
-    exact join must follow.
+    The bitmap never grows with the data: 256 rows of 4 KB come to the driver.  It lets every held
+    key pass and, as it fills, more of the others; it only saves shuffled bytes, so an exact join
+    must follow.
     """
-    slot = F.pmod(F.xxhash64(F.lit(17), F.col(key)), F.lit(slots)).cast("int")
-    found = ids.select(slot.alias("s")).groupBy("s").agg(F.lit(1).alias("one")).select("s").toArrow()
-    table = np.zeros(slots, dtype=np.uint8)
-    table[found.column("s").to_numpy()] = 1
-    literal = F.lit(table.tobytes())
+    slot = F.pmod(F.xxhash64(F.lit(17), F.col(key)), F.lit(slots))
+    rows = ids.select(F.floor(slot / _BUCKET).cast("int").alias("bucket"), (slot % _BUCKET).alias("bit"))
+    found = {r["bucket"]: bytes(r["bits"]) for r in rows.groupBy("bucket").agg(F.call_function("bitmap_construct_agg", "bit").alias("bits")).collect()}
+    empty = bytes(_BUCKET // 8)
+    held = F.lit(b"".join(found.get(k, empty) for k in range(slots // _BUCKET)))
 
     def maybe(column: Column) -> Column:
         at = F.pmod(F.xxhash64(F.lit(17), column), F.lit(slots)).cast("int")
-        return F.substring(literal, at + F.lit(1), F.lit(1)) == F.lit(b"\x01")
+        byte = F.substring(held, F.shiftright(at, 3) + F.lit(1), F.lit(1))
+        return F.getbit(F.conv(F.hex(byte), 16, 10).cast("int"), at.bitwiseAND(F.lit(7))) == 1
 
     return maybe

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import importlib
 
+from pyspark.sql import functions as F
+
 from .common import documents
 
 
@@ -17,17 +19,30 @@ def op2_token_files(spark, sf_dir):
     return round_trip(documents(spark, sf_dir), _file("byte_bpe_50k.json"), 2)
 
 
+def op6_ngram_join(spark, sf_dir):
+    from .ngram_join import near_duplicates
+
+    return near_duplicates(documents(spark, sf_dir))
+
+
 def op7_bpe_table(spark, sf_dir):
     from .bpe_table import encode_decode
 
     return encode_decode(documents(spark, sf_dir), _file("byte_bpe_50k.json"))
 
 
+def op8_line_dedup(spark, sf_dir):
+    from .line_dedup import dedup_lines
+
+    kept = dedup_lines(documents(spark, sf_dir).select("doc_id", "text"))
+    return kept.select("doc_id", "__lines.*", F.md5(F.coalesce("text", F.lit(""))).alias("text_md5"))
+
+
 def op10_packing(spark, sf_dir):
     from .packing import pack_documents
 
     return pack_documents(documents(spark, sf_dir), _file("word_bpe_49k.json"), 1)
 
 
-QUERIES = {f.__name__: f for f in (op2_token_files, op7_bpe_table, op10_packing)}
+QUERIES = {f.__name__: f for f in (op2_token_files, op6_ngram_join, op7_bpe_table, op8_line_dedup, op10_packing)}
 ORACLES: dict[str, str] = {}
