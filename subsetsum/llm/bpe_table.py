@@ -89,7 +89,7 @@ def encode_decode(docs: DataFrame, path: str, rows: int = TABLE_ROWS) -> DataFra
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = Encoder(path, True, limit=0)
-        coder.table = dict(zip(*shared.value, strict=True))
+        coder.table.update(zip(*shared.value, strict=True))
         pieces = np.array(id_pieces(path), dtype=object)
         for batch in batches:
             keys = batch.column(0)

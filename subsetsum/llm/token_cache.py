@@ -3,8 +3,8 @@
 A byte-level or word-end BPE never merges across certain gaps of white space, so a text may be cut
 there, each distinct piece encoded once by the tokenizers library, and the pieces' ids joined.  The
 cuts below are those where both pre-tokenizers always cut; a text that holds the marker of a special
-token goes to the library as a whole.  The table keeps the first ``limit`` pieces it meets; the rest
-are encoded batch by batch, so memory does not depend on the data.
+token goes to the library as a whole.  The table keeps the first ``limit`` pieces that come a second time;
+the rest are encoded batch by batch, so memory does not depend on the data.
 """
 
 from __future__ import annotations
@@ -26,10 +26,28 @@ KEEP_SPACE = re.compile(f" ?[{LETTER}]+(?![^{SPACE}{SIGN}])| ?[^{SPACE}]+|[{SPAC
 #: Word-end BPE drops white space.
 DROP_SPACE = re.compile(f"[{LETTER}]+(?![^{SPACE}{SIGN}])|[^{SPACE}]+")
 
-TABLE_LIMIT = 400_000
+TABLE_LIMIT = 350_000
+#: Slots that remember which pieces were met once: only a second meeting takes a place in the table.
+MET_SLOTS = 1 << 22
+#: Pieces handed to the library at once.
+SLICE = 16_384
 LONGEST_KEPT = 64
 
 
+class _Table(dict):
+    """The kept pieces; a missing one gets an empty place, which is filled once it is encoded."""
+
+    def __init__(self):
+        super().__init__()
+        self.rare: dict[str, bytearray] = {}
+
+    def __missing__(self, piece: str) -> bytearray:
+        place = self.rare.get(piece)
+        if place is None:
+            place = self.rare[piece] = bytearray()
+        return place
+
+
 class Encoder:
     """Encodes batches of texts; ``end`` is appended to each text's ids when given."""
 
@@ -41,51 +59,51 @@ class Encoder:
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
         self.pieces = (KEEP_SPACE if keep_space else DROP_SPACE).findall
+        self.fold = _keep if keep_space else _fold_latin
         self.marker = "<|"
         self.tail = b"" if end is None else int(end).to_bytes(4, "little")
         self.limit = limit
-        self.table: dict[str, bytes] = {}
+        self.table = _Table()
+        self.met = bytearray(MET_SLOTS)
 
     def _encode(self, pieces: list[str]) -> list[bytes]:
         run = getattr(self.tokenizer, "encode_batch_fast", self.tokenizer.encode_batch)
-        return [array("I", e.ids).tobytes() for e in run(pieces, add_special_tokens=False)]
+        return [array("I", e.ids).tobytes() for at in range(0, len(pieces), SLICE) for e in run(pieces[at : at + SLICE], add_special_tokens=False)]
 
     def batch(self, texts: Iterable[str | None]) -> Iterator[bytes]:
         """Little-endian 32-bit ids of each text; null counts as empty."""
-        table, rare, rows, new = self.table, {}, [], set()
+        table, met, rows = self.table, self.met, []
+        table.rare, look = {}, table.__getitem__
         for text in texts:
             if not text:
                 rows.append(())
             elif self.marker in text:
                 rows.append(text)
             else:
-                found = self.pieces(text)
-                rows.append(found)
-                new.update(found)
-        fresh = sorted(new.difference(table))
+                rows.append(list(map(look, self.pieces(self.fold(text)))))
+        fresh = list(table.rare)
         for piece, ids in zip(fresh, self._encode(fresh), strict=True):
-            if len(table) < self.limit and len(piece) <= LONGEST_KEPT:
+            table.rare[piece][:] = ids
+            slot = hash(piece) & (MET_SLOTS - 1)
+            if met[slot] and len(table) < self.limit and len(piece) <= LONGEST_KEPT:
                 table[piece] = ids
-            else:
-                rare[piece] = ids
-        both = table.__getitem__ if not rare else _Either(table, rare).__getitem__
+            met[slot] = 1
+        table.rare = {}
         for row in rows:
-            if isinstance(row, str):
-                yield self._encode([row])[0] + self.tail
-            else:
-                yield b"".join(map(both, row)) + self.tail
+            yield (self._encode([row])[0] if isinstance(row, str) else b"".join(row)) + self.tail
 
 
-class _Either(dict):
-    """The kept table first, then the batch's own pieces."""
+def _keep(text: str) -> str:
+    return text
 
-    def __init__(self, table: dict[str, bytes], rare: dict[str, bytes]):
-        super().__init__(rare)
-        self.table = table
 
-    def __getitem__(self, piece: str) -> bytes:
-        found = self.table.get(piece)
-        return super().__getitem__(piece) if found is None else found
+def _fold_latin(text: str) -> str:
+    """Lower-case what the library would, where both surely agree (all of Latin-1)."""
+    try:
+        text.encode("latin-1")
+    except UnicodeEncodeError:
+        return text
+    return text.lower()
 
 
 _held: dict[tuple, Encoder] = {}
