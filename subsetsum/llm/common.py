@@ -67,27 +67,30 @@ def words(text: Column) -> Column:
     return F.coalesce(F.regexp_extract_all(text, F.lit(WORD), F.lit(0)), F.array().cast("array<string>"))
 
 
-#: Slots of the id filter: one megabyte of bits in each task, whatever the data.
-FILTER_SLOTS = 1 << 23
+#: Bits of the id filter: one megabyte in each task, whatever the data.
+FILTER_BITS = 1 << 23
 _BUCKET = 1 << 15  # bits of one of Spark's bitmaps
 
 
-def id_filter(ids: DataFrame, key: str, slots: int = FILTER_SLOTS):
-    """A fixed-size bitmap of the keys' hashed slots; returns ``f(column) -> Column`` (maybe held).
+def _slot(column: Column, bits: int) -> tuple[Column, Column]:
+    slot = F.pmod(F.xxhash64(F.lit(17), column), F.lit(bits))
+    return F.floor(slot / _BUCKET).cast("int"), (slot % _BUCKET).cast("int")
 
-    The bitmap never grows with the data: 256 rows of 4 KB come to the driver.  It lets every held
-    key pass and, as it fills, more of the others; it only saves shuffled bytes, so an exact join
-    must follow.
+
+def id_filter(ids: DataFrame, key: str, bits: int = FILTER_BITS) -> DataFrame:
+    """A fixed-size bitmap of the keys' hashes, as at most 256 rows of 4 KB, for :func:`maybe_held`.
+
+    It never grows with the data.  It lets every held key pass and, as it fills, more of the others;
+    it only saves shuffled bytes, so an exact join must follow.
     """
-    slot = F.pmod(F.xxhash64(F.lit(17), F.col(key)), F.lit(slots))
-    rows = ids.select(F.floor(slot / _BUCKET).cast("int").alias("bucket"), (slot % _BUCKET).alias("bit"))
-    found = {r["bucket"]: bytes(r["bits"]) for r in rows.groupBy("bucket").agg(F.call_function("bitmap_construct_agg", "bit").alias("bits")).collect()}
-    empty = bytes(_BUCKET // 8)
-    held = F.lit(b"".join(found.get(k, empty) for k in range(slots // _BUCKET)))
-
-    def maybe(column: Column) -> Column:
-        at = F.pmod(F.xxhash64(F.lit(17), column), F.lit(slots)).cast("int")
-        byte = F.substring(held, F.shiftright(at, 3) + F.lit(1), F.lit(1))
-        return F.getbit(F.conv(F.hex(byte), 16, 10).cast("int"), at.bitwiseAND(F.lit(7))) == 1
-
-    return maybe
+    bucket, bit = _slot(F.col(key), bits)
+    rows = ids.select(bucket.alias("__bucket"), bit.cast("long").alias("bit"))
+    return rows.groupBy("__bucket").agg(F.call_function("bitmap_construct_agg", "bit").alias("__bits"))
+
+
+def maybe_held(df: DataFrame, key: str, held: DataFrame, keep: bool = True, bits: int = FILTER_BITS) -> DataFrame:
+    """The rows whose key may be in the filter (or, with ``keep=False``, those whose key surely is not)."""
+    bucket, bit = _slot(F.col(key), bits)
+    byte = F.substring(F.col("__bits"), F.shiftright(bit, 3) + F.lit(1), F.lit(1))
+    hit = (bucket == F.col("__bucket")) & (F.getbit(F.conv(F.hex(byte), 16, 10).cast("int"), bit.bitwiseAND(F.lit(7))) == 1)
+    return df.join(F.broadcast(held), hit, "left_semi" if keep else "left_anti")

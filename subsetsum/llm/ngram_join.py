@@ -8,9 +8,9 @@ they fill has no partner at all; only the few other texts go on.
 
 Texts with equal sets collapse first, texts with equal prefix and size form a group.  Groups that share
 a prefix shingle are compared in two steps that never list all pairs of a family of copies: first each
-with the least group of its list (a star), then, after union-find, only groups of different components.
-Group pairs pass filters on size and on position, are expanded to their members, and every member pair
-is verified on the whole sets.
+with the two groups at the ends of its list (a star), expanded to its members; then, after union-find,
+only members of different components, and only where size, position and parity bits leave a chance.
+Every member pair that remains is verified on the whole sets.
 
 Hashes have 64 bits; two shingles of one pair of texts would have to collide to change a result.
 
@@ -24,12 +24,14 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, cut, id_filter, words
+from .common import ascii_lower, cut, id_filter, maybe_held, words
 from .graph import components
 
 WIDTH, PERCENT = 5, 80
 #: One shingle in so many is counted over the corpus; less than the share of a prefix (a fifth) would be too few.
 COUNTED = 3
+#: Words of 64 parity bits that bound how far two sets are apart.
+PARITIES = 16
 
 
 def shingle_sets(docs: DataFrame, width: int = WIDTH) -> DataFrame:
@@ -70,6 +72,17 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").where((100 + percent) * both >= percent * together).select("a", "b").distinct()
 
 
+def _parities(sets: DataFrame, ids: DataFrame) -> DataFrame:
+    """(member, b0, b1, ...): bits that tell whether an odd number of a set's shingles falls on them.
+
+    Each bit in which two sets differ needs a shingle that only one of them has, so the number of such
+    bits bounds from below how far two sets are apart.
+    """
+    own = sets.join(ids, "doc_id", "left_semi").select(F.col("doc_id").alias("member"), F.explode("shingles").alias("t"))
+    own = own.select("member", F.pmod(F.shiftright("t", 6), F.lit(PARITIES)).alias("w"), F.expr("shiftleft(1L, cast(t & 63 as int))").alias("bit"))
+    return own.groupBy("member").agg(*[F.bit_xor(F.when(F.col("w") == k, F.col("bit")).otherwise(F.lit(0).cast("bigint"))).alias(f"b{k}") for k in range(PARITIES)])
+
+
 def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id), one row per row of ``docs``."""
     base = cut(_described(docs, width, percent))
@@ -99,39 +112,33 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
     belong = members.select("gid", "member")
 
     wanted = belong.select(F.col("member").alias("doc_id")).distinct()
-    maybe = id_filter(wanted, "doc_id")
-    own = docs.where(maybe(F.col("doc_id").cast("long")))
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    own = maybe_held(own, "doc_id", cut(id_filter(wanted, "doc_id")))
     sets = cut(shingle_sets(own, width).join(wanted, "doc_id", "left_semi"))
 
-    # first step: stars around the least group of each list and size class
+    # first step: stars around both ends of each list and size class
     rank = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(1.25))).cast("int")
     listed = groups.select("gid", "n", "token", rank.alias("rank"))
-    hubs = listed.groupBy("token", "rank").agg(F.min("gid").alias("hub"), F.max("gid").alias("last")).where("hub < last").drop("last")
-    star = listed.join(hubs, ["token", "rank"]).where("hub <> gid").select("hub", "gid").distinct()
+    hubs = listed.groupBy("token", "rank").agg(F.min("gid").alias("hub"), F.max("gid").alias("far")).where("hub < far")
+    star = listed.join(hubs, ["token", "rank"]).select(F.explode(F.array("hub", "far")).alias("hub"), "gid").where("hub <> gid").distinct()
     spread = star.join(belong, "gid").select(F.col("hub").alias("a"), F.col("member").alias("b"))
     inner = belong.where("gid <> member").select(F.col("gid").alias("a"), F.col("member").alias("b"))
     links = cut(_verified(spread.unionByName(inner).distinct(), sets, percent))
     joined = components(links)
 
-    # second step: only what is still apart
+    # second step: only what is still apart, by bounds on what a pair can share
     placed = belong.join(joined.select(F.col("node").alias("member"), "component"), "member", "left")
-    placed = cut(placed.select("gid", "member", F.coalesce("component", "member").alias("comp")))
-    listed = groups.join(placed.select("gid", "comp").distinct(), "gid")
+    placed = placed.select("gid", "member", F.coalesce("component", "member").alias("comp"))
+    listed = groups.select("gid", "token", "n", (F.col("n") - F.col("alone") - F.col("k")).alias("rest")).join(placed, "gid")
     mixed = listed.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
-    open_lists = cut(listed.join(mixed, "token", "left_semi"))
-    per = open_lists.groupBy("token", "comp").agg(F.min("n").alias("least"), F.max("n").alias("most"))
-    sizes = (F.col("x.most") * 100 >= F.col("y.least") * percent) & (F.col("y.most") * 100 >= F.col("x.least") * percent)
-    apart = per.alias("x").join(per.alias("y"), (F.col("x.token") == F.col("y.token")) & (F.col("x.comp") < F.col("y.comp")) & sizes)
-    apart = apart.select("x.token", F.col("x.comp").alias("ca"), F.col("y.comp").alias("cb"))
-    one = open_lists.select("token", F.col("comp").alias("ca"), F.col("gid").alias("ga"), F.col("n").alias("na"), F.col("k").alias("ka"), F.col("alone").alias("ua"))
-    two = open_lists.select("token", F.col("comp").alias("cb"), F.col("gid").alias("gb"), F.col("n").alias("nb"), F.col("k").alias("kb"), F.col("alone").alias("ub"))
-    met = apart.join(one, ["token", "ca"]).join(two, ["token", "cb"])
-    rest = F.least(F.expr("na - ua - ka - 1"), F.expr("nb - ub - kb - 1"))
-    most = F.least("ka", "kb") + 1 + rest  # shingles that the two can still share
-    met = met.where((100 + percent) * most >= percent * (F.col("na") + F.col("nb"))).select("ga", "ca", "gb", "cb").distinct()
-    first = placed.select(F.col("gid").alias("ga"), F.col("comp").alias("ca"), F.col("member").alias("a"))
-    second = placed.select(F.col("gid").alias("gb"), F.col("comp").alias("cb"), F.col("member").alias("b"))
-    pairs = met.join(first, ["ga", "ca"]).join(second, ["gb", "cb"]).select("a", "b").distinct()
+    listed = cut(listed.join(mixed, "token", "left_semi").select("token", "member", "n", "rest", "comp"))
+    marked = cut(listed.join(_parities(sets, listed.select(F.col("member").alias("doc_id")).distinct()), "member"))
+    x, y = marked.alias("x"), marked.alias("y")
+    both = F.expr("x.n + y.n")
+    apart = sum((F.bit_count(F.col(f"x.b{k}").bitwiseXOR(F.col(f"y.b{k}"))) for k in range(1, PARITIES)), F.bit_count(F.col("x.b0").bitwiseXOR(F.col("y.b0"))))
+    can = ((100 + percent) * F.least("x.rest", "y.rest") >= percent * both) & ((100 + percent) * (both - apart) >= 2 * percent * both)
+    met = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.comp") < F.col("y.comp")) & can)
+    pairs = met.select(F.col("x.member").alias("a"), F.col("y.member").alias("b")).distinct()
     more = _verified(pairs, sets, percent)
     final = components(joined.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
 
