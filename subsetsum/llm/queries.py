@@ -13,12 +13,40 @@ def _file(name: str) -> str:
     return importlib.import_module("subsetsum._tokenizer_assets").path(name)
 
 
+def op1_search(spark, sf_dir):
+    """Top 10 documents for every benchmark passage whose id is divisible by 20."""
+    from .search import build, search
+
+    asked = documents(spark, sf_dir, "benchmark").where("item_id % 20 = 0").select(F.col("item_id").alias("query_id"), "text")
+    return search(*build(documents(spark, sf_dir)), asked, k=10)
+
+
 def op2_token_files(spark, sf_dir):
     from .token_store import round_trip
 
     return round_trip(documents(spark, sf_dir), _file("byte_bpe_50k.json"), 2)
 
 
+def op3_toxicity(spark, sf_dir):
+    from .toxicity import scored, train
+
+    docs = documents(spark, sf_dir)
+    return scored(docs, train(docs, documents(spark, sf_dir, "labels")))
+
+
+def op4_quality_gam(spark, sf_dir):
+    from .gam import scored, train
+
+    docs = documents(spark, sf_dir)
+    return scored(docs, train(docs, documents(spark, sf_dir, "labels")))
+
+
+def op5_pii(spark, sf_dir):
+    from .pii import report
+
+    return report(documents(spark, sf_dir))
+
+
 def op6_ngram_join(spark, sf_dir):
     from .ngram_join import near_duplicates
 
@@ -38,11 +66,23 @@ def op8_line_dedup(spark, sf_dir):
     return kept.select("doc_id", "__lines.*", F.md5(F.coalesce("text", F.lit(""))).alias("text_md5"))
 
 
+def op9_line_rules(spark, sf_dir):
+    from .line_crf import fit_field, judged
+
+    docs = documents(spark, sf_dir).select("doc_id", "text")
+    return judged(docs, fit_field(docs, documents(spark, sf_dir, "labels"))).select("doc_id", "__rules.*")
+
+
 def op10_packing(spark, sf_dir):
     from .packing import pack_documents
 
     return pack_documents(documents(spark, sf_dir), _file("word_bpe_49k.json"), 1)
 
 
-QUERIES = {f.__name__: f for f in (op2_token_files, op6_ngram_join, op7_bpe_table, op8_line_dedup, op10_packing)}
+def pipeline(spark, sf_dir):
+    return importlib.import_module("corpus_pipeline").run(spark, sf_dir)
+
+
+_all = (op1_search, op2_token_files, op3_toxicity, op4_quality_gam, op5_pii, op6_ngram_join, op7_bpe_table, op8_line_dedup, op9_line_rules, op10_packing, pipeline)
+QUERIES = {f.__name__: f for f in _all}
 ORACLES: dict[str, str] = {}
