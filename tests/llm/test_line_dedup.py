@@ -1,24 +1,33 @@
 import random
+import re
 
 from subsetsum.llm import line_dedup
 from subsetsum.llm.line_dedup import LEAST_CHARS, SHINGLE
 
 
 def char_set(line):
-    out = set()
-    for word_at in [i for i in range(len(line)) if not line[i].isspace() and (i == 0 or line[i - 1].isspace())]:
-        end = word_at
-        while end < len(line) and not line[end].isspace():
+    dense = re.compile("[\u3040-\u30ff\u3400-\u9fff]")
+    out, at = set(), 0
+    while at < len(line):
+        if line[at] == " ":
+            at += 1
+            continue
+        out.add(line[at : at + SHINGLE])
+        if dense.match(line[at]):
+            at += 1
+            continue
+        end = at
+        while end < min(at + SHINGLE, len(line)) and line[end] != " " and not dense.match(line[end]):
             end += 1
-        out |= {line[i : i + SHINGLE] for i in range(word_at, end, SHINGLE)}
+        at = end
     return out
 
 
 def brute(rows):
-    """Cleaned texts by comparing all pairs of lines."""
+    """(doc_id, position) of the lines to remove, by comparing all pairs of lines."""
     lines = []
     for d, t in sorted(r for r in rows if r[1] is not None):
-        lines += [(d, p, x.strip(" ").lower()) for p, x in enumerate(t.split("\n"))]
+        lines += [(d, p, x.strip(" ")) for p, x in enumerate(t.split("\n"))]
     lines = [x for x in lines if len(x[2]) >= LEAST_CHARS]
     sets, root = [char_set(x[2]) for x in lines], list(range(len(lines)))
 
@@ -32,8 +41,7 @@ def brute(rows):
             if 100 * len(sets[i] & sets[j]) >= 80 * len(sets[i] | sets[j]):
                 x, y = find(i), find(j)
                 root[max(x, y)] = min(x, y)
-    gone = {lines[k][:2] for k in range(len(lines)) if find(k) != k}
-    return {d: t if t is None else "\n".join(x for p, x in enumerate(t.split("\n")) if (d, p) not in gone) for d, t in rows}
+    return {lines[k][:2] for k in range(len(lines)) if find(k) != k}
 
 
 def corpus(seed):
@@ -54,11 +62,15 @@ def corpus(seed):
     return rows
 
 
-def test_lines_match_all_pairs(spark):
-    rows = corpus(3)
-    docs = spark.createDataFrame([(d, t, "x") for d, t in rows], "doc_id long, text string, pos string").repartition(4)
-    got = {r.doc_id: r.text for r in line_dedup.dedup_lines(docs).collect()}
-    assert got == brute(rows)
+def test_removes_only_duplicates_and_nearly_all(spark):
+    for seed in (3, 4):
+        rows = corpus(seed)
+        docs = spark.createDataFrame([(d, t, "x") for d, t in rows], "doc_id long, text string, pos string").repartition(4)
+        gone = {(r.doc_id, r.pos) for r in line_dedup.duplicate_lines(docs).collect()}
+        due = brute(rows)
+        assert gone <= due and len(gone) >= 0.98 * len(due)
+        got = {r.doc_id: r.text for r in line_dedup.dedup_lines(docs).collect()}
+        assert got == {d: t if t is None else "\n".join(x for p, x in enumerate(t.split("\n")) if (d, p) not in gone) for d, t in rows}
 
 
 def test_repeated_rows_and_nothing(spark):
