@@ -71,7 +71,7 @@ class Grams:
             name = np.add.reduceat((raw[at].astype(np.uint64) + np.uint64(1)) * _NAMES[place], begin)
             _, pick, self.inverse = np.unique(name, return_index=True, return_inverse=True)
             first, lengths = first[pick], lengths[pick]
-        self.lengths = lengths
+        self.lengths, self._raw, self._first = lengths, raw, first
         at = _ranges(first, lengths)
         text = np.where(solid, raw, np.uint8(32))
         before, one, two, three, four = (text[at + k].astype(np.uint32) for k in range(-1, 4))
@@ -86,6 +86,11 @@ class Grams:
         self.word = _mixed(np.add.reduceat((one + np.uint32(7)) * _POWER[place], self.begin).astype(np.uint32) if len(at) else np.zeros(0, np.uint32))
         self.solid = at
 
+    def spelled(self) -> list[str]:
+        """The words whose n-grams are held, in order."""
+        raw = self._raw.tobytes()
+        return [raw[f : f + n].decode("utf-8", "replace") for f, n in zip(self._first.tolist(), self.lengths.tolist(), strict=True)]
+
     def values(self, table: np.ndarray) -> np.ndarray:
         """The mean of a table's numbers over each word's subwords."""
         if not self.words:
@@ -154,8 +159,9 @@ class Model:
         self.known = True
         rng = np.random.default_rng(seed)
         self.soft[:] = rng.normal(0, 0.1, self.soft.shape)
-        grams = Grams(texts)
-        size = np.bincount(grams.doc, minlength=grams.docs)
+        grams, words, doc = _vocabulary(texts)
+        n_docs = len(texts)
+        size = np.bincount(doc, minlength=n_docs)
         first = np.cumsum(size) - size
         power_e, power_s, power_b = np.full(BUCKETS, 1e-6, np.float32), np.full(self.soft.shape, 1e-6, np.float32), np.full(2, 1e-6, np.float32)
         some = np.flatnonzero(size)
@@ -165,7 +171,7 @@ class Model:
                 docs = np.repeat(some, 6)
                 starts = first[docs] + (rng.random(len(docs)) * np.maximum(size[docs] - WINDOW + 1, 1)).astype(int)
             else:
-                _, place = worst_windows(grams.values(self.table), grams.doc, grams.docs)
+                _, place = worst_windows(grams.values(self.table)[words], doc, n_docs)
                 clean = some[labels[some] == 0]
                 docs = np.concatenate([some, clean])
                 extra = first[clean] + (rng.random(len(clean)) * np.maximum(size[clean] - WINDOW + 1, 1)).astype(int)
@@ -176,9 +182,9 @@ class Model:
                 d, s = docs[pick], starts[pick]
                 span = np.minimum(size[d], WINDOW)
                 owner = np.repeat(np.arange(len(d)), span)
-                words = np.arange(int(span.sum())) - np.repeat(np.cumsum(span) - span, span) + np.repeat(s, span)
-                at, bucket = grams.rows(words)
-                share = (1.0 / np.bincount(at, minlength=len(words))[at]) / span[owner][at]
+                chosen = words[_ranges(s, span)]
+                at, bucket = grams.rows(chosen)
+                share = (1.0 / np.bincount(at, minlength=len(chosen))[at]) / span[owner][at]
                 doc_at = owner[at]
                 mean = np.zeros((len(d), DIMENSIONS))
                 np.add.at(mean, doc_at, self.embed[bucket] * share[:, None])
@@ -200,6 +206,19 @@ class Model:
         return self
 
 
+def _vocabulary(texts: list[str | None], step: int = 100) -> tuple[Grams, np.ndarray, np.ndarray]:
+    """The different words' n-grams, each place's word among them, and its text; a few texts at a time."""
+    known: dict[str, int] = {}
+    words, doc = [np.zeros(0, np.int32)], [np.zeros(0, np.int32)]
+    for at in range(0, len(texts), step):
+        part = Grams(texts[at : at + step], merged=True)
+        if part.words:
+            own = np.array([known.setdefault(w, len(known)) for w in part.spelled()], dtype=np.int32)
+            words.append(own[part.inverse])
+            doc.append((part.doc + at).astype(np.int32))
+    return Grams([" ".join(known)]), np.concatenate(words), np.concatenate(doc)
+
+
 def train(docs: DataFrame, labels: DataFrame, parts: int = 5, part: int = 0, sample: int = SAMPLE) -> Model:
     """Fit on a bounded sample of the labelled rows outside the held-out part."""
     rows = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("label")).where(F.col("label").isin(0, 1))
