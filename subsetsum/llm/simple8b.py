@@ -30,18 +30,18 @@ class Block(NamedTuple):
 def _reach(ids: np.ndarray) -> np.ndarray:
     """How many ids a word that starts at each place can take, never past the frame's end."""
     n = len(ids)
-    take = np.ones(n, dtype=np.int64)
-    highest, width = ids.copy(), 1
+    take = np.ones(n, dtype=np.int32)
+    highest, width = (ids.astype(np.uint32) if ids.max() < 1 << 32 else ids), 1
     for count in reversed(COUNTS[:-1]):  # 2, 3, ... 60: what does not fit here fits at no larger count
         while width < count:
             highest = np.maximum(highest[:-1], ids[width:]) if len(highest) > 1 else highest[:0]
             width += 1
-        fits = np.flatnonzero(highest < np.uint64(1 << (60 // count)))
+        fits = np.flatnonzero(highest < highest.dtype.type(1 << (60 // count)))
         if not len(fits):
             break
         take[fits] = count
-    left = FRAME - np.arange(n) % FRAME
-    left = np.minimum(left, n - np.arange(n))
+    place = np.arange(n, dtype=np.int32)
+    left = np.minimum(FRAME - place % FRAME, n - place)
     over = np.flatnonzero(take > left)
     if len(over):  # the largest count that is not past the end
         allowed = np.array(sorted(COUNTS))

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import simple8b
-from .common import ensure_checkpoint_dir
+from .common import cut, ensure_checkpoint_dir
 from .token_cache import encoder, text_batches
 
 BLOCK_IDS = 1 << 18
@@ -76,7 +76,7 @@ def read_files(spark, target: str, rows) -> DataFrame:
     blocks = spark.read.schema(BLOCK).parquet(target)
     parts = blocks.groupBy("part").agg(F.sum("n_ids").alias("n"))
     before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each file
-    starts = parts.select("part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before"))
+    starts = cut(parts.select("part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before")))  # its size is known to the planner
     placed = blocks.join(starts, "part").select(
         (F.col("before") + F.col("part_start")).alias("start"), "doc_ids", "doc_tokens", "n_ids", "words", "escapes"
     )
