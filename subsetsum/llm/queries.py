@@ -85,4 +85,27 @@ def pipeline(spark, sf_dir):
 
 _all = (op1_search, op2_token_files, op3_toxicity, op4_quality_gam, op5_pii, op6_ngram_join, op7_bpe_table, op8_line_dedup, op9_line_rules, op10_packing, pipeline)
 QUERIES = {f.__name__: f for f in _all}
-ORACLES: dict[str, str] = {}
+
+_BM25 = """
+with w as (select doc_id, unnest(regexp_extract_all(lower(coalesce(text, '')), '[\\p{L}\\p{N}]+')) as term from documents),
+  tf as (select doc_id, term, count(*) as c from w group by all), size as (select doc_id, sum(c)::double as len from tf group by all),
+  df as (select term, count(*)::double as df from tf group by all), total as (select (select count(*) from documents)::double as n, (select sum(c) from tf)::double as words),
+  q as (select item_id as query_id, term, count(*) as m from (select item_id, unnest(regexp_extract_all(lower(coalesce(text, '')), '[\\p{L}\\p{N}]+')) as term from benchmark where item_id % 20 = 0) group by all),
+  scored as (select query_id, doc_id, round(sum(m*ln(1 + (n - df + 0.5)/(df + 0.5))*c*2.2/(c + 1.2*(0.25 + 0.75*len/(words/n)))), 6) as score
+    from q join df using (term) join tf using (term) join size using (doc_id), total group by all)
+select query_id, rank::int as rank, doc_id, score from (select *, row_number() over (partition by query_id order by score desc, doc_id) as rank from scored) where rank <= 10
+"""
+
+_NEAR = """
+with recursive w as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') as w from documents),
+  s as (select doc_id, case when len(w) >= 5 then list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')))
+    when len(w) > 0 then [array_to_string(w, ' ')] else []::varchar[] end as s from w),
+  t as (select doc_id, len(s) as n, unnest(s) as t from s),
+  links as (select x.doc_id as a, y.doc_id as b from t x join t y on x.t = y.t and x.doc_id < y.doc_id group by x.doc_id, y.doc_id, x.n, y.n having 100*count(*) >= 80*(x.n + y.n - count(*))),
+  both_ways as (select a, b from links union all select b, a from links),
+  near(node, root) as (select doc_id, doc_id from s union select e.b, r.root from near r join both_ways e on r.node = e.a where r.root < e.b)
+select s.doc_id, len(s.s)::bigint as n_shingles, min(root) as component_id from s join near on node = s.doc_id group by s.doc_id, len(s.s)
+"""
+
+#: Queries that SQL can state; the others are held against plain Python, round trips or held-out rows.
+ORACLES: dict[str, str] = {"op1_search": _BM25, "op6_ngram_join": _NEAR}
