@@ -160,6 +160,24 @@ def weighted_wor(df: DataFrame, spec: ItemSpec, k: int, seed="o1", mode: str = "
     return numbered.withColumn("key", F.log("a") / F.col("w").cast("double")).orderBy(F.desc("key"), *spec.keys).limit(k)
 
 
+def slot_reservoir(df: DataFrame, spec: ItemSpec, m: int, seed="z1") -> DataFrame:
+    """(slot, item, rank, w): m independent draws in proportion to weight, kept as slots of a stream.
+
+    Each slot holds the item of least exponential rank, so slots of two streams merge by the least rank,
+    and an item may sit in many slots: the contrast to a priority sample, which never repeats one.
+    """
+    weighed = df.withColumn("w", F.expr(spec.weight).cast("double")).where("w > 0")
+    item = F.concat_ws("|", *[k.cast("string") for k in spec.hashed])
+    again = weighed.select("w", item.alias("item")).withColumn("slot", F.explode(F.sequence(F.lit(1), F.lit(m))))
+    rank = -F.log(alpha_of(F.concat_ws(":", F.lit(str(seed)), F.col("slot").cast("string")), [F.col("item")])) / F.col("w")
+    return merge_slots(again.select("slot", "item", rank.alias("rank"), "w"))
+
+
+def merge_slots(slots: DataFrame) -> DataFrame:
+    """The slots of a union of streams."""
+    return slots.groupBy("slot").agg(F.min(F.struct("rank", "item", "w")).alias("b")).select("slot", "b.item", "b.rank", "b.w")
+
+
 def min_rank_repeated(df: DataFrame, spec: ItemSpec, k: int, by: Sequence[str] = (), seed="x1") -> DataFrame:
     """Size estimate from k independent exponential orders: (k - 1) over the sum of the least ranks.
 

@@ -73,10 +73,11 @@ def _each() -> list[Column]:
     return [(light.cast("double") * F.coalesce(F.max("tau"), F.lit(0.0)) + heavy).alias("estimate"), F.count(F.lit(1)).alias("hits")]
 
 
-def estimate_by_group(sample: DataFrame, by: Sequence[str], rollup: bool = False) -> DataFrame:
-    """All groups from one fixed sample; groups without a hit have no row."""
-    known = _scope(sample, "global")
-    return (known.rollup(*by) if rollup else known.groupBy(*by)).agg(*_each())
+def estimate_by_group(sample: DataFrame, by: Sequence[str], sets: str = "groupBy") -> DataFrame:
+    """All groups from one fixed sample; groups without a hit have no row.  ``sets``: groupBy, rollup or cube."""
+    if sets not in ("groupBy", "rollup", "cube"):
+        raise ValueError(f"no such grouping: {sets}")
+    return getattr(_scope(sample, "global"), sets)(*by).agg(*_each())
 
 
 def estimate_count(df: DataFrame, spec: ItemSpec, k: int, where=None, via: str = "unit", seed="s1", mode: str = "md5") -> DataFrame:

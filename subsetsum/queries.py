@@ -173,7 +173,12 @@ def m06g(spark, d):
 
 @_query("m06g_rollup", _sql_cells(EVENT, 500, "rollup(event_type, user_id)", "event_type, user_id"))
 def m06r(spark, d):
-    return est.estimate_by_group(global_sample(table(spark, d, "events"), EVENTS, 500), ["event_type", "user_id"], rollup=True)
+    return est.estimate_by_group(global_sample(table(spark, d, "events"), EVENTS, 500), ["event_type", "user_id"], "rollup")
+
+
+@_query("m06g_cube", _sql_cells(EVENT, 500, "cube(event_type, user_id)", "event_type, user_id"))
+def m06c(spark, d):
+    return est.estimate_by_group(global_sample(table(spark, d, "events"), EVENTS, 500), ["event_type", "user_id"], "cube")
 
 
 @_query("m07_count_unit", sql_one(("orders", "o_orderkey", "1"), 101, "o_orderpriority = '1-URGENT'"))
@@ -455,6 +460,13 @@ def b08(spark, d):
     return base.min_rank_repeated(table(spark, d, "documents").select("doc_id", "n_chars", "lang"), DOCUMENTS, 50, ["lang"])
 
 
+@_query("b09_slot_reservoir")
+def b09(spark, d):
+    t = table(spark, d, "events")
+    slots = base.merge_slots(base.slot_reservoir(t.where("user_id % 2 = 0"), EVENTS, 40).unionByName(base.slot_reservoir(t.where("user_id % 2 = 1"), EVENTS, 40)))
+    return slots.agg(F.count(F.lit(1)).alias("slots"), F.count_distinct("item").alias("items"))
+
+
 _SINGLE = (
     "with j as (select unnest(range(1, 51)) as j), q as (select j, doc_id, n_chars as w, n_chars::double/(((('0x'||substr(md5('s:'||j||'|'||doc_id),1,13))::bigint)::double + 0.5::double)/4503599627370496.0::double) as q"
     " from documents, j), r as (select *, row_number() over (partition by j order by q desc, doc_id) as r from q),"
@@ -702,6 +714,45 @@ def w21(spark, d):
     return out
 
 
+@_query("a02_mean_error")
+def a02(spark, d):
+    df, spec = pareto_items(spark, d, 1.5)
+    errors = experiments.priority_errors(df, spec, 60, (1, 2, 5, 10, 50, 101))
+    return measures.expected_relative_error(errors).join(measures.relative_variance(errors), "k")
+
+
+@_query("m05_table_function", f"select l_returnflag as part, l_orderkey*10 + l_linenumber as id, w::double as w, q, tau from (select *, coalesce(max(case when rn = 11 then q end) over (partition by l_returnflag), 0.0::double) as tau from (select *, row_number() over (partition by l_returnflag order by q desc, l_orderkey*10 + l_linenumber) as rn from (select *, w::double/({sql_alpha(LINE_KEY)}) as q from (select *, {LINE[2]} as w from lineitem)))) where rn <= 10")
+def m05t(spark, d):
+    from .functions.python_forms import register_table_function
+
+    register_table_function(spark)
+    ready = with_priority(table(spark, d, "lineitem"), LINEITEM)
+    ready.select(F.col("l_returnflag").alias("part"), (F.col("l_orderkey") * 10 + F.col("l_linenumber")).alias("id"), F.col("w").cast("double").alias("w"), "q").createOrReplaceTempView("prioritised_lines")
+    return spark.sql("select part, id, w, q, tau from priority_rows(table(prioritised_lines) partition by (part), 10)")
+
+
+@_query("sql_functions", f"select count(*) as n, max(w::double/({sql_alpha('event_id')})) as best from (select *, {EVENT[2]} as w from events)")
+def sqlf(spark, d):
+    from .functions.numbers import register_sql
+
+    register_sql(spark)
+    table(spark, d, "events").createOrReplaceTempView("events_items")
+    return spark.sql(f"select count(*) as n, max(item_priority(cast({EVENTS.weight} as double), 's1', cast(event_id as string))) as best from events_items")
+
+
+@_query("plan_depth")
+def plan_depth(spark, d):
+    from .plans.planner import plan_scan
+
+    store = _store(spark, table(spark, d, "orders"), ORDERS)
+    plans = [plan_scan(store, e, None, s) for e in (0.1, 0.05) for s in (1.0, 0.2)]
+    return spark.createDataFrame([(p.k, p.rests_on, p.envelope, p.layers, p.rows) for p in plans], "k int, rests_on string, envelope double, layers int, rows long")
+
+
+for _alias, _name in (("w12_tandem", "m14_tandem"), ("w13_secondary", "m15_secondary"), ("w18_reachable_parts", "m17_reachable_weight"), ("w19_space_comparison", "a18_space_costs_documents")):
+    _query(_alias, ORACLES.get(_name))(QUERIES[_name])
+
+
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Total price of one flag and year from 101 rows, beside the exact answer."""
     return w08(spark, sf_dir)

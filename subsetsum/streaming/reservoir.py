@@ -87,9 +87,16 @@ def keyed_reservoir(events: DataFrame, spec: ItemSpec, by: Column, k: int, seed=
     return ready.groupBy("key").applyInPandasWithState(merge, out, kept, "update", "NoTimeout")
 
 
-def windowed_reservoir(events: DataFrame, spec: ItemSpec, k: int, window: str = "1 day", seed="s1", mode: str = "md5") -> DataFrame:
-    """A reservoir for each event-time window; the key is the window's start."""
-    return keyed_reservoir(events, spec, F.window("ts", window)["start"], k, seed, mode)
+def windowed_reservoir(events: DataFrame, spec: ItemSpec, k: int, window: str = "1 day", slide: str | None = None, seed="s1", mode: str = "md5") -> DataFrame:
+    """A reservoir for each event-time window (sliding, if ``slide`` is shorter); the key is its start."""
+    placed = events.withColumn("__window", F.window("ts", window, slide))
+    return keyed_reservoir(placed, spec, F.col("__window.start"), k, seed, mode)
+
+
+def exact_windows(events: DataFrame, spec: ItemSpec, window: str = "1 day", gap: str | None = None) -> DataFrame:
+    """Exact totals by event-time window, or by session with a ``gap``; late rows fall to the watermark."""
+    span = F.session_window("ts", gap) if gap else F.window("ts", window)
+    return events.groupBy(span.alias("span")).agg(F.sum(F.expr(spec.weight)).alias("total"), F.count(F.lit(1)).alias("n"))
 
 
 def replay(spark: SparkSession, source: str, schema, folder: str, handle) -> None:
