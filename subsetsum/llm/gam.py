@@ -174,7 +174,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", parts: int
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at, texts in text_batches(batch.column(1)):
+            for at, texts in text_batches(batch.column(1), ts.BATCH_CHARS):
                 x = text_traits(texts)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(texts)), batch.column(2).slice(at, len(texts)), pa.array(x.tolist(), pa.list_(pa.float64()))], names=["doc_id", "label", "x"])
 
@@ -188,7 +188,7 @@ def scored(docs: DataFrame, model: Additive, parts: int = 4, part: int = 2, cut:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at, texts in text_batches(batch.column(1)):
+            for at, texts in text_batches(batch.column(1), ts.BATCH_CHARS):
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(texts)), pa.array(model.score(text_traits(texts)), pa.float64())], names=["doc_id", "score"])
 
     out = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, score double")

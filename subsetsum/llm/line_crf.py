@@ -162,7 +162,7 @@ def training_lines(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, pie
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at, texts in text_batches(batch.column(1)):
+            for at, texts in text_batches(batch.column(1), ts.BATCH_CHARS):
                 s = ts.scan(texts)
                 full = s.line_words > 0
                 traits, doc = line_traits(s)[full], s.line_doc[full]
@@ -226,7 +226,7 @@ def judged(docs: DataFrame, field: Field | None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at, texts in text_batches(batch.column(at_text).cast(pa.string())):
+            for at, texts in text_batches(batch.column(at_text).cast(pa.string()), ts.BATCH_CHARS):
                 columns = [pa.array(np.asarray(v).astype(k.to_pandas_dtype()), k) for v, k in zip(report(texts, field), kinds, strict=True)]
                 rules = pa.StructArray.from_arrays(columns, names=names)
                 yield pa.RecordBatch.from_arrays([*(x.slice(at, len(texts)) for x in batch.columns), rules], names=[*batch.schema.names, "__rules"])

@@ -24,6 +24,10 @@ _SPREAD = _rng.integers(1, 2**63, size=65, dtype=np.uint64) | np.uint64(1)
 _MIX = _rng.integers(1, 2**63, size=4, dtype=np.uint64) | np.uint64(1)
 
 
+#: Characters scanned at once; a batch takes some 60 bytes of arrays for each.
+BATCH_CHARS = 1_500_000
+
+
 class Stats(NamedTuple):
     """Arrays over the lines of a batch (each text has one line more than it has newlines)."""
 
@@ -50,8 +54,8 @@ def scan(texts: list[str | None]) -> Stats:
     sizes = np.array([len(p) + 1 for p in parts], dtype=np.int64)
     doc_end = np.cumsum(sizes)
     line_doc = np.searchsorted(doc_end, begin, side="right")
-    line_of = np.repeat(np.arange(lines, dtype=np.int64), newline - begin + 1)
-    counts = np.bincount(line_of * CLASSES + kind, minlength=lines * CLASSES).reshape(lines, CLASSES)
+    line_of = np.repeat(np.arange(lines, dtype=np.int32), newline - begin + 1)
+    counts = np.bincount(line_of * np.int32(CLASSES) + kind, minlength=lines * CLASSES).reshape(lines, CLASSES)
     counts[:, NEWLINE] = 0
 
     blank = (kind == GAP) | (kind == NEWLINE)
@@ -63,7 +67,8 @@ def scan(texts: list[str | None]) -> Stats:
     n = len(first)
     ends = np.zeros(lines, dtype=bool)
     if n:
-        place = np.arange(len(data)) - np.repeat(np.concatenate([[0], first]), np.diff(np.concatenate([[0], first, [len(data)]])))
+        ahead = np.concatenate([[0], first]).astype(np.int32)
+        place = np.arange(len(data), dtype=np.int32) - np.repeat(ahead, np.diff(np.concatenate([[0], first, [len(data)]])))
         np.minimum(place, 64, out=place)
         spread = (data.astype(np.uint64) + np.uint64(1)) * _SPREAD[place]
         spread[blank] = 0

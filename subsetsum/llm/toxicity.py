@@ -236,7 +236,7 @@ def scored(docs: DataFrame, model: Model, parts: int = 5, part: int = 0) -> Data
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at, texts in text_batches(batch.column(1), 4_000_000):
+            for at, texts in text_batches(batch.column(1), 2_000_000):
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(texts)), pa.array(small.score(texts, table), pa.float64())], names=["doc_id", "score"])
 
     out = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, score double")
