@@ -1,18 +1,18 @@
 """Line deduplication, exact and fuzzy, with DataFrame functions only.
 
-A line (between newlines) of at least :data:`LEAST_CHARS` characters is lower-cased and trimmed and
-becomes a set of shingles of :data:`SHINGLE` characters, one at each word start and at each further
-:data:`SHINGLE` characters of a longer word.  Its signature is the least hashes of the set; each two
+A line (between newlines) of at least :data:`LEAST_CHARS` characters is trimmed of spaces and becomes
+a set of shingles of :data:`SHINGLE` characters, one at each word start (words end at a space) and at
+each further :data:`SHINGLE` characters of a longer word.  Its signature is the least hashes of the set; each two
 neighbours among them are a band.  Lines that share a band are candidates; a candidate pair counts when
 the Jaccard similarity of the whole sets is at least ``percent``.  Union-find joins the pairs, and of
 each component the line of the least (doc_id, text hash, position) stays.
 
-Equal lines collapse before anything is compared.  In a band's list every line first meets the least
-line (a star); what union-find leaves apart is then compared where it shares two bands.  No list is
-gathered and no family of copies is spread into all its pairs.
+Equal lines collapse before anything is compared.  In a band's list every line meets the two lines at
+the ends of the list, and so again in the lists of lines that share two bands; union-find does the
+rest.  No list is gathered and no family of copies is spread into all its pairs.
 
-Recall: two sets of similarity 0.8 keep a given band with probability about 0.7, so one of six is
-shared in 0.999 of the cases.  Lines are named by a 64-bit hash in the fuzzy part and by 128 bits
+Recall: two sets of similarity 0.8 keep a given band with probability about 0.7, so one of five
+is shared in 0.998 of the cases.  Lines are named by a 64-bit hash in the fuzzy part and by 128 bits
 where equal lines are counted.
 
 Defined results: null or empty text has no lines; shorter lines always stay; a text keeps the order of
@@ -25,34 +25,59 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, id_filter
+from .common import cut, id_filter, maybe_held
 from .graph import components
 
-LEAST_CHARS, SHINGLE, BANDS, PERCENT = 30, 12, 6, 80
+LEAST_CHARS, SHINGLE, BANDS, PERCENT = 30, 12, 5, 80
+_AT = rf"(?=([^ ].{{0,{SHINGLE - 1}}}))"
+#: Shingles at word starts (a space goes before the line), and inside words longer than a shingle.
+_STARTS, _INSIDE, _LONG = rf"(?s) {_AT}", rf"(?s)[^ ]{{{SHINGLE}}}{_AT}", rf"[^ ]{{{SHINGLE + 1}}}"
 #: Scripts without spaces: each character begins a shingle.
-_DENSE = r"\u3040-\u30ff\u3400-\u9fff"
-_SHINGLES = rf"(?s)(?=(.{{1,{SHINGLE}}}))(?:[{_DENSE}]|[^\s{_DENSE}]{{1,{SHINGLE}}})\s*"
+_DENSE = r"぀-ヿ㐀-鿿"
+_DENSE_STARTS = rf"(?s)(?=([^ ].{{0,{SHINGLE - 1}}}))(?:[{_DENSE}]|[^ {_DENSE}]{{1,{SHINGLE}}}) *"
+#: The signature of a long line takes the shingles at words that begin with these; with fewer than
+#: FEW of them, all shingles; between the two bounds, both.
+_SAMPLED = rf"(?s) (?=([a-hA-H0-4].{{0,{SHINGLE - 1}}}))"
+FEW, MANY = 8, 12
 
 
 def _lines(docs: DataFrame) -> DataFrame:
     """(doc_id, th, pos, line) of the lines that can be removed."""
     text = F.col("text").cast("string")
-    cut_up = docs.where(text.isNotNull()).select(
-        F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("th"), F.posexplode(F.split(text, "\n")).alias("pos", "line")
+    split_up = docs.where(text.isNotNull()).select(
+        F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("th"), F.split(text, "\n").alias("lines")
     )
-    return cut_up.select("doc_id", "th", "pos", F.lower(F.trim("line")).alias("line")).where(F.length("line") >= LEAST_CHARS)
+    cut_up = split_up.select("doc_id", "th", F.posexplode("lines").alias("pos", "line"))
+    return cut_up.where(F.length("line") >= LEAST_CHARS).select("doc_id", "th", "pos", F.trim("line").alias("line")).where(F.length("line") >= LEAST_CHARS)
+
+
+def _found(line: Column, pattern: str) -> Column:
+    return F.regexp_extract_all(F.concat(F.lit(" "), line), F.lit(pattern), F.lit(1))
+
+
+def _hashes(shingles: Column) -> Column:
+    return F.array_distinct(F.transform(shingles, lambda s: F.xxhash64(s)))
 
 
 def _set(line: Column) -> Column:
-    return F.array_distinct(F.transform(F.regexp_extract_all(line, F.lit(_SHINGLES), F.lit(1)), lambda s: F.xxhash64(s)))
+    plain = F.when(line.rlike(_LONG), F.concat(_found(line, _STARTS), _found(line, _INSIDE))).otherwise(_found(line, _STARTS))
+    return _hashes(F.when(line.rlike(f"[{_DENSE}]"), _found(line, _DENSE_STARTS)).otherwise(plain))
+
+
+def _bands(least: Column) -> Column:
+    pairs = F.transform(F.sequence(F.lit(0), F.size(least) - 2), lambda i: F.xxhash64(F.get(least, i), F.get(least, i + 1)))
+    return F.when(F.size(least) > 1, pairs).otherwise(least)
 
 
 def signatures(docs: DataFrame, bands: int = BANDS) -> DataFrame:
     """(doc_id, th, pos, h1, h2, bands): every removable line, two hashes, its band keys."""
-    least = F.slice(F.sort_array(_set(F.col("line"))), 1, bands + 1)
-    signed = _lines(docs).select("doc_id", "th", "pos", F.xxhash64("line").alias("h1"), F.xxhash64(F.lit(7), "line").alias("h2"), least.alias("s"))
-    pairs = F.transform(F.sequence(F.lit(0), F.size("s") - 2), lambda i: F.xxhash64(F.get("s", i), F.get("s", i + 1)))
-    return signed.select("doc_id", "th", "pos", "h1", "h2", F.when(F.size("s") > 1, pairs).otherwise(F.col("s")).alias("bands"))
+    none = F.array().cast("array<bigint>")
+    names = ["doc_id", "th", "pos", F.xxhash64("line").alias("h1"), F.xxhash64(F.lit(7), "line").alias("h2")]
+    signed = _lines(docs).select(*names, "line", _hashes(_found(F.col("line"), _SAMPLED)).alias("some"))
+    whole = F.when(F.size("some") < MANY, F.slice(F.sort_array(_set(F.col("line"))), 1, bands + 1)).otherwise(none)
+    part = F.when(F.size("some") >= FEW, F.slice(F.sort_array("some"), 1, bands + 1)).otherwise(none)
+    signed = signed.select("doc_id", "th", "pos", "h1", "h2", whole.alias("a"), part.alias("b"))
+    return signed.select("doc_id", "th", "pos", "h1", "h2", F.concat(_bands(F.col("a")), _bands(F.col("b"))).alias("bands"))
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -69,37 +94,26 @@ def duplicate_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     first = cut(signed.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "th", "pos")).alias("loc"), F.count(F.lit(1)).alias("times")))
 
     banded = signed.select("h1", F.explode("bands").alias("band"))
-    hubs = banded.groupBy("band").agg(F.min("h1").alias("hub"), F.max("h1").alias("last")).where("hub < last").select("band", "hub")
-    shared = cut(banded.join(hubs, "band").select("band", "hub", "h1").distinct())
+    hubs = banded.groupBy("band").agg(F.min("h1").alias("hub"), F.max("h1").alias("far"), F.count(F.lit(1)).alias("n")).where("hub < far")
+    shared = cut(banded.join(hubs, "band").select("band", "hub", "far", F.least("n", F.lit(4)).alias("n"), "h1").distinct())
+    star = shared.select(F.explode(F.array("hub", "far")).alias("a"), F.col("h1").alias("b"))
+    # in a list of up to three lines the ends meet all; the longer ones are searched again by two bands
+    own = shared.where("n > 3").groupBy("h1").agg(F.sort_array(F.collect_set("band")).alias("own"))
+    twos = F.flatten(F.transform(F.col("own"), lambda x: F.transform(F.filter(F.col("own"), lambda y: y > x), lambda y: F.xxhash64(x, y))))
+    keyed = own.where(F.size("own") > 1).select("h1", F.explode(twos).alias("key"))
+    ends = keyed.groupBy("key").agg(F.min("h1").alias("hub"), F.max("h1").alias("far")).where("hub < far")
+    more = keyed.join(ends, "key").select(F.explode(F.array("hub", "far")).alias("a"), F.col("h1").alias("b"))
+    star = star.unionByName(more).where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
     # whole sets of the candidates, read once from the place where each line first stands
     wanted = shared.select("h1").distinct()
     places = cut(first.join(wanted, "h1", "left_semi").select("h1", F.col("loc.doc_id").alias("doc_id"), F.col("loc.th").alias("th"), F.col("loc.pos").alias("pos")))
-    maybe = id_filter(places, "doc_id")
-    own = _lines(docs.where(maybe(F.col("doc_id").cast("long"))))
-    line_maybe = id_filter(places, "h1")
-    own = own.where(line_maybe(F.xxhash64("line")))
-    sets = cut(own.join(places, ["doc_id", "th", "pos"]).dropDuplicates(["doc_id", "th", "pos"]).select("h1", _set(F.col("line")).alias("s")))
-
-    star = shared.where("hub <> h1").select(F.col("hub").alias("a"), F.col("h1").alias("b")).distinct()
-    joined = components(_verified(star, sets, percent))
-
-    # lines that share two bands (or their only one) and are still apart
-    comp = joined.select(F.col("node").alias("h1"), "component")
-    placed = shared.select("band", "h1").join(comp, "h1", "left").select("band", "h1", F.coalesce("component", "h1").alias("comp"))
-    mixed = placed.groupBy("band").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("band")
-    loose = placed.join(mixed, "band", "left_semi").groupBy("h1", "comp").agg(F.sort_array(F.collect_set("band")).alias("own"))
-    twos = F.flatten(F.transform(F.col("own"), lambda x: F.transform(F.filter(F.col("own"), lambda y: y > x), lambda y: F.xxhash64(x, y))))
-    keyed = loose.select("h1", "comp", F.explode(F.when(F.size("own") > 1, twos).otherwise(F.col("own"))).alias("key"))
-    open_keys = keyed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
-    keyed = cut(keyed.join(open_keys, "key", "left_semi"))
-    sides = keyed.select("key", "comp").distinct()
-    apart = sides.alias("x").join(sides.alias("y"), (F.col("x.key") == F.col("y.key")) & (F.col("x.comp") < F.col("y.comp")))
-    apart = apart.select("x.key", F.col("x.comp").alias("ca"), F.col("y.comp").alias("cb"))
-    one = keyed.select("key", F.col("comp").alias("ca"), F.col("h1").alias("a"))
-    two = keyed.select("key", F.col("comp").alias("cb"), F.col("h1").alias("b"))
-    pairs = apart.join(one, ["key", "ca"]).join(two, ["key", "cb"]).select("a", "b").distinct()
-    final = components(joined.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(_verified(pairs, sets, percent)))
+    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    lines = _lines(maybe_held(source, "doc_id", cut(id_filter(places, "doc_id")))).withColumn("h1", F.xxhash64("line"))
+    lines = maybe_held(lines, "h1", cut(id_filter(places, "h1")))
+    there = lines.join(places.drop("h1"), ["doc_id", "th", "pos"], "left_semi")
+    sets = cut(there.dropDuplicates(["doc_id", "th", "pos"]).select("h1", _set(F.col("line")).alias("s")))
+    final = components(_verified(star, sets, percent))
 
     # of each component the first line stays
     grouped = first.join(final.select(F.col("node").alias("h1"), "component"), "h1", "left")
@@ -119,13 +133,13 @@ def dedup_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """
     gone = duplicate_lines(docs, percent).groupBy("doc_id", "th").agg(F.collect_set("pos").alias("__gone"))
     gone = cut(gone.select(F.col("doc_id").alias("__id"), F.col("th").alias("__th"), "__gone"))
-    maybe = id_filter(gone, "__id")
+    held = cut(id_filter(gone, "__id"))
     text = F.col("text").cast("string")
-    touched = F.coalesce(maybe(F.col("doc_id").cast("long")), F.lit(False))
     none = F.array().cast("array<int>")
-    still = docs.where(~touched).withColumn("__gone", none)
-    hit = docs.where(touched).join(gone, (F.col("doc_id").cast("long") == F.col("__id")) & (F.xxhash64(text) == F.col("__th")), "left")
-    hit = hit.select(*[docs[c] for c in docs.columns], F.coalesce("__gone", none).alias("__gone"))
+    named = docs.withColumn("__key", F.col("doc_id").cast("long"))
+    still = maybe_held(named, "__key", held, keep=False).drop("__key").withColumn("__gone", none)
+    hit = maybe_held(named, "__key", held).join(gone, (F.col("__key") == F.col("__id")) & (F.xxhash64(text) == F.col("__th")), "left")
+    hit = hit.select(*docs.columns, F.coalesce("__gone", none).alias("__gone"))
     parts = still.unionByName(hit).withColumn("__all", F.coalesce(F.split(text, "\n"), F.array().cast("array<string>")))
     left = F.array_except(F.sequence(F.lit(0), F.size("__all") - 1), F.col("__gone"))
     cleaned = F.when(F.size("__gone") > 0, F.array_join(F.transform(left, lambda i: F.get(F.col("__all"), i)), "\n")).otherwise(text)
