@@ -2,9 +2,10 @@
 
 A word is the mean of the embeddings of its character 3- to 5-grams (with a mark at each end) and of
 itself, all hashed into :data:`BUCKETS` rows, so a misspelling never seen shares most of its vector with
-the word it hides.  A window of :data:`WINDOW` words is the mean of its words and goes through a softmax
-over two classes; a text is as toxic as its worst window, so length does not dilute it.  Embeddings and
-softmax are trained together: first on random windows, then on each text's worst one.
+the word it hides.  A window of :data:`WINDOW` words is the mean of its words, where a word said again
+adds nothing, and goes through a softmax over two classes; a text is as toxic as its worst window, so
+length does not dilute it.  Embeddings and softmax are trained together: first on random windows, then
+on each text's worst one.
 
 As the softmax is linear, an embedding row acts on a score only through one number; scoring keeps that
 table (:data:`BUCKETS` numbers) and is a pass of numpy over the bytes of the whole texts.
@@ -100,7 +101,7 @@ class Grams:
             total += np.where(fits, table[bucket], np.float32(0))
             count += fits
         found = (np.add.reduceat(total, self.begin) + table[self.word]) / (np.add.reduceat(count, self.begin) + 1)
-        return found if self.inverse is None else found[self.inverse]
+        return found if self.inverse is None else np.where(again(self.inverse, self.doc), np.float32(0), found[self.inverse])
 
     def rows(self, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(place in ``words``, bucket) of every subword of the chosen words."""
@@ -111,6 +112,14 @@ class Grams:
         return np.concatenate([o for o, _ in found]), np.concatenate([b for _, b in found])
 
 
+def again(words: np.ndarray, doc: np.ndarray, window: int = WINDOW) -> np.ndarray:
+    """Which words stand among the ``window - 1`` words before them in their text: they count once."""
+    out = np.zeros(len(words), dtype=bool)
+    for back in range(1, min(window, len(words))):
+        out[back:] |= (words[back:] == words[:-back]) & (doc[back:] == doc[:-back])
+    return out
+
+
 def worst_windows(values: np.ndarray, doc: np.ndarray, docs: int, window: int = WINDOW) -> tuple[np.ndarray, np.ndarray]:
     """The highest mean of ``window`` neighbouring words of each text (0 without words), and where it begins."""
     n = len(values)
@@ -160,7 +169,7 @@ class Model:
         rng = np.random.default_rng(seed)
         self.soft[:] = rng.normal(0, 0.1, self.soft.shape)
         grams, words, doc = _vocabulary(texts)
-        n_docs = len(texts)
+        n_docs, fresh = len(texts), 1.0 - again(words, doc)
         size = np.bincount(doc, minlength=n_docs)
         first = np.cumsum(size) - size
         power_e, power_s, power_b = np.full(BUCKETS, 1e-6, np.float32), np.full(self.soft.shape, 1e-6, np.float32), np.full(2, 1e-6, np.float32)
@@ -171,7 +180,7 @@ class Model:
                 docs = np.repeat(some, 6)
                 starts = first[docs] + (rng.random(len(docs)) * np.maximum(size[docs] - WINDOW + 1, 1)).astype(int)
             else:
-                _, place = worst_windows(grams.values(self.table)[words], doc, n_docs)
+                _, place = worst_windows(grams.values(self.table)[words] * fresh, doc, n_docs)
                 clean = some[labels[some] == 0]
                 docs = np.concatenate([some, clean])
                 extra = first[clean] + (rng.random(len(clean)) * np.maximum(size[clean] - WINDOW + 1, 1)).astype(int)
@@ -182,9 +191,10 @@ class Model:
                 d, s = docs[pick], starts[pick]
                 span = np.minimum(size[d], WINDOW)
                 owner = np.repeat(np.arange(len(d)), span)
-                chosen = words[_ranges(s, span)]
+                places = _ranges(s, span)
+                chosen = words[places]
                 at, bucket = grams.rows(chosen)
-                share = (1.0 / np.bincount(at, minlength=len(chosen))[at]) / span[owner][at]
+                share = fresh[places][at] / np.bincount(at, minlength=len(chosen))[at] / span[owner][at]
                 doc_at = owner[at]
                 mean = np.zeros((len(d), DIMENSIONS))
                 np.add.at(mean, doc_at, self.embed[bucket] * share[:, None])

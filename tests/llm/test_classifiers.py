@@ -125,7 +125,11 @@ def test_toxicity_query_shape_and_equal_words(spark):
     assert ranks(np.array([r.score for r in out]), np.array([r.toxic for r in out])) > 0.95
     texts = [r.text for r in docs.limit(40).collect()]
     table = np.random.default_rng(0).normal(size=toxicity.BUCKETS).astype(np.float32)
-    assert np.allclose(toxicity.Grams(texts).values(table), toxicity.Grams(texts, merged=True).values(table))
+    merged = toxicity.Grams(texts, merged=True)
+    plain_values = np.where(toxicity.again(merged.inverse, merged.doc), 0, toxicity.Grams(texts).values(table))
+    assert np.allclose(plain_values, merged.values(table), atol=1e-6)
+    said = toxicity.again(np.array([1, 2, 1, 3, 1, 1]), np.array([0, 0, 0, 0, 0, 1]), window=3)
+    assert said.tolist() == [False, False, True, False, True, False]
 
 
 def test_without_labels_or_rows(spark):
