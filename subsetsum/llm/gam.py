@@ -162,8 +162,8 @@ def _tree2(g: np.ndarray, h: np.ndarray, ridge: float) -> np.ndarray:
 
 
 def held_out(doc_id, parts: int, part: int):
-    """Whether crc32(doc_id as text) leaves ``part`` modulo ``parts``."""
-    return F.crc32(F.col(doc_id).cast("string")) % parts == part
+    """Whether crc32(doc_id as text) leaves ``part`` modulo ``parts``; false without an id."""
+    return F.coalesce(F.crc32(F.col(doc_id).cast("string")) % parts == part, F.lit(False))
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "quality", parts: int = 4, part: int = 2, sample: int = SAMPLE) -> Additive:

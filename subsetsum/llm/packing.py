@@ -31,6 +31,7 @@ BLOCK_PIECES = 2000
 ISLANDS, EPOCHS = 2, 2
 POPULATION, GENERATIONS = 4, 3
 WELL_FILLED = 0.98
+NO_ID = -(1 << 63)  # stands for a null id while packing
 PIECE = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -138,7 +139,7 @@ def _bins(genes: np.ndarray) -> list[list[int]]:
 
 def pack(pieces: DataFrame, capacity: int = CAPACITY, block_pieces: int = BLOCK_PIECES, islands: int = ISLANDS, epochs: int = EPOCHS) -> DataFrame:
     """Add sequence_id and offset to the pieces (doc_id, piece, start, length, ids_crc32)."""
-    pieces = cut(pieces)
+    pieces = cut(pieces.withColumn("doc_id", F.coalesce("doc_id", F.lit(NO_ID))))  # pandas would make ids floats
     blocks = max(1, -(-pieces.count() // block_pieces))
     spread = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(blocks)).cast("int")
     dealt = pieces.withColumn("block", spread)
@@ -179,7 +180,8 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY, block_pieces: int = BLOCK_
         items["offset"] = items.groupby("sequence_id")["length"].cumsum() - items["length"]
         return items[[*columns, "sequence_id", "offset"]]
 
-    return dealt.groupBy("block").cogroup(winners.groupBy("block")).applyInPandas(place, PIECE + ", sequence_id long, offset long")
+    placed = dealt.groupBy("block").cogroup(winners.groupBy("block")).applyInPandas(place, PIECE + ", sequence_id long, offset long")
+    return placed.withColumn("doc_id", F.when(F.col("doc_id") != NO_ID, F.col("doc_id")))
 
 
 def pack_documents(docs: DataFrame, path: str, end: int, capacity: int = CAPACITY) -> DataFrame:

@@ -11,8 +11,8 @@ Queries are a stated set, taken in blocks; a block's terms are broadcast, whose
 block's queries.  Scores are rounded to six places and ties go to the lesser doc_id.
 
 Defined results: null or empty text has no terms and is never found, nor does such a query find
-anything; a repeated row is a document of its own; an empty table gives no rows; other columns are
-ignored.
+anything; a repeated row is a document of its own; a null id is found as null, before other ids of its
+score; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -35,6 +35,7 @@ from pyspark.sql import functions as F
 from .common import cut, ensure_checkpoint_dir
 
 K1, B, PLACES = 1.2, 0.75, 6
+NO_ID = -(1 << 63)  # stands for a null id inside the index
 BLOCK, SHARD_CHARS, QUERY_BLOCK = 64, 24_000_000, 64
 _TERM = re.compile(r"[^\W_]+")
 POSTINGS = "shard long, term string, df long, docs binary, counts binary, ends binary, most binary, shortest binary"
@@ -99,7 +100,7 @@ def build(docs: DataFrame, shard_chars: int = SHARD_CHARS) -> tuple[DataFrame, D
             for k, text in enumerate(batch.column(1)):
                 text = text.as_py()
                 found = terms(text)
-                ids.append(keys[k])
+                ids.append(NO_ID if keys[k] is None else keys[k])
                 places.append(np.fromiter(map(numbers.__getitem__, found), np.int64, len(found)))
                 held += len(text or "")
                 if held >= shard_chars:
@@ -235,4 +236,5 @@ def _one_block(postings: DataFrame, shards: DataFrame, queries: list, n: int, av
 
     top = found.groupBy("shard").cogroup(shards.select("shard", "doc_ids", "lengths").groupBy("shard")).applyInPandas(run, "query_id long, doc_id long, score double")
     ranked = top.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "doc_id")))
-    return ranked.where(F.col("rank") <= k).select("query_id", "rank", "doc_id", "score")
+    named = F.when(F.col("doc_id") != NO_ID, F.col("doc_id"))
+    return ranked.where(F.col("rank") <= k).select("query_id", "rank", named.alias("doc_id"), "score")
