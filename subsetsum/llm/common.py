@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-
 import tempfile
 import uuid
 import zipfile
@@ -54,9 +53,22 @@ def cut(df: DataFrame) -> DataFrame:
     """
     target = f"{ensure_checkpoint_dir(df.sparkSession)}/cut_{uuid.uuid4().hex}"
     df.write.parquet(target)
+    context = df.sparkSession.sparkContext
+    context._subsetsum_tables = [*getattr(context, "_subsetsum_tables", []), target]
     return df.sparkSession.read.schema(df.schema).parquet(target)
 
 
+def forget(spark: SparkSession) -> int:
+    """Delete the tables that :func:`cut` wrote in this session, once no result is read from them any more."""
+    context = spark.sparkContext
+    tables = getattr(context, "_subsetsum_tables", [])
+    for target in tables:
+        path = spark._jvm.org.apache.hadoop.fs.Path(target)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    context._subsetsum_tables = []
+    return len(tables)
+
+
 def ascii_lower(text: Column) -> Column:
     """Lower-case A-Z only, so that every engine agrees."""
     return F.translate(text, UPPER, LOWER)

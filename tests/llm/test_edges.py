@@ -3,7 +3,7 @@
 from subsetsum import _tokenizer_assets as files
 import pytest
 
-from subsetsum.llm import bpe_table, gam, line_crf, line_dedup, ngram_join, packing, pii, search, token_store, toxicity
+from subsetsum.llm import bpe_table, common, gam, line_crf, line_dedup, ngram_join, packing, pii, search, token_store, toxicity
 
 BYTE, WORD = files.path("byte_bpe_50k.json"), files.path("word_bpe_49k.json")
 CLASHES = "n int, w string, token long, h1 long, band long, score double, rank int, kind string, line string, pos int, block int, island int, rep long, component string"
@@ -58,3 +58,10 @@ def test_results_of_odd_rows(docs, labels):
     assert lines[(8, TEXTS[7][1])] == 0 and lines[(9, "")] == 1
     whole = [r for r in line_dedup.dedup_lines(docs).collect() if r.doc_id == 7]
     assert whole[0]["__lines"].n_dropped == 3999
+
+
+def test_intermediate_tables_can_be_forgotten(spark, docs):
+    kept = common.cut(docs.select("doc_id"))
+    assert kept.count() == len(TEXTS)
+    assert common.forget(spark) >= 1
+    assert common.forget(spark) == 0
