@@ -30,16 +30,21 @@ class Block(NamedTuple):
 def _reach(ids: np.ndarray) -> np.ndarray:
     """How many ids a word that starts at each place can take, never past the frame's end."""
     n = len(ids)
-    take = np.ones(n, dtype=np.int32)
-    highest, width = (ids.astype(np.uint32) if ids.max() < 1 << 32 else ids), 1
+    most = int(ids.max())
+    known = max(c for c in COUNTS if most < 1 << (60 // c)) if most < 1 << 60 else 1  # so many fit anywhere
+    take = np.full(n, known, dtype=np.int32)
+    single = ids.astype(np.uint32) if most < 1 << 32 else ids
+    highest, width = single, 1
     for count in reversed(COUNTS[:-1]):  # 2, 3, ... 60: what does not fit here fits at no larger count
         while width < count:
-            highest = np.maximum(highest[:-1], ids[width:]) if len(highest) > 1 else highest[:0]
+            highest = np.maximum(highest[:-1], single[width:]) if len(highest) > 1 else highest[:0]
             width += 1
-        fits = np.flatnonzero(highest < highest.dtype.type(1 << (60 // count)))
-        if not len(fits):
+        if count <= known:
+            continue
+        fits = highest < highest.dtype.type(1 << (60 // count))
+        if not fits.any():
             break
-        take[fits] = count
+        np.copyto(take[: len(fits)], count, where=fits)
     place = np.arange(n, dtype=np.int32)
     left = np.minimum(FRAME - place % FRAME, n - place)
     over = np.flatnonzero(take > left)

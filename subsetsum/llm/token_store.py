@@ -24,7 +24,7 @@ from . import simple8b
 from .common import cut, ensure_checkpoint_dir
 from .token_cache import encoder, text_batches
 
-BLOCK_IDS = 1 << 18
+BLOCK_IDS = 1 << 20
 BLOCK = (
     "part int, seq int, part_start long, doc_ids array<long>, doc_tokens array<long>, n_ids long,"
     " words binary, frames binary, escapes binary"
