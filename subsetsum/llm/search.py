@@ -36,7 +36,8 @@ from .common import cut, ensure_checkpoint_dir
 
 K1, B, PLACES = 1.2, 0.75, 6
 NO_ID = -(1 << 63)  # stands for a null id inside the index
-BLOCK, SHARD_CHARS, QUERY_BLOCK = 64, 24_000_000, 64
+BLOCK, SHARD_CHARS, QUERY_BLOCK = 64, 8_000_000, 64
+ROWS = 20_000  # postings rows built at once
 _TERM = re.compile(r"[^\W_]+")
 POSTINGS = "shard long, term string, df long, docs binary, counts binary, ends binary, most binary, shortest binary"
 SHARDS = "shard long, n long, total long, doc_ids binary, lengths binary"
@@ -53,25 +54,37 @@ class _Numbers(dict):
         return n
 
 
-def _shard_rows(shard: int, ids: list[int], places: list[np.ndarray], numbers: _Numbers) -> tuple[list, list]:
-    """A shard's postings by term and its documents, in doc_id order."""
+def _shard(shard: int, ids: list[int], places: list[np.ndarray], numbers: _Numbers) -> tuple[Iterator[list], list]:
+    """A shard's postings by term, some rows at a time, and its documents; in doc_id order."""
     order = np.argsort(np.array(ids, dtype=np.int64), kind="stable")
     lengths = np.array([len(places[k]) for k in order], dtype="<i4")
-    words = np.concatenate([places[k] for k in order]) if len(order) else np.zeros(0, np.int64)
-    keys, counts = np.unique(words * len(order) + np.repeat(np.arange(len(order)), lengths), return_counts=True)
-    term, doc = np.divmod(keys, max(len(order), 1))
-    cuts = np.flatnonzero(np.diff(term)) + 1
-    starts, ends = np.concatenate([[0], cuts]) if len(term) else cuts, np.concatenate([cuts, [len(term)]]) if len(term) else cuts
+    words = np.concatenate([places[k] for k in order]).astype(np.int64)
+    words *= len(order)
+    words += np.repeat(np.arange(len(order)), lengths)
+    keys, counts = np.unique(words, return_counts=True)
+    del words
+    term, doc = np.divmod(keys, len(order))
+    del keys
+    doc, counts = doc.astype("<i4"), counts.astype("<i4")
+    size = lengths[doc]
+    ends = np.append(np.flatnonzero(np.diff(term)) + 1, len(term)) if len(term) else np.zeros(0, np.int64)
     names = list(numbers)
-    doc, counts = doc.astype("<i4"), np.minimum(counts, 2**31 - 1).astype("<i4")
-    size = lengths[doc] if len(doc) else doc
-    rows = []
-    for lo, hi in zip(starts.tolist(), ends.tolist(), strict=True):
-        d, c, s = doc[lo:hi], counts[lo:hi], size[lo:hi]
-        at = np.arange(0, hi - lo, BLOCK)
-        last = np.minimum(at + BLOCK, hi - lo) - 1
-        rows.append((shard, names[term[lo]], hi - lo, d.tobytes(), c.tobytes(), d[last].tobytes(), np.maximum.reduceat(c, at).tobytes(), np.minimum.reduceat(s, at).tobytes()))
-    return rows, [shard, len(order), int(lengths.sum()), np.array(ids, dtype="<i8")[order].tobytes(), lengths.tobytes()]
+
+    def rows() -> Iterator[list]:
+        part, lo = [], 0
+        for hi in ends.tolist():
+            d, c, s = doc[lo:hi], counts[lo:hi], size[lo:hi]
+            at = np.arange(0, hi - lo, BLOCK)
+            last = np.minimum(at + BLOCK, hi - lo) - 1
+            part.append((shard, names[term[lo]], hi - lo, d.tobytes(), c.tobytes(), d[last].tobytes(), np.maximum.reduceat(c, at).tobytes(), np.minimum.reduceat(s, at).tobytes()))
+            lo = hi
+            if len(part) == ROWS:
+                yield part
+                part = []
+        if part:
+            yield part
+
+    return rows(), [shard, len(order), int(lengths.sum()), np.array(ids, dtype="<i8")[order].tobytes(), lengths.tobytes()]
 
 
 _BINARY = [pa.binary()] * 5
@@ -88,9 +101,9 @@ def build(docs: DataFrame, shard_chars: int = SHARD_CHARS) -> tuple[DataFrame, D
         ids, places, numbers, held = [], [], _Numbers(), 0
 
         def flush():
-            rows, head = _shard_rows(base + seq, ids, places, numbers)
-            for at in range(0, len(rows), 20_000):
-                part = list(zip(*rows[at : at + 20_000], strict=True))
+            rows, head = _shard(base + seq, ids, places, numbers)
+            for part in rows:
+                part = list(zip(*part, strict=True))
                 yield pa.RecordBatch.from_arrays([*(pa.array(c, t) for c, t in zip(part, kinds, strict=False)), *(pa.nulls(len(part[0]), t) for t in kinds[8:])], names=names)
             row = [head[0], None, None, None, None, None, None, None, *head[1:]]
             yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(row, kinds, strict=True)], names=names)
@@ -101,7 +114,7 @@ def build(docs: DataFrame, shard_chars: int = SHARD_CHARS) -> tuple[DataFrame, D
                 text = text.as_py()
                 found = terms(text)
                 ids.append(NO_ID if keys[k] is None else keys[k])
-                places.append(np.fromiter(map(numbers.__getitem__, found), np.int64, len(found)))
+                places.append(np.fromiter(map(numbers.__getitem__, found), np.int32, len(found)))
                 held += len(text or "")
                 if held >= shard_chars:
                     yield from flush()
