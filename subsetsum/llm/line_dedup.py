@@ -11,8 +11,9 @@ Equal lines collapse before anything is compared.  In a band's list every line m
 the ends of the list, and so again in the lists of lines that share two bands; union-find does the
 rest.  No list is gathered and no family of copies is spread into all its pairs.
 
-Recall: two sets of similarity 0.8 keep a given band with probability about 0.7, so one of five
-is shared in 0.998 of the cases.  Lines are named by a 64-bit hash in the fuzzy part and by 128 bits
+Recall, by simulation with random sets: one band at least is shared by 0.986 of the pairs of similarity
+0.8, 0.997 at 0.85 and 0.999 at 0.9; a pair in a long list must also meet an end of one of its lists.
+Lines are named by a 64-bit hash in the fuzzy part and by 128 bits
 where equal lines are counted.
 
 Defined results: null or empty text has no lines; shorter lines always stay; a text keeps the order of
