@@ -8,11 +8,13 @@ the Jaccard similarity of the whole sets is at least ``percent``.  Union-find jo
 each component the line of the least (doc_id, text hash, position) stays.
 
 Equal lines collapse before anything is compared.  In a band's list every line meets the two lines at
-the ends of the list, and so again in the lists of lines that share two bands; union-find does the
-rest.  No list is gathered and no family of copies is spread into all its pairs.
+the ends of the list, and so again in the lists of lines that share two bands; union-find joins those.
+Lines of a list that are then still in different components are compared exactly, by a prefix join on
+their whole sets, rarest shingles first: again ends first, then all that are still apart and that size
+and position leave a chance.  No list is gathered and no family of copies is spread into all its pairs.
 
 Recall, by simulation with random sets: one band at least is shared by 0.986 of the pairs of similarity
-0.8, 0.997 at 0.85 and 0.999 at 0.9; a pair in a long list must also meet an end of one of its lists.
+0.8, 0.997 at 0.85 and 0.999 at 0.9; a pair that shares a band is found however long the band's list is.
 Lines are named by a 64-bit hash in the fuzzy part and by 128 bits
 where equal lines are counted.
 
@@ -89,6 +91,48 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return met.where((100 + percent) * both >= percent * (F.size("sa") + F.size("sb"))).select("a", "b").distinct()
 
 
+def _still_apart(shared: DataFrame, joined: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(node, component) over the components of ``joined``: those to merge, as some list holds a similar pair of them.
+
+    Exact for the lines of each list: two similar sets share a shingle within the first
+    n - ceil(percent * n) + 1 of each, in any one order of the shingles.
+    """
+    at = joined.select(F.col("node").alias("h1"), "component")
+    placed = shared.where("n > 3").select("band", "h1").join(at, "h1", "left").select("band", "h1", F.coalesce("component", "h1").alias("comp"))
+    mixed = placed.groupBy("band").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("band")
+    apart = placed.join(mixed, "band", "left_semi").select("h1", "comp").distinct()
+    apart = cut(sets.join(apart, "h1"))
+    own = apart.select("h1", "comp", F.size("s").alias("n"), F.explode("s").alias("token"))
+    often = own.groupBy("token").agg(F.count(F.lit(1)).alias("df"), (F.min("comp") < F.max("comp")).alias("meet"))
+    ordered = own.join(often, "token").groupBy("h1", "comp", "n").agg(F.sort_array(F.collect_list(F.struct("df", "token", "meet"))).alias("s"))
+    first = F.slice("s", F.lit(1), F.col("n") - F.ceil(F.col("n") * percent / F.lit(100)).cast("int") + 1)
+    prefix = ordered.select("h1", "comp", "n", F.posexplode(first).alias("k", "x")).where("x.meet")
+    prefix = cut(prefix.select("h1", "comp", "n", (F.col("n") - F.col("k")).alias("rest"), F.col("x.token").alias("token")))
+
+    # the ends of each shingle's list
+    ends = prefix.groupBy("token").agg(F.min(F.struct("h1", "comp")).alias("hub"), F.max(F.struct("h1", "comp")).alias("far"))
+    met = prefix.join(ends, "token").select("h1", "comp", F.explode(F.array("hub", "far")).alias("end")).where("comp <> end.comp")
+    named = apart.select("h1", "comp")
+
+    def merged(pairs: DataFrame) -> DataFrame:
+        links = _verified(pairs.distinct(), apart.select("h1", "s"), percent)
+        x, y = (named.select(F.col("h1").alias(c), F.col("comp").alias(f"comp_{c}")) for c in "ab")
+        return links.join(x, "a").join(y, "b").select(F.col("comp_a").alias("a"), F.col("comp_b").alias("b")).distinct()
+
+    some = components(merged(met.select(F.least("h1", "end.h1").alias("a"), F.greatest("h1", "end.h1").alias("b"))))
+
+    # all others of a list
+    now = prefix.join(some.select(F.col("node").alias("comp"), "component"), "comp", "left")
+    now = now.select("h1", "n", "rest", "token", F.coalesce("component", "comp").alias("comp"))
+    mixed = now.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
+    now = cut(now.join(mixed, "token", "left_semi"))
+    x, y = now.alias("x"), now.alias("y")
+    can = (100 + percent) * F.least("x.rest", "y.rest") >= percent * F.expr("x.n + y.n")
+    met = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.comp") < F.col("y.comp")) & can)
+    more = merged(met.select(F.col("x.h1").alias("a"), F.col("y.h1").alias("b")))
+    return components(some.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
+
+
 def duplicate_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """(doc_id, th, pos) of each line to remove: all of its component but the first."""
     signed = cut(signatures(docs))
@@ -114,7 +158,10 @@ def duplicate_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     lines = maybe_held(lines, "h1", cut(id_filter(places, "h1")))
     there = lines.join(places.drop("h1"), ["doc_id", "th", "pos"], "left_semi")
     sets = cut(there.dropDuplicates(["doc_id", "th", "pos"]).select("h1", _set(F.col("line")).alias("s")))
-    final = components(_verified(star, sets, percent))
+    joined = components(_verified(star, sets, percent))
+    more = cut(_still_apart(shared, joined, sets, percent))
+    merged = joined.join(more.select(F.col("node").alias("component"), F.col("component").alias("root")), "component", "left")
+    final = merged.select("node", F.coalesce("root", "component").alias("component")).unionByName(more.join(joined, "node", "left_anti"))
 
     # of each component the first line stays
     grouped = first.join(final.select(F.col("node").alias("h1"), "component"), "h1", "left")

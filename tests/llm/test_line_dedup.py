@@ -79,3 +79,19 @@ def test_repeated_rows_and_nothing(spark):
     got = sorted((r.doc_id, r.text or "", r["__lines"].n_dropped) for r in line_dedup.dedup_lines(docs).collect())
     assert got == [(1, line, 0), (1, line, 0), (2, "kept", 1), (3, "", 0)]
     assert line_dedup.dedup_lines(docs.limit(0)).collect() == []
+
+
+def test_template_lines_in_long_lists_are_all_compared(spark):
+    # unlike lines with the same least hashes, and in the middle of their lists pairs that are alike
+    r = random.Random(11)
+    common = " ".join(f"common{k}" for k in range(60))
+    bases = [[f"own{r.randrange(10**6)}" for _ in range(30)] for _ in range(120)]
+    rows = []
+    for d, base in enumerate(bases):
+        near = [f"other{r.randrange(10**6)}" if k < 3 else w for k, w in enumerate(base)]
+        rows += [(2 * d, f"{common} {' '.join(base)}"), (2 * d + 1, f"{common} {' '.join(near)}")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    gone = {(x.doc_id, x.pos) for x in line_dedup.duplicate_lines(docs).collect()}
+    due = brute(rows)
+    assert len(due) == 120
+    assert gone == due
