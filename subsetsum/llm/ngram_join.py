@@ -148,7 +148,15 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """The documents that stand for their component: its least doc_id, once."""
-    classes = near_duplicates(docs)
-    stay = classes.where("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(stay, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(docs.columns)
+    """One row of each component of texts: that of the least (doc_id, text hash), null ids last.
+
+    Here every different (doc_id, text) is a member of its own, so only repeated rows and members linked
+    by similarity go; a null id is an id like any other, and a text without words goes only as a repeated row.
+    """
+    key = F.xxhash64(F.col("doc_id").cast("long"), F.col("text").cast("string"))
+    members = docs.select(key.alias("doc_id"), "text", F.col("doc_id").cast("long").alias("id"))
+    classes = near_duplicates(members.select("doc_id", "text")).select(F.col("doc_id").alias("__key"), "component_id")
+    named = members.select(F.col("doc_id").alias("__key"), "id").distinct()
+    first = F.min(F.struct(F.col("id").isNull(), "id", "__key")).alias("first")
+    stay = classes.distinct().join(named, "__key").groupBy("component_id").agg(first).select(F.col("first.__key").alias("__key"))
+    return docs.withColumn("__key", key).join(stay, "__key", "left_semi").dropDuplicates(["__key"]).select(docs.columns)

@@ -65,3 +65,11 @@ def test_intermediate_tables_can_be_forgotten(spark, docs):
     assert kept.count() == len(TEXTS)
     assert common.forget(spark) >= 1
     assert common.forget(spark) == 0
+
+
+def test_one_of_each_drops_only_what_is_alike(spark):
+    text = lambda name: " ".join(f"{name}{k}" for k in range(40))
+    rows = [(None, text("a")), (None, text("b")), (None, text("b")), (None, None), (None, ""), (7, text("c")), (7, text("d")), (7, text("d")), (8, text("c")), (9, text("d") + " more"), (10, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = sorted(((r.doc_id or 0, r.text or "") for r in ngram_join.one_of_each(docs).collect()))
+    assert got == sorted([(0, text("a")), (0, text("b")), (0, ""), (0, ""), (7, text("c")), (7, text("d")), (10, "")])
