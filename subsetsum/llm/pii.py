@@ -4,7 +4,8 @@ A regular expression proposes spans of each kind; a validator confirms them (par
 Luhn sum of a card, the number of digits of a phone, mod 97 of an account number); words shortly before
 a span raise its score.  The four base kinds (email, ip, card, phone) are reported whenever they are
 valid.  The method adds account numbers (iban) that pass mod 97 and national numbers (ssn) that only
-context confirms, each at a score of :data:`LEAST_SCORE` or more.
+context confirms, each at a score of :data:`LEAST_SCORE` or more.  Context is the text just before a
+span, earlier matches included; in a list or column (no letters between) a counted added kind is context for the next.
 
 A place is a code point.  Places come from the lengths of what a split leaves between the matches, so
 one walk over the matches of a text gives them all.  The patterns' possessive parts and guards change
@@ -86,16 +87,21 @@ def find(text: Column, kind: str) -> Column:
     def walk(acc: Column, x: Column) -> Column:
         start = acc["at"] + F.length(x["gap"])
         end = start + F.length(x["match"])
-        near = F.lower(F.right(x["gap"], F.lit(_NEAR))).rlike(_CONTEXT[kind])
+        before = F.right(F.concat(acc["before"], x["gap"]), F.lit(_NEAR))
+        near = F.lower(before).rlike(_CONTEXT[kind])
+        if kind in ADDED:  # the next item of a list or column whose last one counted
+            near = near | (acc["counted"] & (F.length(x["gap"]) <= _NEAR) & ~x["gap"].rlike(r"\p{L}"))
         score = F.lit(_SCORES[kind]) + F.when(near, 0.3 if kind in ADDED else 0.1).otherwise(0.0)
         good = valid(kind, x["match"])
         if kind in ADDED:
             good = good & (score >= LEAST_SCORE)
         span = F.struct(F.lit(kind).alias("kind"), start.alias("start"), end.alias("end"), score.alias("score"))
-        return F.struct(end.alias("at"), F.when(good, F.array_append(acc["spans"], span)).otherwise(acc["spans"]).alias("spans"))
+        before = F.right(F.concat(before, x["match"]), F.lit(_NEAR))
+        spans = F.when(good, F.array_append(acc["spans"], span)).otherwise(acc["spans"])
+        return F.struct(end.alias("at"), before.alias("before"), good.alias("counted"), spans.alias("spans"))
 
     none = F.array().cast(f"array<{_SPAN}>")
-    start = F.struct(F.lit(0).alias("at"), none.alias("spans"))
+    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("before"), F.lit(False).alias("counted"), none.alias("spans"))
     walked = F.aggregate(both, start, walk, lambda acc: acc["spans"])
     return F.when(text.rlike(_HINTS[kind]), walked).otherwise(none)
 

@@ -54,3 +54,12 @@ def test_redaction_keeps_the_rest(spark):
     got = {r.doc_id: (r.text, r["__x"]) for r in pii.redacted(docs).collect()}
     assert got == {1: ("é [EMAIL], [PHONE]!", "kept"), 2: (None, "y"), 3: ("clean", "z")}
     assert pii.redacted(docs.limit(0)).collect() == []
+
+
+def test_context_reaches_over_earlier_matches(spark):
+    many = [f"{k}23-45-678{k}" for k in range(1, 9)]
+    texts = ["SSN: 123-45-6789, 234-56-7890", "ssn\n" + "\n".join(many), "SSN 123-45-6789" + " and other words" * 4 + " 234-56-7890", ", ".join(many)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.spans.count("ssn") for r in pii.report(docs).collect()}
+    assert got == {0: 2, 1: 8, 2: 1, 3: 0}
+    assert {r.doc_id: r.text for r in pii.redacted(docs).collect()}[0] == "SSN: [SSN], [SSN]"
