@@ -610,27 +610,31 @@ def _rms(spark, d, errors, paths: int) -> DataFrame:
     return out
 
 
+#: Sample paths behind each RMS, mean error and tail frequency.
+PATHS = 1000
+
+
 @_query("w07_rms_priority")
-def w07p(spark, d, paths: int = 60):
+def w07p(spark, d, paths: int = PATHS):
     return _rms(spark, d, experiments.priority_errors, paths)
 
 
 @_query("w07_rms_uniform")
-def w07u(spark, d, paths: int = 60):
+def w07u(spark, d, paths: int = PATHS):
     return _rms(spark, d, experiments.uniform_errors, paths)
 
 
 @_query("w07_error_slope")
 def w07s(spark, d):
     df, spec = pareto_items(spark, d, 1.5)
-    rms = measures.rms_by_k(experiments.priority_errors(df, spec, 60, [k for k in experiments.GRID if 10 <= k <= 1000]))
+    rms = measures.rms_by_k(experiments.priority_errors(df, spec, PATHS, [k for k in experiments.GRID if 10 <= k <= 1000]))
     return measures.error_slope(rms)
 
 
 @_query("w07_settling")
 def w07t(spark, d):
     df, spec = pareto_items(spark, d, 1.0)
-    both = [f(df, spec, 20).select(F.lit(n).alias("scheme"), "path", "k", "e") for n, f in (("priority", experiments.priority_errors), ("uniform", experiments.uniform_errors))]
+    both = [f(df, spec, PATHS).select(F.lit(n).alias("scheme"), "path", "k", "e") for n, f in (("priority", experiments.priority_errors), ("uniform", experiments.uniform_errors))]
     return measures.settling_k(both[0].unionByName(both[1]), 0.5, ["scheme", "path"])
 
 
@@ -691,7 +695,7 @@ def w16(spark, d):
 @_query("w17_unit_weights")
 def w17(spark, d):
     orders = table(spark, d, "orders").select("o_orderkey")
-    errors = experiments.priority_errors(orders, ItemSpec(("o_orderkey",), "1"), 60, (10, 101))
+    errors = experiments.priority_errors(orders, ItemSpec(("o_orderkey",), "1"), PATHS, (10, 101))
     n = orders.count()
     form = spark.createDataFrame([(k, bounds.unit_rsd(n, k)) for k in (10, 101)], "k int, closed_form double")
     return measures.rms_by_k(errors).join(form, "k")
@@ -700,7 +704,8 @@ def w17(spark, d):
 @_query("w20_split_rms")
 def w20(spark, d):
     docs = table(spark, d, "documents").select("doc_id", "n_chars")
-    small, large = (experiments.priority_errors(docs, DOCUMENTS, 80, (k,)) for k in (50, 100))
+    # a mean of two takes two paths
+    small, large = (experiments.priority_errors(docs, DOCUMENTS, n, (k,)) for n, k in ((2 * PATHS, 50), (PATHS, 100)))
     mean = small.groupBy((F.col("path") / 2).cast("int").alias("path")).agg(F.avg("e").alias("e")).select(F.lit("mean of two of k").alias("plan"), "e")
     return measures.rms_by_k(large.select(F.lit("one of 2k").alias("plan"), "e").unionByName(mean), ["plan"])
 
@@ -709,7 +714,7 @@ def w20(spark, d):
 def w21(spark, d):
     out = None
     for name, df, spec in _sets(spark, d):
-        one = measures.tail_frequency(experiments.priority_errors(df, spec, 60, (10, 101, 500)), [0.1, 0.3, 0.5, 1.0]).withColumn("weights", F.lit(name))
+        one = measures.tail_frequency(experiments.priority_errors(df, spec, PATHS, (10, 101, 500)), [0.1, 0.3, 0.5, 1.0]).withColumn("weights", F.lit(name))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -717,7 +722,7 @@ def w21(spark, d):
 @_query("a02_mean_error")
 def a02(spark, d):
     df, spec = pareto_items(spark, d, 1.5)
-    errors = experiments.priority_errors(df, spec, 60, (1, 2, 5, 10, 50, 101))
+    errors = experiments.priority_errors(df, spec, PATHS, (1, 2, 5, 10, 50, 101))
     return measures.expected_relative_error(errors).join(measures.relative_variance(errors), "k")
 
 
