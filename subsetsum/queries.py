@@ -596,6 +596,19 @@ def w06(spark, d):
     return est.sample_path(table(spark, d, "documents").select("doc_id", "n_chars"), DOCUMENTS, "s1", ks=range(1, 400)).select(F.lit("s1").alias("seed"), "k", "tau", "estimate")
 
 
+# the SQL above is a subquery a size and stops early; these give the whole paths and have none
+for _name, _source, _spec in (("w01_grid_files", "documents", DOCUMENTS), ("w01_grid_pages", "pages", PAGES)):
+    _query(_name)(lambda spark, d, t=_source, s=_spec: _paths(table(spark, d, t), s, experiments.GRID))
+
+for _beta, _name in ((0.5, "w02_grid_pareto05"), (1.0, "w03_grid_pareto10"), (1.5, "w04_grid_pareto15"), (2.5, "w05_grid_pareto25")):
+    _query(_name)(lambda spark, d, b=_beta: _paths(*pareto_items(spark, d, b), experiments.GRID))
+
+
+@_query("w06_path_every_k")
+def w06e(spark, d):
+    return est.sample_path(table(spark, d, "documents").select("doc_id", "n_chars"), DOCUMENTS, "s1").select(F.lit("s1").alias("seed"), "k", "tau", "estimate")
+
+
 def _sets(spark, d):
     yield "files", table(spark, d, "documents").select("doc_id", "n_chars"), DOCUMENTS
     for beta in (0.5, 1.0, 1.5, 2.5):
