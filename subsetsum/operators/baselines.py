@@ -112,15 +112,20 @@ def pps_estimate(draws: DataFrame, df: DataFrame, spec: ItemSpec, m: int, where:
     return hits.join(total, "one").select((F.col("total").cast("double") * F.col("hits") / F.lit(float(m))).alias("estimate"), "hits")
 
 
-def split_units(df: DataFrame, spec: ItemSpec, k_max: int, seed="v1", draw: int = 64) -> DataFrame:
+def split_units(df: DataFrame, spec: ItemSpec, k_max: int | None, seed="v1", draw: int = 64, below: float = 1.0) -> DataFrame:
     """(keys, piece, a): items split in unit pieces, at most ``k_max`` of an item, each with a number.
 
+    With ``k_max`` None the cap follows each weight w: w * below and 12 standard deviations more, which
+    the pieces below that number do not reach (a chance under 1e-15 for an item).
+
     Up to ``draw`` pieces are drawn outright.  Of a heavier item only the least numbers are needed, so
     they come in ascending order by the recursion of order statistics: the next of w - j left numbers is
     one minus a power of a fresh number.  No item is ever spread over its whole weight.
     """
     pieces = df.withColumn("w", F.floor(F.expr(spec.weight)).cast("bigint")).where("w > 0")
-    pieces = pieces.withColumn("take", F.least("w", F.lit(k_max)).cast("int"))
+    mean = F.col("w") * below
+    slack = F.ceil(mean + 12 * F.sqrt(mean) + 50)
+    pieces = pieces.withColumn("take", F.least("w", F.lit(k_max) if k_max is not None else slack).cast("int"))
     key = F.concat_ws("|", *[k.cast("string") for k in spec.hashed])
     each = pieces.where(F.col("w") <= draw).withColumn("piece", F.explode(F.sequence(F.lit(1), F.col("take"))))
     small = each.select(*spec.keys, "piece", alpha_of(F.lit(str(seed)), [key, F.col("piece")]).alias("a"))

@@ -431,7 +431,7 @@ def b05i(spark, d):
 @_query("b06_unit_split")
 def b06(spark, d):
     t = table(spark, d, "documents").select("doc_id", "n_chars")
-    return base.split_estimate(base.split_units(t, DOCUMENTS, 101), DOCUMENTS, t, 0.001)
+    return base.split_estimate(base.split_units(t, DOCUMENTS, None, below=0.001), DOCUMENTS, t, 0.001)
 
 
 @_query(
