@@ -21,6 +21,15 @@ def op1_search(spark, sf_dir):
     return search(*build(documents(spark, sf_dir)), asked, k=10)
 
 
+def op1_search_documents(spark, sf_dir):
+    """Top 10 documents for every document whose id is divisible by 20, its whole text the query."""
+    from .search import build, search
+
+    docs = documents(spark, sf_dir)
+    asked = docs.where("doc_id % 20 = 0").select(F.col("doc_id").alias("query_id"), "text")
+    return search(*build(docs), asked, k=10)
+
+
 def op2_token_files(spark, sf_dir):
     from .token_store import round_trip
 
@@ -83,7 +92,7 @@ def pipeline(spark, sf_dir):
     return importlib.import_module("corpus_pipeline").run(spark, sf_dir)
 
 
-_all = (op1_search, op2_token_files, op3_toxicity, op4_quality_gam, op5_pii, op6_ngram_join, op7_bpe_table, op8_line_dedup, op9_line_rules, op10_packing, pipeline)
+_all = (op1_search, op1_search_documents, op2_token_files, op3_toxicity, op4_quality_gam, op5_pii, op6_ngram_join, op7_bpe_table, op8_line_dedup, op9_line_rules, op10_packing, pipeline)
 QUERIES = {f.__name__: f for f in _all}
 
 _BM25 = """
