@@ -124,7 +124,7 @@ def split_units(df: DataFrame, spec: ItemSpec, k_max: int | None, seed="v1", dra
     """
     pieces = df.withColumn("w", F.floor(F.expr(spec.weight)).cast("bigint")).where("w > 0")
     mean = F.col("w") * below
-    slack = F.ceil(mean + 12 * F.sqrt(mean) + 50)
+    slack = F.greatest(F.lit(draw).cast("bigint"), F.ceil(mean + 12 * F.sqrt(mean) + 50))  # pieces drawn outright are all made
     pieces = pieces.withColumn("take", F.least("w", F.lit(k_max) if k_max is not None else slack).cast("int"))
     key = F.concat_ws("|", *[k.cast("string") for k in spec.hashed])
     each = pieces.where(F.col("w") <= draw).withColumn("piece", F.explode(F.sequence(F.lit(1), F.col("take"))))
