@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Sequence
 from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -106,3 +107,25 @@ def maybe_held(df: DataFrame, key: str, held: DataFrame, keep: bool = True, bits
     byte = F.substring(F.col("__bits"), F.shiftright(bit, 3) + F.lit(1), F.lit(1))
     hit = (bucket == F.col("__bucket")) & (F.getbit(F.conv(F.hex(byte), 16, 10).cast("int"), bit.bitwiseAND(F.lit(7))) == 1)
     return df.join(F.broadcast(held), hit, "left_semi" if keep else "left_anti")
+
+
+#: Rows of one key that may meet in a task; keys beyond it are dealt over :data:`SALTS` tasks.
+HOT_ROWS, SALTS = 1000, 64
+
+
+def spread_join(rows: DataFrame, named: DataFrame, key: str, by: str, pairs: DataFrame | None = None, heavy: str | None = None, also: Sequence[str] = ()) -> DataFrame:
+    """``rows`` joined with ``named`` on ``key`` (and ``also``), the rows of hot keys dealt by ``by``.
+
+    ``heavy`` names a column of ``named`` that counts a key's rows; else ``pairs`` are counted.  Rows that
+    the fixed-size filter of hot keys lets pass meet a copy of their partner for each salt; the others,
+    which surely are not hot, join plainly.
+    """
+    counted = named.select(key, F.col(heavy).alias("__n")) if heavy else pairs.groupBy(key).agg(F.count(F.lit(1)).alias("__n"))
+    hot = counted.where(F.col("__n") > HOT_ROWS).select(key)
+    if hot.isEmpty():
+        return rows.join(named, [key, *also])
+    held = cut(id_filter(hot, key))
+    plain = maybe_held(rows, key, held, keep=False).join(maybe_held(named, key, held, keep=False), [key, *also])
+    dealt = maybe_held(rows, key, held).withColumn("__salt", F.pmod(F.xxhash64(F.lit(3), by), F.lit(SALTS)).cast("int"))
+    copies = maybe_held(named, key, held).withColumn("__salt", F.explode(F.array(*[F.lit(k) for k in range(SALTS)])))
+    return plain.unionByName(dealt.join(copies, [key, "__salt", *also]).drop("__salt"))

@@ -1,26 +1,29 @@
 """Line deduplication, exact and fuzzy, with DataFrame functions only.
 
-A line (between newlines) of at least :data:`LEAST_CHARS` characters is trimmed of spaces and becomes
-a set of shingles of :data:`SHINGLE` characters, one at each word start (words end at a space) and at
-each further :data:`SHINGLE` characters of a longer word.  Its signature is the least hashes of the set; each two
-neighbours among them are a band.  Lines that share a band are candidates; a candidate pair counts when
-the Jaccard similarity of the whole sets is at least ``percent``.  Union-find joins the pairs, and of
-each component the line of the least (doc_id, text hash, position) stays.
-
-Equal lines collapse before anything is compared.  In a band's list every line meets the two lines at
-the ends of the list, and so again in the lists of lines that share two bands; union-find joins those.
-Lines of a list that are then still in different components are compared exactly, by a prefix join on
-their whole sets, rarest shingles first: again ends first, then all that are still apart and that size
-and position leave a chance.  No list is gathered and no family of copies is spread into all its pairs.
-
-Recall, by simulation with random sets: one band at least is shared by 0.986 of the pairs of similarity
-0.8, 0.997 at 0.85 and 0.999 at 0.9; a pair that shares a band is found however long the band's list is.
-Lines are named by a 64-bit hash in the fuzzy part and by 128 bits
-where equal lines are counted.
-
-Defined results: null or empty text has no lines; shorter lines always stay; a text keeps the order of
-its other lines; rows that share doc_id and text are one document (all keep the same lines); an empty
-table gives no rows; other columns pass through, and clashing names are not disturbed.
+A line (between newlines, trimmed of spaces) is the set of its runs of :data:`SHINGLE` characters, one at
+every place.  Equal lines collapse first, whatever their length.  The signature of a line holds the least
+hash of each of :data:`BINS` bins of its shingles' hashes; two neighbouring bins make a band.  Lines that
+share a band are candidates; a pair counts when the Jaccard similarity of the whole sets is at least
+``percent``.  Union-find joins the pairs, and of each component the line of the least (doc_id, text hash,
+position) stays.
+
+In a band's list every line meets the least line of the list.  Lines of a list that are then still in
+different components are compared exactly, by a prefix join on their whole sets, rarest shingles first:
+first the ends of each shingle's list, then all that are still apart and that size and position leave a
+chance.  Hot keys of these joins are salted.  No list is gathered and no family of copies is spread into
+all its pairs.
+
+Shingles are hashed in generated code, a row for each, and fold into their line's bins before anything is
+shuffled; a line's position in the text is cut to runs of :data:`RUN` characters, so no array grows with it.
+
+Recall: two sets of similarity s agree in a band with chance s * s, so of the pairs at 0.8 a share of
+1 - (1 - 0.64)^5 = 0.994 has a common band, and a pair that has one is found however long the band's list
+is.  Lines are named by a 64-bit hash in the fuzzy part and by 128 bits where equal lines are counted.
+
+Defined results: null or empty text has no lines; lines without a character other than spaces always stay;
+lines shorter than a shingle go only as exact repeats; a text keeps the order of its other lines; rows that
+share doc_id and text are one document (all keep the same lines); an empty table gives no rows; other
+columns pass through, and clashing names are not disturbed.
 """
 
 from __future__ import annotations
@@ -28,20 +31,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, id_filter, maybe_held
+from .common import cut, id_filter, maybe_held, spread_join
 from .graph import components
 
-LEAST_CHARS, SHINGLE, BANDS, PERCENT = 30, 12, 5, 80
-_AT = rf"(?=([^ ].{{0,{SHINGLE - 1}}}))"
-#: Shingles at word starts (a space goes before the line), and inside words longer than a shingle.
-_STARTS, _INSIDE, _LONG = rf"(?s) {_AT}", rf"(?s)[^ ]{{{SHINGLE}}}{_AT}", rf"[^ ]{{{SHINGLE + 1}}}"
-#: Scripts without spaces: each character begins a shingle.
-_DENSE = r"぀-ヿ㐀-鿿"
-_DENSE_STARTS = rf"(?s)(?=([^ ].{{0,{SHINGLE - 1}}}))(?:[{_DENSE}]|[^ {_DENSE}]{{1,{SHINGLE}}}) *"
-#: The signature of a long line takes the shingles at words that begin with these; with fewer than
-#: FEW of them, all shingles; between the two bounds, both.
-_SAMPLED = rf"(?s) (?=([a-hA-H0-4].{{0,{SHINGLE - 1}}}))"
-FEW, MANY = 8, 12
+SHINGLE, BINS, PERCENT = 10, 10, 80
+#: Characters of a line that are cut into shingles at once.
+RUN = 4096
+_WIDE = 4  # bytes of a character in UTF-32
 
 
 def _lines(docs: DataFrame) -> DataFrame:
@@ -51,63 +47,58 @@ def _lines(docs: DataFrame) -> DataFrame:
         F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("th"), F.split(text, "\n").alias("lines")
     )
     cut_up = split_up.select("doc_id", "th", F.posexplode("lines").alias("pos", "line"))
-    return cut_up.where(F.length("line") >= LEAST_CHARS).select("doc_id", "th", "pos", F.trim("line").alias("line")).where(F.length("line") >= LEAST_CHARS)
-
-
-def _found(line: Column, pattern: str) -> Column:
-    return F.regexp_extract_all(F.concat(F.lit(" "), line), F.lit(pattern), F.lit(1))
-
-
-def _hashes(shingles: Column) -> Column:
-    return F.array_distinct(F.transform(shingles, lambda s: F.xxhash64(s)))
+    return cut_up.select("doc_id", "th", "pos", F.trim("line").alias("line")).where("line <> ''")
 
 
 def _set(line: Column) -> Column:
-    plain = F.when(line.rlike(_LONG), F.concat(_found(line, _STARTS), _found(line, _INSIDE))).otherwise(_found(line, _STARTS))
-    return _hashes(F.when(line.rlike(f"[{_DENSE}]"), _found(line, _DENSE_STARTS)).otherwise(plain))
-
-
-def _bands(least: Column) -> Column:
-    pairs = F.transform(F.sequence(F.lit(0), F.size(least) - 2), lambda i: F.xxhash64(F.get(least, i), F.get(least, i + 1)))
-    return F.when(F.size(least) > 1, pairs).otherwise(least)
-
-
-def signatures(docs: DataFrame, bands: int = BANDS) -> DataFrame:
-    """(doc_id, th, pos, h1, h2, bands): every removable line, two hashes, its band keys."""
-    none = F.array().cast("array<bigint>")
-    names = ["doc_id", "th", "pos", F.xxhash64("line").alias("h1"), F.xxhash64(F.lit(7), "line").alias("h2")]
-    signed = _lines(docs).select(*names, "line", _hashes(_found(F.col("line"), _SAMPLED)).alias("some"))
-    whole = F.when(F.size("some") < MANY, F.slice(F.sort_array(_set(F.col("line"))), 1, bands + 1)).otherwise(none)
-    part = F.when(F.size("some") >= FEW, F.slice(F.sort_array("some"), 1, bands + 1)).otherwise(none)
-    signed = signed.select("doc_id", "th", "pos", "h1", "h2", whole.alias("a"), part.alias("b"))
-    return signed.select("doc_id", "th", "pos", "h1", "h2", F.concat(_bands(F.col("a")), _bands(F.col("b"))).alias("bands"))
-
-
-def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    left = sets.select(F.col("h1").alias("a"), F.col("s").alias("sa"))
-    right = sets.select(F.col("h1").alias("b"), F.col("s").alias("sb"))
+    """The hashes of a line's shingles, each once."""
+    runs = F.regexp_extract_all(line, F.lit(f"(?s)(?=(.{{{SHINGLE}}}))"), F.lit(1))
+    return F.array_distinct(F.transform(runs, lambda s: F.xxhash64(s)))
+
+
+def signatures(docs: DataFrame) -> DataFrame:
+    """(h1, bands): every distinct line of at least a shingle, and its band keys."""
+    long = _lines(docs).where(F.length("line") >= SHINGLE).select(F.xxhash64("line").alias("h1"), F.encode("line", "UTF-32").alias("b"))
+    starts = F.sequence(F.lit(1), F.octet_length("b") - _WIDE * SHINGLE + 1, F.lit(_WIDE * RUN))
+    runs = long.select("h1", "b", F.explode(starts).alias("start"))
+    runs = runs.select("h1", F.substring("b", F.col("start"), F.lit(_WIDE * (RUN + SHINGLE - 1))).alias("b"))
+    placed = runs.select("h1", "b", F.explode(F.sequence(F.lit(1), F.octet_length("b") - _WIDE * SHINGLE + 1, F.lit(_WIDE))).alias("at"))
+    hashed = placed.select("h1", F.xxhash64(F.substring("b", F.col("at"), F.lit(_WIDE * SHINGLE))).alias("t"))
+    binned = hashed.select("h1", "t", F.pmod("t", F.lit(BINS)).alias("bin"))
+    least = binned.groupBy("h1").agg(*[F.min(F.when(F.col("bin") == k, F.col("t"))).alias(f"m{k}") for k in range(BINS)])
+    band = lambda k: F.when(F.coalesce(f"m{k}", f"m{k + 1}").isNotNull(), F.xxhash64(F.lit(k), f"m{k}", f"m{k + 1}"))
+    return least.select("h1", F.array(*[band(k) for k in range(0, BINS, 2)]).alias("bands"))
+
+
+def _verified(pairs: DataFrame, lines: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) whose whole sets are similar enough; ``lines`` (h1, line).  Each a's set is made once."""
+    hubs = cut(lines.join(pairs.select(F.col("a").alias("h1")).distinct(), "h1", "left_semi").select(F.col("h1").alias("a"), _set(F.col("line")).alias("sa")))
+    met = pairs.join(lines.select(F.col("h1").alias("b"), "line"), "b")
+    sized = spread_join(met, hubs, "a", "b", pairs).select("a", "b", "sa", _set(F.col("line")).alias("sb"))
     both = F.size(F.array_intersect("sa", "sb"))
-    met = pairs.join(left, "a").join(right, "b")
-    return met.where((100 + percent) * both >= percent * (F.size("sa") + F.size("sb"))).select("a", "b").distinct()
+    return sized.where((100 + percent) * both >= percent * (F.size("sa") + F.size("sb"))).select("a", "b")
 
 
-def _still_apart(shared: DataFrame, joined: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def _still_apart(shared: DataFrame, joined: DataFrame, lines: DataFrame, percent: int) -> DataFrame:
     """(node, component) over the components of ``joined``: those to merge, as some list holds a similar pair of them.
 
     Exact for the lines of each list: two similar sets share a shingle within the first
     n - ceil(percent * n) + 1 of each, in any one order of the shingles.
     """
     at = joined.select(F.col("node").alias("h1"), "component")
-    placed = shared.where("n > 3").select("band", "h1").join(at, "h1", "left").select("band", "h1", F.coalesce("component", "h1").alias("comp"))
+    placed = shared.where("n > 2").select("band", "h1").join(at, "h1", "left").select("band", "h1", F.coalesce("component", "h1").alias("comp"))
     mixed = placed.groupBy("band").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("band")
-    apart = placed.join(mixed, "band", "left_semi").select("h1", "comp").distinct()
-    apart = cut(sets.join(apart, "h1"))
+    apart = cut(placed.join(mixed, "band", "left_semi").select("h1", "comp").distinct())
+    texts = cut(lines.join(apart, "h1", "left_semi"))
+    apart = cut(texts.join(apart, "h1").select("h1", "comp", _set(F.col("line")).alias("s")))
     own = apart.select("h1", "comp", F.size("s").alias("n"), F.explode("s").alias("token"))
-    often = own.groupBy("token").agg(F.count(F.lit(1)).alias("df"), (F.min("comp") < F.max("comp")).alias("meet"))
-    ordered = own.join(often, "token").groupBy("h1", "comp", "n").agg(F.sort_array(F.collect_list(F.struct("df", "token", "meet"))).alias("s"))
-    first = F.slice("s", F.lit(1), F.col("n") - F.ceil(F.col("n") * percent / F.lit(100)).cast("int") + 1)
-    prefix = ordered.select("h1", "comp", "n", F.posexplode(first).alias("k", "x")).where("x.meet")
-    prefix = cut(prefix.select("h1", "comp", "n", (F.col("n") - F.col("k")).alias("rest"), F.col("x.token").alias("token")))
+    often = own.groupBy("token").agg(F.count(F.lit(1)).alias("df"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token", "df")
+    # shingles of one component fill the front of the order and need no join
+    ordered = own.join(often, "token").groupBy("h1", "comp", "n").agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("s"))
+    ordered = ordered.withColumn("alone", F.col("n") - F.size("s"))
+    length = F.col("n") - F.ceil(F.col("n") * percent / F.lit(100)).cast("int") + 1 - F.col("alone")
+    prefix = ordered.where(length > 0).select("h1", "comp", "n", "alone", F.posexplode(F.slice("s", F.lit(1), length)).alias("k", "x"))
+    prefix = cut(prefix.select("h1", "comp", "n", (F.col("n") - F.col("alone") - F.col("k")).alias("rest"), F.col("x.token").alias("token")))
 
     # the ends of each shingle's list
     ends = prefix.groupBy("token").agg(F.min(F.struct("h1", "comp")).alias("hub"), F.max(F.struct("h1", "comp")).alias("far"))
@@ -115,7 +106,7 @@ def _still_apart(shared: DataFrame, joined: DataFrame, sets: DataFrame, percent:
     named = apart.select("h1", "comp")
 
     def merged(pairs: DataFrame) -> DataFrame:
-        links = _verified(pairs.distinct(), apart.select("h1", "s"), percent)
+        links = _verified(cut(pairs.distinct()), texts, percent)
         x, y = (named.select(F.col("h1").alias(c), F.col("comp").alias(f"comp_{c}")) for c in "ab")
         return links.join(x, "a").join(y, "b").select(F.col("comp_a").alias("a"), F.col("comp_b").alias("b")).distinct()
 
@@ -135,31 +126,25 @@ def _still_apart(shared: DataFrame, joined: DataFrame, sets: DataFrame, percent:
 
 def duplicate_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """(doc_id, th, pos) of each line to remove: all of its component but the first."""
-    signed = cut(signatures(docs))
-    first = cut(signed.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "th", "pos")).alias("loc"), F.count(F.lit(1)).alias("times")))
-
-    banded = signed.select("h1", F.explode("bands").alias("band"))
-    hubs = banded.groupBy("band").agg(F.min("h1").alias("hub"), F.max("h1").alias("far"), F.count(F.lit(1)).alias("n")).where("hub < far")
-    shared = cut(banded.join(hubs, "band").select("band", "hub", "far", F.least("n", F.lit(4)).alias("n"), "h1").distinct())
-    star = shared.select(F.explode(F.array("hub", "far")).alias("a"), F.col("h1").alias("b"))
-    # in a list of up to three lines the ends meet all; the longer ones are searched again by two bands
-    own = shared.where("n > 3").groupBy("h1").agg(F.sort_array(F.collect_set("band")).alias("own"))
-    twos = F.flatten(F.transform(F.col("own"), lambda x: F.transform(F.filter(F.col("own"), lambda y: y > x), lambda y: F.xxhash64(x, y))))
-    keyed = own.where(F.size("own") > 1).select("h1", F.explode(twos).alias("key"))
-    ends = keyed.groupBy("key").agg(F.min("h1").alias("hub"), F.max("h1").alias("far")).where("hub < far")
-    more = keyed.join(ends, "key").select(F.explode(F.array("hub", "far")).alias("a"), F.col("h1").alias("b"))
-    star = star.unionByName(more).where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-
-    # whole sets of the candidates, read once from the place where each line first stands
+    h2 = F.xxhash64(F.lit(7), "line").alias("h2")
+    keys = cut(_lines(docs).select("doc_id", "th", "pos", F.xxhash64("line").alias("h1"), h2))
+    first = cut(keys.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "th", "pos")).alias("loc"), F.count(F.lit(1)).alias("times")))
+
+    banded = cut(signatures(docs)).select("h1", F.explode("bands").alias("band")).where("band is not null")
+    hubs = cut(banded.groupBy("band").agg(F.min("h1").alias("hub"), F.max("h1").alias("far"), F.count(F.lit(1)).alias("n")).where("hub < far").drop("far"))
+    shared = cut(spread_join(banded, hubs, "band", "h1", heavy="n").select("band", "hub", F.least("n", F.lit(3)).alias("n"), "h1"))
+    star = cut(shared.where("hub <> h1").select(F.col("hub").alias("a"), F.col("h1").alias("b")).distinct())
+
+    # the candidates' text, read once from the place where each line first stands
     wanted = shared.select("h1").distinct()
     places = cut(first.join(wanted, "h1", "left_semi").select("h1", F.col("loc.doc_id").alias("doc_id"), F.col("loc.th").alias("th"), F.col("loc.pos").alias("pos")))
     source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    lines = _lines(maybe_held(source, "doc_id", cut(id_filter(places, "doc_id")))).withColumn("h1", F.xxhash64("line"))
-    lines = maybe_held(lines, "h1", cut(id_filter(places, "h1")))
-    there = lines.join(places.drop("h1"), ["doc_id", "th", "pos"], "left_semi")
-    sets = cut(there.dropDuplicates(["doc_id", "th", "pos"]).select("h1", _set(F.col("line")).alias("s")))
-    joined = components(_verified(star, sets, percent))
-    more = cut(_still_apart(shared, joined, sets, percent))
+    near = _lines(maybe_held(source, "doc_id", cut(id_filter(places, "doc_id")))).withColumn("h1", F.xxhash64("line"))
+    near = maybe_held(near, "h1", cut(id_filter(places, "h1")))
+    there = near.join(places.drop("h1"), ["doc_id", "th", "pos"], "left_semi")
+    lines = cut(there.dropDuplicates(["h1"]).select("h1", "line"))
+    joined = components(_verified(star, lines, percent))
+    more = cut(_still_apart(shared, joined, lines, percent))
     merged = joined.join(more.select(F.col("node").alias("component"), F.col("component").alias("root")), "component", "left")
     final = merged.select("node", F.coalesce("root", "component").alias("component")).unionByName(more.join(joined, "node", "left_anti"))
 
@@ -167,10 +152,11 @@ def duplicate_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     grouped = first.join(final.select(F.col("node").alias("h1"), "component"), "h1", "left")
     fuzzy = grouped.where(F.col("component").isNotNull())
     keep = fuzzy.groupBy("component").agg(F.min("loc").alias("keep"))
-    chosen = fuzzy.join(keep, "component").select("h1", "h2", "keep").unionByName(
-        grouped.where(F.col("component").isNull() & (F.col("times") > 1)).select("h1", "h2", F.col("loc").alias("keep"))
+    chosen = fuzzy.join(keep, "component").select("h1", "h2", "times", "keep").unionByName(
+        grouped.where(F.col("component").isNull() & (F.col("times") > 1)).select("h1", "h2", "times", F.col("loc").alias("keep"))
     )
-    rows = signed.select("h1", "h2", F.struct("doc_id", "th", "pos").alias("loc")).join(chosen, ["h1", "h2"])
+    named = keys.select("h1", "h2", F.struct("doc_id", "th", "pos").alias("loc"))
+    rows = spread_join(named, cut(chosen), "h1", "loc", heavy="times", also=["h2"])
     return rows.where(F.col("loc") != F.col("keep")).select("loc.*")
 
 

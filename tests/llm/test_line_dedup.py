@@ -1,26 +1,12 @@
 import random
-import re
 
-from subsetsum.llm import line_dedup
-from subsetsum.llm.line_dedup import LEAST_CHARS, SHINGLE
+from subsetsum.llm import common, line_dedup
+from subsetsum.llm.line_dedup import SHINGLE
 
 
 def char_set(line):
-    dense = re.compile("[\u3040-\u30ff\u3400-\u9fff]")
-    out, at = set(), 0
-    while at < len(line):
-        if line[at] == " ":
-            at += 1
-            continue
-        out.add(line[at : at + SHINGLE])
-        if dense.match(line[at]):
-            at += 1
-            continue
-        end = at
-        while end < min(at + SHINGLE, len(line)) and line[end] != " " and not dense.match(line[end]):
-            end += 1
-        at = end
-    return out
+    """Runs of characters at every place; a shorter line is a set of itself."""
+    return {line[k : k + SHINGLE] for k in range(len(line) - SHINGLE + 1)} or {line}
 
 
 def brute(rows):
@@ -28,7 +14,7 @@ def brute(rows):
     lines = []
     for d, t in sorted(r for r in rows if r[1] is not None):
         lines += [(d, p, x.strip(" ")) for p, x in enumerate(t.split("\n"))]
-    lines = [x for x in lines if len(x[2]) >= LEAST_CHARS]
+    lines = [x for x in lines if x[2]]
     sets, root = [char_set(x[2]) for x in lines], list(range(len(lines)))
 
     def find(k):
@@ -49,7 +35,7 @@ def corpus(seed):
     words = [f"word{k}" for k in range(400)]
     bank = [" ".join(r.choices(words, k=r.randint(4, 40))) for _ in range(25)]
     bank += ["https://example.org/" + "".join(r.choices("abcdef", k=40)) for _ in range(4)]
-    bank += ["short", "", "=" * 40, "日本語の文章がここにあります" * 3]
+    bank += ["short", "a line", "", "=" * 40, "\U0001f600" * 20 + "x" * 9000, "日本語の文章がここにあります" * 3]
     rows = [(900, None), (901, ""), (902, "\n\n")]
     for d in range(60):
         text = []
@@ -95,3 +81,18 @@ def test_template_lines_in_long_lists_are_all_compared(spark):
     due = brute(rows)
     assert len(due) == 120
     assert gone == due
+
+
+def test_hot_keys_are_salted_without_a_change(spark, monkeypatch):
+    rows = corpus(6)
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    plain = {(x.doc_id, x.pos) for x in line_dedup.duplicate_lines(docs).collect()}
+    monkeypatch.setattr(common, "HOT_ROWS", 2)
+    assert {(x.doc_id, x.pos) for x in line_dedup.duplicate_lines(docs).collect()} == plain == brute(rows)
+
+
+def test_fuzzy_lines_of_the_table_against_all_pairs(spark):
+    found = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    rows = [(r.doc_id, r.text) for r in found.collect()]
+    due, gone = brute(rows), {(x.doc_id, x.pos) for x in line_dedup.duplicate_lines(found).collect()}
+    assert gone <= due and len(gone) >= 0.95 * len(due)
