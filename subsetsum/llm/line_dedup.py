@@ -8,17 +8,16 @@ share a band are candidates; a pair counts when the Jaccard similarity of the wh
 position) stays.
 
 In a band's list every line meets the least line of the list.  Lines of a list that are then still in
-different components are compared exactly, by a prefix join on their whole sets, rarest shingles first:
-first the ends of each shingle's list, then all that are still apart and that size and position leave a
-chance.  Hot keys of these joins are salted.  No list is gathered and no family of copies is spread into
-all its pairs.
+different components meet through a prefix join over their signatures, rarest bins first: first with the
+ends of each bin's list, then all that are still apart.  Hot keys of these joins are salted.  No list is
+gathered and no family of copies is spread into all its pairs.
 
 Shingles are hashed in generated code, a row for each, and fold into their line's bins before anything is
 shuffled; a line's position in the text is cut to runs of :data:`RUN` characters, so no array grows with it.
 
-Recall: two sets of similarity s agree in a band with chance s * s, so of the pairs at 0.8 a share of
-1 - (1 - 0.64)^5 = 0.994 has a common band, and a pair that has one is found however long the band's list
-is.  Lines are named by a 64-bit hash in the fuzzy part and by 128 bits where equal lines are counted.
+Recall: two sets of similarity s agree in a bin with chance s, so of the pairs at 0.8 a share of
+1 - (1 - 0.64)^5 = 0.994 has a common band, and of these 0.99 agree in :data:`AGREE` bins at least (at 0.85,
+0.998 and 0.998); a pair that does both is found however long the band's list is.  Lines are named by a 64-bit hash in the fuzzy part and by 128 bits where equal lines are counted.
 
 Defined results: null or empty text has no lines; lines without a character other than spaces always stay;
 lines shorter than a shingle go only as exact repeats; a text keeps the order of its other lines; rows that
@@ -35,6 +34,8 @@ from .common import cut, id_filter, maybe_held, spread_join
 from .graph import components
 
 SHINGLE, BINS, PERCENT = 10, 10, 80
+#: Bins in which the signatures of two candidates have to agree before their sets are compared.
+AGREE = 6
 #: Characters of a line that are cut into shingles at once.
 RUN = 4096
 _WIDE = 4  # bytes of a character in UTF-32
@@ -57,7 +58,7 @@ def _set(line: Column) -> Column:
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """(h1, bands): every distinct line of at least a shingle, and its band keys."""
+    """(h1, least): every distinct line of at least a shingle, and the least hash of each bin (null where it is empty)."""
     long = _lines(docs).where(F.length("line") >= SHINGLE).select(F.xxhash64("line").alias("h1"), F.encode("line", "UTF-32").alias("b"))
     starts = F.sequence(F.lit(1), F.octet_length("b") - _WIDE * SHINGLE + 1, F.lit(_WIDE * RUN))
     runs = long.select("h1", "b", F.explode(starts).alias("start"))
@@ -66,98 +67,100 @@ def signatures(docs: DataFrame) -> DataFrame:
     hashed = placed.select("h1", F.xxhash64(F.substring("b", F.col("at"), F.lit(_WIDE * SHINGLE))).alias("t"))
     binned = hashed.select("h1", "t", F.pmod("t", F.lit(BINS)).alias("bin"))
     least = binned.groupBy("h1").agg(*[F.min(F.when(F.col("bin") == k, F.col("t"))).alias(f"m{k}") for k in range(BINS)])
-    band = lambda k: F.when(F.coalesce(f"m{k}", f"m{k + 1}").isNotNull(), F.xxhash64(F.lit(k), f"m{k}", f"m{k + 1}"))
-    return least.select("h1", F.array(*[band(k) for k in range(0, BINS, 2)]).alias("bands"))
+    return least.select("h1", F.array(*[F.col(f"m{k}") for k in range(BINS)]).alias("least"))
+
+
+def _bands(least: str) -> Column:
+    """Keys of the pairs of neighbouring bins; null where both are empty."""
+    two = lambda k: (F.get(least, F.lit(k)), F.get(least, F.lit(k + 1)))
+    return F.array(*[F.when(F.coalesce(*two(k)).isNotNull(), F.xxhash64(F.lit(k), *two(k))) for k in range(0, BINS, 2)])
+
+
+def _plausible(pairs: DataFrame, marks: DataFrame) -> DataFrame:
+    """Pairs whose signatures agree in :data:`AGREE` bins."""
+    met = pairs.join(marks.select(F.col("h1").alias("b"), F.col("least").alias("y")), "b")
+    met = spread_join(met, marks.select(F.col("h1").alias("a"), F.col("least").alias("x")), "a", "b", pairs)
+    same = sum((F.get("x", F.lit(k)).eqNullSafe(F.get("y", F.lit(k))).cast("int") for k in range(1, BINS)), F.get("x", F.lit(0)).eqNullSafe(F.get("y", F.lit(0))).cast("int"))
+    return met.where(same >= AGREE).select("a", "b")
 
 
 def _verified(pairs: DataFrame, lines: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) whose whole sets are similar enough; ``lines`` (h1, line).  Each a's set is made once."""
-    hubs = cut(lines.join(pairs.select(F.col("a").alias("h1")).distinct(), "h1", "left_semi").select(F.col("h1").alias("a"), _set(F.col("line")).alias("sa")))
+    hubs = lines.join(pairs.select(F.col("a").alias("h1")).distinct(), "h1", "left_semi").select(F.col("h1").alias("a"), _set(F.col("line")).alias("sa"))
     met = pairs.join(lines.select(F.col("h1").alias("b"), "line"), "b")
     sized = spread_join(met, hubs, "a", "b", pairs).select("a", "b", "sa", _set(F.col("line")).alias("sb"))
     both = F.size(F.array_intersect("sa", "sb"))
     return sized.where((100 + percent) * both >= percent * (F.size("sa") + F.size("sb"))).select("a", "b")
 
 
-def _still_apart(shared: DataFrame, joined: DataFrame, lines: DataFrame, percent: int) -> DataFrame:
+def _still_apart(shared: DataFrame, joined: DataFrame, marks: DataFrame, lines: DataFrame, percent: int) -> DataFrame:
     """(node, component) over the components of ``joined``: those to merge, as some list holds a similar pair of them.
 
-    Exact for the lines of each list: two similar sets share a shingle within the first
-    n - ceil(percent * n) + 1 of each, in any one order of the shingles.
+    A prefix join over signatures: of the bins that a line shares within a list, rarest first, all but the
+    last :data:`AGREE` - 1 make its prefix, so two lines that agree in :data:`AGREE` bins share one of them.
     """
     at = joined.select(F.col("node").alias("h1"), "component")
     placed = shared.where("n > 2").select("band", "h1").join(at, "h1", "left").select("band", "h1", F.coalesce("component", "h1").alias("comp"))
     mixed = placed.groupBy("band").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("band")
-    apart = cut(placed.join(mixed, "band", "left_semi").select("h1", "comp").distinct())
-    texts = cut(lines.join(apart, "h1", "left_semi"))
-    apart = cut(texts.join(apart, "h1").select("h1", "comp", _set(F.col("line")).alias("s")))
-    own = apart.select("h1", "comp", F.size("s").alias("n"), F.explode("s").alias("token"))
-    often = own.groupBy("token").agg(F.count(F.lit(1)).alias("df"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token", "df")
-    # shingles of one component fill the front of the order and need no join
-    ordered = own.join(often, "token").groupBy("h1", "comp", "n").agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("s"))
-    ordered = ordered.withColumn("alone", F.col("n") - F.size("s"))
-    length = F.col("n") - F.ceil(F.col("n") * percent / F.lit(100)).cast("int") + 1 - F.col("alone")
-    prefix = ordered.where(length > 0).select("h1", "comp", "n", "alone", F.posexplode(F.slice("s", F.lit(1), length)).alias("k", "x"))
-    prefix = cut(prefix.select("h1", "comp", "n", (F.col("n") - F.col("alone") - F.col("k")).alias("rest"), F.col("x.token").alias("token")))
-
-    # the ends of each shingle's list
-    ends = prefix.groupBy("token").agg(F.min(F.struct("h1", "comp")).alias("hub"), F.max(F.struct("h1", "comp")).alias("far"))
-    met = prefix.join(ends, "token").select("h1", "comp", F.explode(F.array("hub", "far")).alias("end")).where("comp <> end.comp")
-    named = apart.select("h1", "comp")
+    placed = placed.join(mixed, "band", "left_semi").join(marks, "h1").select("band", "h1", "comp", F.posexplode("least").alias("bin", "least"))
+    cells = cut(placed.select("band", "h1", "comp", F.xxhash64("band", "bin", "least").alias("cell")))
+    met = cells.groupBy("cell").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi").select("cell", "n")
+    own = spread_join(cells, cut(met), "cell", "h1", heavy="n").groupBy("band", "h1", "comp").agg(F.sort_array(F.collect_list(F.struct("n", "cell"))).alias("own"))
+    first = F.slice("own", F.lit(1), F.size("own") - AGREE + 1)
+    prefix = cut(own.where(F.size("own") >= AGREE).select("h1", "comp", F.explode(first).alias("x")).select("h1", "comp", "x.cell"))
 
     def merged(pairs: DataFrame) -> DataFrame:
-        links = _verified(cut(pairs.distinct()), texts, percent)
-        x, y = (named.select(F.col("h1").alias(c), F.col("comp").alias(f"comp_{c}")) for c in "ab")
+        links = _verified(cut(_plausible(cut(pairs.distinct()), marks)), lines, percent)
+        x, y = (prefix.select(F.col("h1").alias(c), F.col("comp").alias(f"comp_{c}")).distinct() for c in "ab")
         return links.join(x, "a").join(y, "b").select(F.col("comp_a").alias("a"), F.col("comp_b").alias("b")).distinct()
 
+    # the ends of each cell's list
+    ends = prefix.groupBy("cell").agg(F.min(F.struct("h1", "comp")).alias("hub"), F.max(F.struct("h1", "comp")).alias("far"), F.count(F.lit(1)).alias("n"))
+    met = spread_join(prefix, cut(ends), "cell", "h1", heavy="n").select("h1", "comp", F.explode(F.array("hub", "far")).alias("end")).where("comp <> end.comp")
     some = components(merged(met.select(F.least("h1", "end.h1").alias("a"), F.greatest("h1", "end.h1").alias("b"))))
 
-    # all others of a list
-    now = prefix.join(some.select(F.col("node").alias("comp"), "component"), "comp", "left")
-    now = now.select("h1", "n", "rest", "token", F.coalesce("component", "comp").alias("comp"))
-    mixed = now.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
-    now = cut(now.join(mixed, "token", "left_semi"))
-    x, y = now.alias("x"), now.alias("y")
-    can = (100 + percent) * F.least("x.rest", "y.rest") >= percent * F.expr("x.n + y.n")
-    met = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.comp") < F.col("y.comp")) & can)
-    more = merged(met.select(F.col("x.h1").alias("a"), F.col("y.h1").alias("b")))
+    # all others of a list that are still apart
+    now = prefix.join(some.select(F.col("node").alias("comp"), "component"), "comp", "left").select("h1", "cell", F.coalesce("component", "comp").alias("comp"))
+    mixed = now.groupBy("cell").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi").select("cell", "n")
+    now = cut(now.join(mixed, "cell"))
+    y = now.select("cell", "n", F.col("h1").alias("b"), F.col("comp").alias("other"))
+    met = spread_join(now.drop("n"), y, "cell", "h1", heavy="n").where("comp < other")
+    more = merged(met.select(F.least("h1", "b").alias("a"), F.greatest("h1", "b").alias("b")))
     return components(some.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
 
 
-def duplicate_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """(doc_id, th, pos) of each line to remove: all of its component but the first."""
-    h2 = F.xxhash64(F.lit(7), "line").alias("h2")
-    keys = cut(_lines(docs).select("doc_id", "th", "pos", F.xxhash64("line").alias("h1"), h2))
-    first = cut(keys.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "th", "pos")).alias("loc"), F.count(F.lit(1)).alias("times")))
-
-    banded = cut(signatures(docs)).select("h1", F.explode("bands").alias("band")).where("band is not null")
+def _similar(docs: DataFrame, percent: int) -> DataFrame:
+    """(h1, component) of the lines that are similar to another."""
+    signed = cut(signatures(docs))
+    banded = signed.select("h1", F.explode(_bands("least")).alias("band")).where("band is not null")
     hubs = cut(banded.groupBy("band").agg(F.min("h1").alias("hub"), F.max("h1").alias("far"), F.count(F.lit(1)).alias("n")).where("hub < far").drop("far"))
     shared = cut(spread_join(banded, hubs, "band", "h1", heavy="n").select("band", "hub", F.least("n", F.lit(3)).alias("n"), "h1"))
-    star = cut(shared.where("hub <> h1").select(F.col("hub").alias("a"), F.col("h1").alias("b")).distinct())
-
-    # the candidates' text, read once from the place where each line first stands
-    wanted = shared.select("h1").distinct()
-    places = cut(first.join(wanted, "h1", "left_semi").select("h1", F.col("loc.doc_id").alias("doc_id"), F.col("loc.th").alias("th"), F.col("loc.pos").alias("pos")))
-    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    near = _lines(maybe_held(source, "doc_id", cut(id_filter(places, "doc_id")))).withColumn("h1", F.xxhash64("line"))
-    near = maybe_held(near, "h1", cut(id_filter(places, "h1")))
-    there = near.join(places.drop("h1"), ["doc_id", "th", "pos"], "left_semi")
-    lines = cut(there.dropDuplicates(["h1"]).select("h1", "line"))
+    marks = cut(signed.join(shared.select("h1").distinct(), "h1", "left_semi"))
+    star = cut(_plausible(cut(shared.where("hub <> h1").select(F.col("hub").alias("a"), F.col("h1").alias("b")).distinct()), marks))
+
+    # the candidates' text, read once more from the documents
+    wanted = star.select(F.explode(F.array("a", "b")).alias("h1")).unionByName(shared.where("n > 2").select("h1")).distinct()
+    wanted = cut(wanted)
+    near = maybe_held(_lines(docs).select(F.xxhash64("line").alias("h1"), "line"), "h1", cut(id_filter(wanted, "h1")))
+    lines = cut(near.groupBy("h1").agg(F.first("line").alias("line")).join(wanted, "h1", "left_semi"))
     joined = components(_verified(star, lines, percent))
-    more = cut(_still_apart(shared, joined, lines, percent))
+    more = cut(_still_apart(shared, joined, marks, lines, percent))
     merged = joined.join(more.select(F.col("node").alias("component"), F.col("component").alias("root")), "component", "left")
     final = merged.select("node", F.coalesce("root", "component").alias("component")).unionByName(more.join(joined, "node", "left_anti"))
+    return final.withColumnRenamed("node", "h1")
 
-    # of each component the first line stays
-    grouped = first.join(final.select(F.col("node").alias("h1"), "component"), "h1", "left")
-    fuzzy = grouped.where(F.col("component").isNotNull())
-    keep = fuzzy.groupBy("component").agg(F.min("loc").alias("keep"))
-    chosen = fuzzy.join(keep, "component").select("h1", "h2", "times", "keep").unionByName(
-        grouped.where(F.col("component").isNull() & (F.col("times") > 1)).select("h1", "h2", "times", F.col("loc").alias("keep"))
-    )
-    named = keys.select("h1", "h2", F.struct("doc_id", "th", "pos").alias("loc"))
-    rows = spread_join(named, cut(chosen), "h1", "loc", heavy="times", also=["h2"])
-    return rows.where(F.col("loc") != F.col("keep")).select("loc.*")
+
+def duplicate_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """(doc_id, th, pos) of each line to remove: all of its component but the first."""
+    keys = cut(_lines(docs).select("doc_id", "th", "pos", F.xxhash64("line").alias("h1"), F.xxhash64(F.lit(7), "line").alias("h2")))
+    equal = keys.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("times")).where("times > 1").groupBy("h1").agg(F.sum("times").alias("times"))
+    named = cut(equal.join(_similar(docs, percent), "h1", "full").select("h1", F.coalesce("times", F.lit(1)).alias("times"), "component"))
+    # the occurrences of these lines, by component or else by both hashes
+    other = F.when(F.col("component").isNull(), F.col("h2")).otherwise(F.lit(0))
+    loc = F.struct("doc_id", "th", "pos").alias("loc")
+    rows = cut(spread_join(keys, named, "h1", "doc_id", heavy="times").select(F.coalesce("component", "h1").alias("c1"), other.alias("c2"), loc))
+    keep = cut(rows.groupBy("c1", "c2").agg(F.min("loc").alias("keep"), F.count(F.lit(1)).alias("n")).where("n > 1"))
+    return spread_join(rows, keep, "c1", "loc", heavy="n", also=["c2"]).where(F.col("loc") != F.col("keep")).select("loc.*")
 
 
 def dedup_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
