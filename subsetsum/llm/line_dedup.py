@@ -8,9 +8,9 @@ share a band are candidates; a pair counts when the Jaccard similarity of the wh
 position) stays.
 
 In a band's list every line meets the least line of the list.  Lines of a list that are then still in
-different components meet through a prefix join over their signatures, rarest bins first: first with the
-ends of each bin's list, then all that are still apart.  Hot keys of these joins are salted.  No list is
-gathered and no family of copies is spread into all its pairs.
+different components meet through a prefix join over their whole sets, rarest shingles first: first with the
+ends of each shingle's list, then all that are still apart and that size and position leave a chance.  Hot
+keys are salted.  No list is gathered and no family of copies is spread into all its pairs.
 
 Shingles are hashed in generated code, a row for each, and fold into their line's bins before anything is
 shuffled; a line's position in the text is cut to runs of :data:`RUN` characters, so no array grows with it.
@@ -36,6 +36,8 @@ from .graph import components
 SHINGLE, BINS, PERCENT = 10, 10, 80
 #: Bins in which the signatures of two candidates have to agree before their sets are compared.
 AGREE = 6
+#: A bin is left empty with a chance of exp(-NEAR) only.
+NEAR = 8
 #: Characters of a line that are cut into shingles at once.
 RUN = 4096
 _WIDE = 4  # bytes of a character in UTF-32
@@ -61,11 +63,14 @@ def signatures(docs: DataFrame) -> DataFrame:
     """(h1, least): every distinct line of at least a shingle, and the least hash of each bin (null where it is empty)."""
     long = _lines(docs).where(F.length("line") >= SHINGLE).select(F.xxhash64("line").alias("h1"), F.encode("line", "UTF-32").alias("b"))
     starts = F.sequence(F.lit(1), F.octet_length("b") - _WIDE * SHINGLE + 1, F.lit(_WIDE * RUN))
-    runs = long.select("h1", "b", F.explode(starts).alias("start"))
-    runs = runs.select("h1", F.substring("b", F.col("start"), F.lit(_WIDE * (RUN + SHINGLE - 1))).alias("b"))
-    placed = runs.select("h1", "b", F.explode(F.sequence(F.lit(1), F.octet_length("b") - _WIDE * SHINGLE + 1, F.lit(_WIDE))).alias("at"))
-    hashed = placed.select("h1", F.xxhash64(F.substring("b", F.col("at"), F.lit(_WIDE * SHINGLE))).alias("t"))
-    binned = hashed.select("h1", "t", F.pmod("t", F.lit(BINS)).alias("bin"))
+    # a bin's least hash lies below NEAR times its mean place but for a chance of exp(-NEAR); the rest need not be kept
+    share = F.lit(float(NEAR * BINS * _WIDE)) / F.octet_length("b")
+    top = F.when(share < 1, (F.lit(-(2.0**63)) + share * F.lit(2.0**64)).cast("bigint")).otherwise(F.lit((1 << 63) - 1))
+    runs = long.select("h1", "b", top.alias("top"), F.explode(starts).alias("start"))
+    runs = runs.select("h1", "top", F.substring("b", F.col("start"), F.lit(_WIDE * (RUN + SHINGLE - 1))).alias("b"))
+    placed = runs.select("h1", "top", "b", F.explode(F.sequence(F.lit(1), F.octet_length("b") - _WIDE * SHINGLE + 1, F.lit(_WIDE))).alias("at"))
+    hashed = placed.select("h1", "top", F.xxhash64(F.substring("b", F.col("at"), F.lit(_WIDE * SHINGLE))).alias("t"))
+    binned = hashed.where("t <= top").select("h1", "t", F.pmod("t", F.lit(BINS)).alias("bin"))
     least = binned.groupBy("h1").agg(*[F.min(F.when(F.col("bin") == k, F.col("t"))).alias(f"m{k}") for k in range(BINS)])
     return least.select("h1", F.array(*[F.col(f"m{k}") for k in range(BINS)]).alias("least"))
 
@@ -96,8 +101,9 @@ def _verified(pairs: DataFrame, lines: DataFrame, percent: int) -> DataFrame:
 def _still_apart(shared: DataFrame, joined: DataFrame, marks: DataFrame, lines: DataFrame, percent: int) -> DataFrame:
     """(node, component) over the components of ``joined``: those to merge, as some list holds a similar pair of them.
 
-    A prefix join over signatures: of the bins that a line shares within a list, rarest first, all but the
-    last :data:`AGREE` - 1 make its prefix, so two lines that agree in :data:`AGREE` bins share one of them.
+    A line goes on if in one of its lists :data:`AGREE` of its bins are those of lines of other components.
+    Exact for these: two similar sets share a shingle within the first n - ceil(percent * n) + 1 of each, in
+    any one order of the shingles; here by number of lines, then by 48 bits of the hash.
     """
     at = joined.select(F.col("node").alias("h1"), "component")
     placed = shared.where("n > 2").select("band", "h1").join(at, "h1", "left").select("band", "h1", F.coalesce("component", "h1").alias("comp"))
@@ -105,27 +111,40 @@ def _still_apart(shared: DataFrame, joined: DataFrame, marks: DataFrame, lines:
     placed = placed.join(mixed, "band", "left_semi").join(marks, "h1").select("band", "h1", "comp", F.posexplode("least").alias("bin", "least"))
     cells = cut(placed.select("band", "h1", "comp", F.xxhash64("band", "bin", "least").alias("cell")))
     met = cells.groupBy("cell").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi").select("cell", "n")
-    own = spread_join(cells, cut(met), "cell", "h1", heavy="n").groupBy("band", "h1", "comp").agg(F.sort_array(F.collect_list(F.struct("n", "cell"))).alias("own"))
-    first = F.slice("own", F.lit(1), F.size("own") - AGREE + 1)
-    prefix = cut(own.where(F.size("own") >= AGREE).select("h1", "comp", F.explode(first).alias("x")).select("h1", "comp", "x.cell"))
+    alike = spread_join(cells, cut(met), "cell", "h1", heavy="n").groupBy("band", "h1", "comp").agg(F.count(F.lit(1)).alias("bins"))
+    named = cut(alike.where(F.col("bins") >= AGREE).select("h1", "comp").distinct())
+    sets = cut(lines.join(named, "h1").select("h1", "comp", _set(F.col("line")).alias("s")))
+
+    own = sets.select("h1", F.explode("s").alias("token"))
+    often = own.groupBy("token").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
+    placed = F.shiftleft(F.least("df", F.lit(32767).cast("bigint")), 48).bitwiseOR(F.col("token").bitwiseAND(F.lit((1 << 48) - 1)))
+    ordered = own.join(often, "token").select("h1", placed.alias("token")).repartition("h1").groupBy("h1").agg(F.sort_array(F.collect_list("token")).alias("own"))
+    # shingles of one line fill the front of the order and need no join
+    sized = sets.select("h1", "comp", F.size("s").alias("n")).join(ordered, "h1").withColumn("alone", F.col("n") - F.size("own"))
+    length = F.col("n") - F.ceil(F.col("n") * percent / F.lit(100)).cast("int") + 1 - F.col("alone")
+    prefix = sized.where(length > 0).select("h1", "comp", "n", "alone", F.posexplode(F.slice("own", F.lit(1), length)).alias("k", "token"))
+    prefix = cut(prefix.select("h1", "comp", "n", (F.col("n") - F.col("alone") - F.col("k")).alias("rest"), "token"))
 
     def merged(pairs: DataFrame) -> DataFrame:
         links = _verified(cut(_plausible(cut(pairs.distinct()), marks)), lines, percent)
-        x, y = (prefix.select(F.col("h1").alias(c), F.col("comp").alias(f"comp_{c}")).distinct() for c in "ab")
+        x, y = (named.select(F.col("h1").alias(c), F.col("comp").alias(f"comp_{c}")) for c in "ab")
         return links.join(x, "a").join(y, "b").select(F.col("comp_a").alias("a"), F.col("comp_b").alias("b")).distinct()
 
-    # the ends of each cell's list
-    ends = prefix.groupBy("cell").agg(F.min(F.struct("h1", "comp")).alias("hub"), F.max(F.struct("h1", "comp")).alias("far"), F.count(F.lit(1)).alias("n"))
-    met = spread_join(prefix, cut(ends), "cell", "h1", heavy="n").select("h1", "comp", F.explode(F.array("hub", "far")).alias("end")).where("comp <> end.comp")
-    some = components(merged(met.select(F.least("h1", "end.h1").alias("a"), F.greatest("h1", "end.h1").alias("b"))))
+    # the ends of each shingle's list
+    ends = prefix.groupBy("token").agg(F.min(F.struct("h1", "comp")).alias("hub"), F.max(F.struct("h1", "comp")).alias("far"), F.count(F.lit(1)).alias("n"))
+    met = spread_join(prefix.drop("n"), cut(ends.where("hub.h1 < far.h1")), "token", "h1", heavy="n").select("h1", "comp", F.explode(F.array("hub", "far")).alias("end"))
+    met = met.where("comp <> end.comp").select(F.least("h1", "end.h1").alias("a"), F.greatest("h1", "end.h1").alias("b"))
+    some = components(merged(met))
 
     # all others of a list that are still apart
-    now = prefix.join(some.select(F.col("node").alias("comp"), "component"), "comp", "left").select("h1", "cell", F.coalesce("component", "comp").alias("comp"))
-    mixed = now.groupBy("cell").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi").select("cell", "n")
-    now = cut(now.join(mixed, "cell"))
-    y = now.select("cell", "n", F.col("h1").alias("b"), F.col("comp").alias("other"))
-    met = spread_join(now.drop("n"), y, "cell", "h1", heavy="n").where("comp < other")
-    more = merged(met.select(F.least("h1", "b").alias("a"), F.greatest("h1", "b").alias("b")))
+    now = prefix.join(some.select(F.col("node").alias("comp"), "component"), "comp", "left")
+    now = now.select("h1", "n", "rest", "token", F.coalesce("component", "comp").alias("comp"))
+    mixed = now.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
+    now = cut(now.join(mixed, "token", "left_semi"))
+    x, y = now.alias("x"), now.alias("y")
+    can = (100 + percent) * F.least("x.rest", "y.rest") >= percent * F.expr("x.n + y.n")
+    met = x.join(y, (F.col("x.token") == F.col("y.token")) & (F.col("x.comp") < F.col("y.comp")) & can)
+    more = merged(met.select(F.least("x.h1", "y.h1").alias("a"), F.greatest("x.h1", "y.h1").alias("b")))
     return components(some.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
 
 
