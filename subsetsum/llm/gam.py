@@ -178,7 +178,9 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", parts: int
                 x = text_traits(texts)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(texts)), batch.column(2).slice(at, len(texts)), pa.array(x.tolist(), pa.list_(pa.float64()))], names=["doc_id", "label", "x"])
 
-    found = both.select("doc_id", "text", "label").mapInArrow(run, "doc_id long, label int, x array<double>").orderBy("doc_id", "label", "x").toArrow()
+    traits = both.select("doc_id", "text", "label").mapInArrow(run, "doc_id long, label int, x array<double>")
+    # a row for each label, however often its doc_id comes
+    found = traits.groupBy("doc_id", "label").agg(F.min("x").alias("x")).orderBy("doc_id", "label").toArrow()
     x = np.array(found.column("x").to_pylist(), dtype=float).reshape(-1, len(NAMES))
     return Additive().fit(x, np.array(found.column("label").to_pylist(), dtype=float))
 

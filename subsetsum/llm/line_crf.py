@@ -5,9 +5,12 @@ states content and boilerplate, trained by maximum likelihood in numpy, labels t
 together; a text stays when at least :data:`LEAST_SHARE` of its word characters stand in content lines
 and no base rule fails (under 50 words, or over half of them in repeated 3-word windows).
 
-Training takes the lines of at most :data:`SAMPLE` labelled documents (those of least hash): lines of
-good documents count as content, lines of bad ones as boilerplate.  Without labelled rows only the base
-rules decide.
+Training takes the lines of at most :data:`SAMPLE` labelled documents (those of least hash).  Labels are
+known by document only, so the states of a bad document's lines are latent: lines of good documents are
+content, and a line of a bad one starts as boilerplate where its traits are likelier among bad documents.
+Then the field is fitted and relabels the lines of bad documents by its own Viterbi paths, in turns; each bad
+document keeps one boilerplate line at least.  So normal lines within junk count as content, texts switch
+states, and the transitions are learned.  Without labelled rows of both kinds only the base rules decide.
 
 Defined results: null text has no words and fails; repeated rows give repeated results; an empty table
 gives no rows; other columns pass through :func:`judged` untouched.
@@ -26,6 +29,8 @@ from . import text_stats as ts
 from .token_cache import text_batches
 
 SAMPLE, LEAST_SHARE, LEAST_WORDS, MOST_REPEATED = 3000, 0.5, 50, 50
+#: Turns of fitting and relabelling.
+TURNS = 3
 CONTENT, BOILERPLATE = 0, 1
 #: Upper edges of the bins of each trait.
 EDGES = (
@@ -155,8 +160,11 @@ class Field:
 
 
 def training_lines(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, piece: int = 64):
-    """Traits, lengths and states of a bounded sample of labelled documents, as numpy arrays."""
-    chosen = labels.where(F.col("quality").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality"))
+    """Traits, lengths and labels of a bounded sample of labelled documents, cut to runs of ``piece`` lines.
+
+    A doc_id that is labelled twice counts once, with its lesser label.
+    """
+    chosen = labels.where(F.col("quality").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.min(F.col("quality").cast("int")).alias("quality"))
     chosen = chosen.orderBy(F.xxhash64("doc_id"), "quality").limit(sample)  # a proven bound on what is broadcast
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(chosen), "doc_id")
 
@@ -169,24 +177,62 @@ def training_lines(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, pie
                 coded = [traits[doc == k].tobytes() for k in range(len(texts))]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(texts)), batch.column(2).slice(at, len(texts)), pa.array(coded, pa.binary())], names=["doc_id", "quality", "traits"])
 
-    found = rows.select("doc_id", "text", "quality").mapInArrow(run, "doc_id long, quality int, traits binary").orderBy("doc_id", "quality", "traits").toArrow()
-    traits, lengths, states = [], [], []
+    traits = rows.select("doc_id", "text", "quality").mapInArrow(run, "doc_id long, quality int, traits binary")
+    # a row for each label, however often its doc_id comes
+    found = traits.groupBy("doc_id", "quality").agg(F.min("traits").alias("traits")).orderBy("doc_id", "quality").toArrow()
+    traits, lengths, good = [], [], []
     for quality, coded in zip(found.column("quality").to_pylist(), found.column("traits").to_pylist(), strict=True):
         block = np.frombuffer(coded, np.uint8).reshape(-1, len(EDGES))
         for at in range(0, len(block), piece):
             part = block[at : at + piece]
             traits.append(part)
             lengths.append(len(part))
-            states.append(np.full(len(part), CONTENT if quality else BOILERPLATE))
+            good.append(bool(quality))
     if not traits:
         return None
-    return np.concatenate(traits), np.array(lengths), np.concatenate(states)
+    return np.concatenate(traits), np.array(lengths), np.array(good)
+
+
+def first_states(traits: np.ndarray, lengths: np.ndarray, good: np.ndarray) -> np.ndarray:
+    """Lines of bad texts are boilerplate where their traits are likelier among bad texts than among good ones."""
+    of_good = np.repeat(good, lengths)
+    seen = [np.bincount(traits[of_good == kind].ravel(), minlength=TRAITS) + 1.0 for kind in (True, False)]
+    odds = np.log(seen[1] / seen[1].sum()) - np.log(seen[0] / seen[0].sum())
+    leaning = odds[traits].sum(axis=1)
+    return _with_one(np.where(~of_good & (leaning > 0), BOILERPLATE, CONTENT), leaning, lengths, good)
+
+
+def _with_one(states: np.ndarray, leaning: np.ndarray, lengths: np.ndarray, good: np.ndarray) -> np.ndarray:
+    """Give each bad text its likeliest boilerplate line, if it has none."""
+    first = np.cumsum(lengths) - lengths
+    for k in np.flatnonzero(~good):
+        part = slice(first[k], first[k] + lengths[k])
+        if not (states[part] == BOILERPLATE).any():
+            states[first[k] + int(leaning[part].argmax())] = BOILERPLATE
+    return states
 
 
 def fit_field(docs: DataFrame, labels: DataFrame) -> Field | None:
     """The field trained on the sample; nothing without labelled rows of both kinds."""
     found = training_lines(docs, labels)
-    return None if found is None or len(np.unique(found[2])) < 2 else Field().fit(*found)
+    if found is None or len(np.unique(found[2])) < 2:
+        return None
+    return fit_latent(*found)
+
+
+def fit_latent(traits: np.ndarray, lengths: np.ndarray, good: np.ndarray, turns: int = TURNS) -> Field:
+    """Fit, relabel the lines of bad texts by the likeliest paths, and fit again."""
+    field, states = Field(), first_states(traits, lengths, good)
+    fixed = np.repeat(good, lengths)
+    for turn in range(turns):
+        field.fit(traits, lengths, states, rounds=60 if not turn else 25)
+        unary = field.potentials(traits)
+        again = np.where(fixed, CONTENT, field.decode(traits, lengths))
+        again = _with_one(again, unary[:, BOILERPLATE] - unary[:, CONTENT], lengths, good)
+        if (again == states).all():
+            break
+        states = again
+    return field
 
 
 REPORT = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean, content_share double"

@@ -235,7 +235,9 @@ def train(docs: DataFrame, labels: DataFrame, parts: int = 5, part: int = 0, sam
     rows = rows.where(~held_out("doc_id", parts, part))
     chosen = [rows.where(F.col("label") == k).orderBy(F.xxhash64("doc_id")).limit(sample) for k in (0, 1)]  # bounds what is broadcast
     text = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    found = text.join(F.broadcast(chosen[0].unionByName(chosen[1])), "doc_id").orderBy("doc_id", "label", F.xxhash64("text")).toArrow()
+    both = text.join(F.broadcast(chosen[0].unionByName(chosen[1])), "doc_id")
+    both = both.groupBy("doc_id", "label").agg(F.min_by("text", F.xxhash64("text")).alias("text"))  # a row for each label, however often its doc_id comes
+    found = both.orderBy("doc_id", "label").toArrow()
     return Model().fit(found.column("text").to_pylist(), np.array(found.column("label").to_pylist(), dtype=float))
 
 

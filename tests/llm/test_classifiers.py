@@ -82,6 +82,33 @@ def test_labeller_keeps_good_documents_and_drops_junk(spark):
     assert np.mean(good) > 0.98 and np.mean(bad) < 0.1
 
 
+def test_lines_of_one_text_are_told_apart(spark):
+    docs, labels = labelled(spark)
+    field = line_crf.fit_field(docs, labels)
+    good = [r.text.split("\n") for r in docs.join(labels, "doc_id").where("quality = 1").orderBy("doc_id").limit(60).collect()]
+    junk = ["BUY!! NOW!! CHEAP!! OFFER!! CLICK!! HERE!! BEST!! PRICE!! EVER!! TODAY!!", "an### offer$$$ of&&& the*** week%%% for### you$$$ and&&& all***"]
+    marked = left = 0
+    for k, lines in enumerate(good):
+        lines = [x for x in lines if x.strip()]
+        at = len(lines) // 2
+        mixed = [*lines[:at], junk[k % 2], junk[k % 2], *lines[at:]]
+        s = text_stats.scan(["\n".join(mixed)])
+        states = field.decode(line_crf.line_traits(s), np.array([len(mixed)]))
+        marked += int((states[at : at + 2] == line_crf.BOILERPLATE).sum())
+        left += int((np.delete(states, [at, at + 1]) == line_crf.CONTENT).sum()) / len(lines)
+    assert marked >= 0.95 * 2 * len(good) and left >= 0.98 * len(good)
+    share = [r.share for r in line_crf.judged(docs, field).select("__rules.content_share").toDF("share").collect()]
+    assert sum(0 < x < 1 for x in share) >= 20
+    assert field.move[0, 0] > field.move[0, 1] and field.move[1, 1] > field.move[1, 0]
+
+
+def test_training_rows_keep_their_bound(spark):
+    docs = spark.createDataFrame([(1, f"some text {k}\nand more") for k in range(50)] + [(2, "SHOUT!! " * 9)], "doc_id long, text string")
+    labels = spark.createDataFrame([(1, 1, 0), (2, 0, 1), (2, 0, 1)], "doc_id long, quality int, toxic int")
+    traits, lengths, good = line_crf.training_lines(docs, labels)
+    assert lengths.tolist() == [2, 1] and good.tolist() == [True, False]
+
+
 def test_additive_model_ranks_held_out_rows(spark):
     docs, labels = labelled(spark)
     out = gam.scored(docs, gam.train(docs, labels)).join(labels, "doc_id").collect()
@@ -122,7 +149,8 @@ def test_toxicity_query_shape_and_equal_words(spark):
     out = toxicity.scored(docs, toxicity.train(docs, labels)).join(labels, "doc_id").collect()
     for r in out:
         assert r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) and 0 <= r.score <= 1 and r.predicted == (r.score >= 0.5)
-    assert ranks(np.array([r.score for r in out]), np.array([r.toxic for r in out])) > 0.95
+    held = [r for r in out if r.held_out]
+    assert ranks(np.array([r.score for r in held]), np.array([r.toxic for r in held])) > 0.95
     texts = [r.text for r in docs.limit(40).collect()]
     table = np.random.default_rng(0).normal(size=toxicity.BUCKETS).astype(np.float32)
     merged = toxicity.Grams(texts, merged=True)
