@@ -108,7 +108,7 @@ class Field:
             edge += (np.exp(joint) * mask[:, k, None, None]).sum(0)
         return node, edge, total, at, mask
 
-    def fit(self, traits: np.ndarray, lengths: np.ndarray, states: np.ndarray, rounds: int = 60, rate: float = 0.15, ridge: float = 1e-3) -> Field:
+    def fit(self, traits: np.ndarray, lengths: np.ndarray, states: np.ndarray, rounds: int = 60, rate: float = 0.15, ridge: float = 1e-5) -> Field:
         """Maximum likelihood by Adam on the exact gradient."""
         first = np.cumsum(lengths) - lengths
         inner = np.ones(len(states), dtype=bool)
@@ -220,12 +220,26 @@ def fit_field(docs: DataFrame, labels: DataFrame) -> Field | None:
     return fit_latent(*found)
 
 
+def counted(traits: np.ndarray, lengths: np.ndarray, states: np.ndarray) -> Field:
+    """The field of the plain frequencies of traits, moves and starts: where the likelihood's climb begins."""
+    first = np.cumsum(lengths) - lengths
+    inner = np.ones(len(states), dtype=bool)
+    inner[first] = False
+    move, start = np.ones((2, 2)), np.bincount(states[first], minlength=2) + 1.0
+    np.add.at(move, (states[np.flatnonzero(inner) - 1], states[inner]), 1)
+    emit = np.stack([np.bincount(traits[states == s].ravel(), minlength=TRAITS) + 0.5 for s in (0, 1)], axis=1)
+    bins = np.add.reduceat(emit, OFFSETS[:-1], axis=0)
+    emit /= np.repeat(bins, np.diff(OFFSETS), axis=0)
+    return Field(np.log(emit), np.log(move / move.sum(1, keepdims=True)), np.log(start / start.sum()))
+
+
 def fit_latent(traits: np.ndarray, lengths: np.ndarray, good: np.ndarray, turns: int = TURNS) -> Field:
     """Fit, relabel the lines of bad texts by the likeliest paths, and fit again."""
-    field, states = Field(), first_states(traits, lengths, good)
+    states = first_states(traits, lengths, good)
+    field = counted(traits, lengths, states)
     fixed = np.repeat(good, lengths)
-    for turn in range(turns):
-        field.fit(traits, lengths, states, rounds=60 if not turn else 25)
+    for _ in range(turns):
+        field.fit(traits, lengths, states, rounds=30, rate=0.1)
         unary = field.potentials(traits)
         again = np.where(fixed, CONTENT, field.decode(traits, lengths))
         again = _with_one(again, unary[:, BOILERPLATE] - unary[:, CONTENT], lengths, good)
