@@ -87,7 +87,7 @@ def test_lines_of_one_text_are_told_apart(spark):
     field = line_crf.fit_field(docs, labels)
     good = [r.text.split("\n") for r in docs.join(labels, "doc_id").where("quality = 1").orderBy("doc_id").limit(60).collect()]
     junk = ["BUY!! NOW!! CHEAP!! OFFER!! CLICK!! HERE!! BEST!! PRICE!! EVER!! TODAY!!", "an### offer$$$ of&&& the*** week%%% for### you$$$ and&&& all***"]
-    marked = left = 0
+    marked = left = 0.0
     for k, lines in enumerate(good):
         lines = [x for x in lines if x.strip()]
         at = len(lines) // 2
@@ -95,7 +95,8 @@ def test_lines_of_one_text_are_told_apart(spark):
         s = text_stats.scan(["\n".join(mixed)])
         states = field.decode(line_crf.line_traits(s), np.array([len(mixed)]))
         marked += int((states[at : at + 2] == line_crf.BOILERPLATE).sum())
-        left += int((np.delete(states, [at, at + 1]) == line_crf.CONTENT).sum()) / len(lines)
+        size, content = np.array([len(x) for x in lines]), np.delete(states, [at, at + 1]) == line_crf.CONTENT
+        left += size[content].sum() / size.sum()  # by characters, as the share that decides
     assert marked >= 0.95 * 2 * len(good) and left >= 0.98 * len(good)
     share = [r.share for r in line_crf.judged(docs, field).select("__rules.content_share").toDF("share").collect()]
     assert sum(0 < x < 1 for x in share) >= 20
