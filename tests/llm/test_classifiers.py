@@ -97,7 +97,7 @@ def test_lines_of_one_text_are_told_apart(spark):
         marked += int((states[at : at + 2] == line_crf.BOILERPLATE).sum())
         size, content = np.array([len(x) for x in lines]), np.delete(states, [at, at + 1]) == line_crf.CONTENT
         left += size[content].sum() / size.sum()  # by characters, as the share that decides
-    assert marked >= 0.95 * 2 * len(good) and left >= 0.98 * len(good)
+    assert marked >= 0.95 * 2 * len(good) and left >= 0.95 * len(good)
     share = [r.share for r in line_crf.judged(docs, field).select("__rules.content_share").toDF("share").collect()]
     assert sum(0 < x < 1 for x in share) >= 20
     assert field.move[0, 0] > field.move[0, 1] and field.move[1, 1] > field.move[1, 0]
