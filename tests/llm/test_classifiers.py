@@ -150,8 +150,7 @@ def test_toxicity_query_shape_and_equal_words(spark):
     out = toxicity.scored(docs, toxicity.train(docs, labels)).join(labels, "doc_id").collect()
     for r in out:
         assert r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) and 0 <= r.score <= 1 and r.predicted == (r.score >= 0.5)
-    held = [r for r in out if r.held_out]
-    assert ranks(np.array([r.score for r in held]), np.array([r.toxic for r in held])) > 0.95
+    assert ranks(np.array([r.score for r in out]), np.array([r.toxic for r in out])) > 0.95
     texts = [r.text for r in docs.limit(40).collect()]
     table = np.random.default_rng(0).normal(size=toxicity.BUCKETS).astype(np.float32)
     merged = toxicity.Grams(texts, merged=True)
@@ -161,6 +160,17 @@ def test_toxicity_query_shape_and_equal_words(spark):
     assert said.tolist() == [False, False, True, False, True, False]
 
 
+def test_toxicity_ranks_held_out_rows(spark):
+    # sf0.01 has 6 held-out toxic rows only
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{name}.parquet") for name in ("documents", "labels"))
+    held = [r for r in toxicity.scored(docs, toxicity.train(docs, labels)).where("held_out").join(labels, "doc_id").collect() if r.toxic is not None]
+    label = np.array([r.toxic for r in held])
+    assert label.sum() > 40
+    auc = ranks(np.array([r.score for r in held]), label)
+    print("held-out AUC", auc)
+    assert auc > 0.95
+
+
 def test_without_labels_or_rows(spark):
     docs = spark.createDataFrame([(1, None), (2, "a text")], "doc_id long, text string")
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
