@@ -33,8 +33,11 @@ def alpha(keys: Sequence[str | Column], seed: str | int = "s1", mode: str = "md5
     return (drawn.cast("double") + F.lit(0.5)) / F.lit(STEPS)
 
 
-def alpha_of(seed: Column, keys: Sequence[str | Column]) -> Column:
-    """As ``md5`` mode, for a seed that is itself a column (many sample paths at once)."""
+def alpha_of(seed: Column, keys: Sequence[str | Column], mode: str = "md5") -> Column:
+    """As :func:`alpha`, for a seed that is itself a column (many sample paths at once)."""
+    if mode == "xx":
+        drawn = F.shiftrightunsigned(F.xxhash64(seed.cast("string"), *[F.col(k) if isinstance(k, str) else k for k in keys]), 12)
+        return (drawn.cast("double") + F.lit(0.5)) / F.lit(STEPS)
     digest = F.md5(F.concat_ws("|", seed.cast("string"), key_text(keys)))
     return (F.conv(F.substring(digest, 1, 13), 16, 10).cast("bigint").cast("double") + F.lit(0.5)) / F.lit(STEPS)
 

@@ -8,8 +8,9 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.numbers import alpha, alpha_of, level_of
-from .estimate import exact
+from .estimate import estimate_sum
 from .items import ItemSpec
+from .sample import priority_sample
 
 
 def _numbered(df: DataFrame, spec: ItemSpec, seed, mode: str) -> DataFrame:
@@ -74,13 +75,18 @@ def level_estimate(levels: DataFrame) -> DataFrame:
     return levels.agg((F.sum(F.floor(F.col("estimate") * 1000).cast("bigint")).cast("double") / 1000).alias("estimate"), F.count(F.lit(1)).alias("levels"))
 
 
-def weight_intervals(df: DataFrame, spec: ItemSpec, parts: int = 64) -> DataFrame:
+#: Rows of one part of the weight line.
+PART_ROWS = 500_000
+
+
+def weight_intervals(df: DataFrame, spec: ItemSpec, parts: int | None = None) -> DataFrame:
     """(keys, w, lo, hi): consecutive stretches of the weight line, without one global window.
 
-    Rows are dealt to ``parts`` by hash; each part's total is summed, ``parts`` totals are laid end to
-    end, and running sums stay inside a part.
+    Rows are dealt to ``parts`` (64, or more so that one has about :data:`PART_ROWS`) by hash; each part's
+    total is summed, ``parts`` totals are laid end to end, and running sums stay inside a part.
     """
-    dealt = df.withColumn("w", F.expr(spec.weight)).withColumn("part", F.pmod(F.xxhash64(*spec.hashed), F.lit(parts)).cast("int"))
+    parts = parts or max(64, -(-df.count() // PART_ROWS))
+    dealt = df.withColumn("w", F.expr(spec.weight)).withColumn("part", F.floor(alpha(spec.hashed, "deal") * parts).cast("int"))
     totals = dealt.groupBy("part").agg(F.sum("w").alias("t"))
     offset = totals.withColumn("offset", F.coalesce(F.sum("t").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("t")
     inside = Window.partitionBy("part").orderBy(*spec.keys).rowsBetween(Window.unboundedPreceding, 0)
@@ -88,13 +94,13 @@ def weight_intervals(df: DataFrame, spec: ItemSpec, parts: int = 64) -> DataFram
     return laid.select(*spec.keys, "w", (F.col("offset") + F.col("run") - F.col("w")).alias("lo"), (F.col("offset") + F.col("run")).alias("hi"))
 
 
-def pps_with_replacement(df: DataFrame, spec: ItemSpec, m: int, seed="r1", bins: int = 1 << 12) -> DataFrame:
+def pps_with_replacement(df: DataFrame, spec: ItemSpec, m: int, seed="r1", bins: int = 1 << 12, parts: int | None = None) -> DataFrame:
     """(draw, keys, w): m draws in proportion to weight; items may come again.
 
     Points on the weight line meet their item's stretch through shared bins: an equi-join on the bin and
     then the exact range, never all pairs.
     """
-    spans = weight_intervals(df, spec).where("w > 0")
+    spans = weight_intervals(df, spec, parts).where("w > 0")
     total = spans.agg(F.max("hi").alias("total"))
     points = df.sparkSession.range(m).select(F.col("id").alias("draw"), alpha_of(F.lit(str(seed)), [F.col("id")]).alias("u"))
     one = F.broadcast(total.withColumn("one", F.lit(1)))  # one row
@@ -205,12 +211,31 @@ def mean_of_singletons(df: DataFrame, spec: ItemSpec, k: int, seed="s") -> DataF
     return one.agg((F.sum(F.floor(F.col("e") * 1000).cast("bigint")).cast("double") / 1000 / F.lit(float(k))).alias("estimate"), F.count(F.lit(1)).alias("k"))
 
 
-def compare_methods(df: DataFrame, spec: ItemSpec) -> DataFrame:
-    """Which scheme copes with any weights, needs space in proportion to items, has a simple unbiased sum."""
-    total = exact(df, spec).select(F.col("total").cast("double").alias("total"), "n")
-    rows = [
-        ("priority", True, True, True), ("uniform", False, True, True), ("levels", True, True, True), ("with replacement", True, False, False),
-        ("unit split", True, False, True), ("without replacement", True, True, False), ("repeated minimum rank", True, False, True),
-    ]
-    methods = df.sparkSession.createDataFrame(rows, "method string, any_weights boolean, linear_space boolean, simple_unbiased_sum boolean")
-    return methods.withColumn("one", F.lit(1)).join(total.withColumn("one", F.lit(1)), "one").drop("one")
+def compare_methods(df: DataFrame, spec: ItemSpec, where: str, k: int = 101, per_level: int = 10, repeats: int = 50) -> DataFrame:
+    """(scheme, estimate, truth, error_ppm, stored, numbers): every scheme asked for one subset.
+
+    ``stored`` is the length of what a scheme keeps in order to answer any subset, ``numbers`` the random
+    numbers it draws; unit splitting has no estimate here, as :func:`split_units` makes only what is asked.
+    """
+    part = df.where(where)
+    sizes = df.agg(F.count(F.lit(1)).alias("n"), F.sum(F.expr(spec.weight)).cast("bigint").alias("total"), F.min(F.expr(f"case when {spec.weight} > 0 then {spec.weight} end")).alias("least"))
+    first = _numbered(df, spec, "u1", "md5").orderBy("a", *spec.keys).limit(k).where(where).agg(F.coalesce(F.sum("w"), F.lit(0)).cast("double").alias("s"))
+    uniform = first.withColumn("one", F.lit(1)).join(sizes.withColumn("one", F.lit(1)), "one").select((F.col("s") * F.col("n").cast("double") / F.lit(float(k))).alias("x"))
+    draws = pps_with_replacement(df, spec, k, parts=64).join(part.select(*spec.keys), list(spec.keys), "left_semi")
+    found = {
+        "priority": estimate_sum(priority_sample(df, spec, k, where)).select(F.col("estimate").alias("x")), "uniform": uniform,
+        "levels": level_estimate(level_stratified(part, spec, per_level)).select(F.col("estimate").alias("x")), "with replacement": pps_estimate(draws, df, spec, k).select(F.col("estimate").alias("x")),
+        "unit split": sizes.select(F.lit(None).cast("double").alias("x")), "repeated minimum rank": min_rank_repeated(part, spec, repeats).select(F.col("estimate").alias("x")),
+    }
+    n, total = F.col("n"), F.col("total")
+    listed = F.floor(total.cast("double") / F.col("least") * F.log(n.cast("double"))).cast("bigint")
+    costs = {"with replacement": (listed, F.lit(k)), "unit split": (total, total), "repeated minimum rank": (n * repeats, n * repeats)}
+    truth = part.agg(F.sum(F.expr(spec.weight)).cast("bigint").alias("truth"))
+    out = None
+    for scheme, one in found.items():
+        stored, numbers = costs.get(scheme, (n, n))
+        row = one.withColumn("one", F.lit(1)).join(sizes.withColumn("one", F.lit(1)), "one").join(truth.withColumn("one", F.lit(1)), "one")
+        error = F.floor((F.col("x") / F.col("truth").cast("double") - 1) * 1e6).cast("bigint")
+        row = row.select(F.lit(scheme).alias("scheme"), F.floor("x").cast("bigint").alias("estimate"), "truth", error.alias("error_ppm"), stored.cast("bigint").alias("stored"), numbers.cast("bigint").alias("numbers"))
+        out = row if out is None else out.unionByName(row)
+    return out

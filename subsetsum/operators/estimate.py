@@ -13,8 +13,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.bounds import small_sum_limit
-from .items import ItemSpec, with_priority
-from .sample import grouped_priority_sample, priority_sample
+from .items import ItemSpec, validated, with_priority
+from .sample import check_oblivious, grouped_priority_sample, priority_sample
 
 
 def _totals(extra: Sequence[Column] = ()) -> list[Column]:
@@ -48,8 +48,8 @@ def estimate_direct(sample: DataFrame) -> DataFrame:
 
 def estimate_from_tau(tau: float, k: int, weights: DataFrame) -> DataFrame:
     """From the threshold alone: k times the threshold and what heavy items have above it."""
-    above = F.coalesce(F.sum(F.when(F.col("w") > tau, F.col("w") - F.lit(tau))), F.lit(0.0))
-    return weights.agg((F.lit(float(k)) * F.lit(tau) + above).alias("estimate"))
+    n, above = F.count(F.when(F.col("w") > tau, 1)), F.coalesce(F.sum(F.when(F.col("w") > tau, F.col("w"))), F.lit(0)).cast("double")
+    return weights.agg(((F.lit(k) - n).cast("double") * F.lit(tau) + above).alias("estimate"))
 
 
 def estimate_groups(df: DataFrame, spec: ItemSpec, by: Sequence[str], k: int, seed="s1", mode: str = "md5") -> DataFrame:
@@ -59,6 +59,7 @@ def estimate_groups(df: DataFrame, spec: ItemSpec, by: Sequence[str], k: int, se
 
 def estimate_subset(sample: DataFrame, where: str | Column) -> DataFrame:
     """A subset's total from one fixed sample of the whole table, with the table's threshold."""
+    check_oblivious(sample, where)
     known = _scope(sample, "global")
     light = F.count(F.when(F.expr(where) if isinstance(where, str) else where, F.when(F.col("w") <= F.col("tau"), 1)))
     heavy = F.sum(F.when((F.expr(where) if isinstance(where, str) else where) & (F.col("w") > F.col("tau")), F.col("w")))
@@ -73,11 +74,17 @@ def _each() -> list[Column]:
     return [(light.cast("double") * F.coalesce(F.max("tau"), F.lit(0.0)) + heavy).alias("estimate"), F.count(F.lit(1)).alias("hits")]
 
 
-def estimate_by_group(sample: DataFrame, by: Sequence[str], sets: str = "groupBy") -> DataFrame:
-    """All groups from one fixed sample; groups without a hit have no row.  ``sets``: groupBy, rollup or cube."""
+def estimate_by_group(sample: DataFrame, by: Sequence[str], sets: str | Sequence[Sequence[str]] = "groupBy") -> DataFrame:
+    """All groups from one fixed sample; groups without a hit have no row.
+
+    ``sets``: groupBy, rollup, cube, or a list of grouping sets, each a list of columns of ``by``.
+    """
+    known = _scope(sample, "global")
+    if not isinstance(sets, str):
+        return known.groupingSets([[F.col(c) for c in one] for one in sets], *by).agg(*_each()).select(*by, "estimate", "hits")
     if sets not in ("groupBy", "rollup", "cube"):
         raise ValueError(f"no such grouping: {sets}")
-    return getattr(_scope(sample, "global"), sets)(*by).agg(*_each())
+    return getattr(known, sets)(*by).agg(*_each())
 
 
 def estimate_count(df: DataFrame, spec: ItemSpec, k: int, where=None, via: str = "unit", seed="s1", mode: str = "md5") -> DataFrame:
@@ -96,6 +103,15 @@ def estimate_secondary(sample: DataFrame, sums: dict[str, Column], scale: int =
     return sample.agg(*[(F.coalesce(F.sum(F.floor(x * blown * scale).cast("bigint")), F.lit(0)).cast("double") / scale).alias(n) for n, x in sums.items()])
 
 
+def estimate_group_averages(df: DataFrame, spec: ItemSpec, by: Sequence[str], k: int, seed="s1", mode: str = "md5") -> DataFrame:
+    """Total, number and average weight of every group, from one sample of each; the average is not itself unbiased."""
+    s = grouped_priority_sample(df, spec, by, k, seed, mode)
+    blown = F.greatest(F.col("w").cast("double"), F.col("tau")) / F.col("w")
+    n = F.sum(F.floor(blown * 1_000_000).cast("bigint")).cast("double") / 1_000_000
+    total = _totals()[0]
+    return s.groupBy(*by).agg(total.alias("total"), n.alias("n"), (total / n).alias("average"))
+
+
 def estimate_avg(df: DataFrame, spec: ItemSpec, k: int, where=None, seed="s1", mode: str = "md5") -> DataFrame:
     """Average weight: estimated total over estimated number, from one sample.  Not itself unbiased."""
     s = priority_sample(df, spec, k, where, seed, mode)
@@ -107,7 +123,8 @@ def estimate_avg(df: DataFrame, spec: ItemSpec, k: int, where=None, seed="s1", m
 
 def estimate_signed_sum(df: DataFrame, spec: ItemSpec, k: int, where=None, seed="s1", mode: str = "md5") -> DataFrame:
     """Positive and negated negative weights sampled apart, and the difference; errors may add up."""
-    chosen = df if where is None else df.where(where)
+    check_oblivious(df, where)
+    chosen = validated(df if where is None else df.where(where), spec, signed=True)
     sides = []
     for name, sign in (("positive", 1), ("negative", -1)):
         part = ItemSpec(spec.keys, f"({spec.weight}) * {sign}", spec.text)
@@ -123,6 +140,7 @@ def estimate_signed_sum(df: DataFrame, spec: ItemSpec, k: int, where=None, seed=
 
 def small_sum_bound(sample: DataFrame, where: str | Column, delta: float = 0.05) -> DataFrame:
     """Hits of a part in a subset's sample; without a hit, what its weight stays below (1 - delta)."""
+    check_oblivious(sample, where)
     part = F.expr(where) if isinstance(where, str) else where
     hits = F.count(F.when(part, 1))
     least = F.min("q")
@@ -131,8 +149,9 @@ def small_sum_bound(sample: DataFrame, where: str | Column, delta: float = 0.05)
 
 def variance_estimate(sample: DataFrame) -> DataFrame:
     """From the public literature, not the reference: an unbiased estimate of the estimate's variance."""
-    w = F.col("w").cast("double")
-    return sample.agg(F.coalesce(F.sum(F.when(w < F.col("tau"), F.col("tau") * (F.col("tau") - w))), F.lit(0.0)).alias("variance"))
+    light, tau = F.col("w") < F.col("tau"), F.coalesce(F.max("tau"), F.lit(0.0))
+    total = F.coalesce(F.sum(F.when(light, F.col("w"))), F.lit(0)).cast("double")
+    return sample.agg((tau * (F.count(F.when(light, 1)).cast("double") * tau - total)).alias("variance"))
 
 
 def compare_split(df: DataFrame, spec: ItemSpec, k: int, seeds: Sequence[str] = ("s1", "s2"), mode: str = "md5") -> DataFrame:

@@ -23,14 +23,37 @@ class ItemSpec:
         return [F.expr(x) for x in (self.text or self.keys)]
 
 
+def _problem(spec: ItemSpec, signed: bool = False) -> Column:
+    """Why a row cannot be an item; null if it can."""
+    w = F.expr(spec.weight)
+    missing = w.isNull()
+    for part in spec.hashed:
+        missing = missing | part.isNull()
+    value = w.cast("double")
+    wrong = F.isnan(value) | (F.abs(value) == F.lit(float("inf")))
+    if not signed:
+        wrong = wrong | (value < 0)
+    return F.when(missing, F.lit("null weight or key")).when(wrong, F.lit("weight out of range"))
+
+
 def with_alpha(df: DataFrame, spec: ItemSpec, seed: str | int = "s1", mode: str = "md5") -> DataFrame:
-    """Add ``alpha``."""
-    return df.withColumn("alpha", alpha(spec.hashed, seed, mode))
+    """Add ``alpha``; a null key part is an error, as it would share its number with other keys."""
+    missing = F.lit(False)
+    for part in spec.hashed:
+        missing = missing | part.isNull()
+    number = F.when(missing, F.raise_error(F.lit("null weight or key"))).otherwise(alpha(spec.hashed, seed, mode))
+    return df.withColumn("alpha", number.cast("double"))
+
 
+def with_priority(df: DataFrame, spec: ItemSpec, seed: str | int = "s1", mode: str = "md5", signed: bool = False) -> DataFrame:
+    """Add ``w`` and ``q``: the weight once, and the priority; a projection that Catalyst keeps native.
 
-def with_priority(df: DataFrame, spec: ItemSpec, seed: str | int = "s1", mode: str = "md5") -> DataFrame:
-    """Add ``w`` and ``q``: the weight once, and the priority; a projection that Catalyst keeps native."""
-    weighed = df.withColumn("w", F.expr(spec.weight))
+    A null, NaN, infinite or (unless ``signed``) negative weight or a null key part is an error, raised where
+    the row is weighed: no estimate is made of such rows.  :func:`validated` drops nulls beforehand on request.
+    """
+    problem = _problem(spec, signed)
+    weight = F.when(problem.isNotNull(), F.raise_error(problem)).otherwise(F.expr(spec.weight))
+    weighed = df.withColumn("w", weight)
     return weighed.withColumn("q", priority("w", alpha(spec.hashed, seed, mode)))
 
 
@@ -39,17 +62,11 @@ def validated(df: DataFrame, spec: ItemSpec, signed: bool = False, nulls: str =
 
     A null weight or key part is an error, or its row goes with ``nulls='drop'``.
     """
-    w = F.expr(spec.weight)
-    missing = w.isNull()
-    for part in spec.hashed:
-        missing = missing | part.isNull()
     if nulls == "drop":
-        df = df.where(~missing)
-    value = w.cast("double")
-    wrong = F.isnan(value) | (F.abs(value) == F.lit(float("inf")))
-    if not signed:
-        wrong = wrong | (value < 0)
-    problem = F.when(missing, F.lit("null weight or key")).when(wrong, F.lit("weight out of range"))
+        df = df.where(F.expr(spec.weight).isNotNull())
+        for part in spec.hashed:
+            df = df.where(part.isNotNull())
+    problem = _problem(spec, signed)
     return df.where(F.when(problem.isNotNull(), F.raise_error(problem)).otherwise(F.lit(True)).cast("boolean"))
 
 

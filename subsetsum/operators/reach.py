@@ -22,10 +22,6 @@ def _best(entries: DataFrame, keep: int) -> DataFrame:
 
 def reach_sketches(edges: DataFrame, items: DataFrame, k: int, max_rounds: int = 50) -> DataFrame:
     """(vertex, item, q, w): best k+1 of each vertex.  ``edges`` (src, dst); ``items`` (item, q, w)."""
-    spark = edges.sparkSession
-    name = "spark.sql.optimizer.windowGroupLimitThreshold"
-    if int(spark.conf.get(name)) < k + 1:
-        spark.conf.set(name, k + 1)
     links = checkpointed(edges.select("src", "dst").distinct())
     held = checkpointed(items.select(F.col("item").alias("vertex"), "item", "q", "w", F.lit(0).alias("round")))
     for number in range(1, max_rounds + 1):

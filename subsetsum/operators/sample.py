@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Sequence
 
 from pyspark.sql import Column, DataFrame, Window
@@ -12,18 +13,33 @@ from .items import ItemSpec, with_priority
 
 #: Up to this many rows from each partition meet in the one task that merges a top list.
 DIRECT = 2000
-#: Columns that a selection must not look at.
-RESERVED = frozenset({"alpha", "q", "layer", "rank", "tau"})
+#: Columns that a selection must not look at, and further ones that count only where a table is prioritised.
+RESERVED, PLACES = frozenset({"alpha", "q", "tau"}), frozenset({"rank", "layer", "scope"})
 
 
-def check_oblivious(where: str | Column | None) -> None:
-    """Refuse a selection that looks at the random numbers or at what follows from them."""
+def references(df: DataFrame, where: str | Column) -> set[str]:
+    """The lower-case names of the columns that a condition looks at, as the analyser resolves them."""
+    plan = df.where(where)._jdf.queryExecution().analyzed()
+    while plan.nodeName() != "Filter":  # a condition with a subquery may come wrapped
+        plan = plan.children().head()
+    found = plan.condition().references().toSeq()
+    return {found.apply(k).name().lower() for k in range(found.size())}
+
+
+def check_oblivious(df: DataFrame, where: str | Column | None) -> None:
+    """Refuse a selection that looks at the random numbers or at what follows from them.
+
+    A user's own column called rank, layer or scope is refused only where the table is a sample or a store.
+    """
     if where is None:
         return
-    import re
-
-    text = where if isinstance(where, str) else str(where)
-    seen = set(re.findall(r"[A-Za-z_][A-Za-z_0-9]*", re.sub(r"'[^']*'", "", text))) & RESERVED
+    names = {c.lower() for c in df.columns}
+    hidden = RESERVED | (PLACES if {"w", "q"} <= names else frozenset())
+    if hidden & names:
+        seen = references(df, where) & hidden
+    else:  # nothing to resolve such a name to yet
+        text = where if isinstance(where, str) else str(where)
+        seen = {x.lower() for x in re.findall(r"[A-Za-z_]\w*", re.sub(r"'[^']*'", "", text))} & RESERVED
     if seen:
         raise ValueError(f"a selection must not depend on {', '.join(sorted(seen))}")
 
@@ -59,7 +75,7 @@ def priority_sample(df: DataFrame, spec: ItemSpec, k: int, where: str | Column |
     """
     if k < 1:
         raise ValueError("k must be at least 1")
-    check_oblivious(where)
+    check_oblivious(df, where)
     chosen = df if where is None else df.where(where)
     return _cut(top_items(with_priority(chosen, spec, seed, mode), spec, k + 1), spec, k).withColumn("scope", F.lit("subset"))
 
@@ -77,18 +93,31 @@ def global_sample(df: DataFrame, spec: ItemSpec, k: int, seed: str | int = "s1",
     return priority_sample(df, spec, k, None, seed, mode).withColumn("scope", F.lit("global"))
 
 
+def _needed_levels(prioritised: DataFrame, by: Sequence[str], rows: int) -> DataFrame:
+    """Of each group only the levels of q, from the top, that together hold ``rows`` rows."""
+    level = F.when(F.col("q") > 0, level_of(F.col("q"))).otherwise(F.lit(-2000))
+    counts = prioritised.groupBy(*by, level.alias("__level")).agg(F.count(F.lit(1)).alias("__n"))
+    above = Window.partitionBy(*by).orderBy(F.desc("__level")).rowsBetween(Window.unboundedPreceding, -1)
+    held = counts.withColumn("__above", F.coalesce(F.sum("__n").over(above), F.lit(0))).where(F.col("__above") < rows)
+    lowest = held.groupBy(*by).agg(F.min("__level").alias("__lowest")).select(*[F.col(c).alias(f"__by_{i}") for i, c in enumerate(by)], "__lowest")
+    same = level >= F.col("__lowest")
+    for i, c in enumerate(by):
+        same = same & F.col(c).eqNullSafe(F.col(f"__by_{i}"))
+    return prioritised.join(lowest, same).select(prioritised.columns)
+
+
 def grouped_priority_sample(df: DataFrame, spec: ItemSpec, by: Sequence[str], k: int, seed: str | int = "s1", mode: str = "md5") -> DataFrame:
     """A priority sample of every group, with the group's own ``tau``.
 
     The ranking limit runs before and after the shuffle (a group limit), so a partition sends at most
-    k+1 rows of a group.  The limit is used up to a threshold that larger k raise for this session.
+    k+1 rows of a group.  Spark does so up to a threshold of the session; for larger k a pass over the
+    numbers of rows by group and power of two of the priority first cuts each group to the levels it needs.
     """
-    spark = df.sparkSession
-    name = "spark.sql.optimizer.windowGroupLimitThreshold"
-    if int(spark.conf.get(name)) < k + 1:
-        spark.conf.set(name, k + 1)
+    ready = with_priority(df, spec, seed, mode)
+    if k + 1 > int(df.sparkSession.conf.get("spark.sql.optimizer.windowGroupLimitThreshold")):
+        ready = _needed_levels(ready, by, k + 1)
     w = Window.partitionBy(*by).orderBy(*_order(spec))
-    top = with_priority(df, spec, seed, mode).withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k + 1)
+    top = ready.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k + 1)
     tau = F.max(F.when(F.col("rank") == k + 1, F.col("q"))).over(Window.partitionBy(*by))
     return top.withColumn("tau", F.coalesce(tau, F.lit(0.0))).where(F.col("rank") <= k).withColumn("scope", F.lit("subset"))
 

@@ -1,7 +1,9 @@
 """Experiments over many sample paths: errors of every scheme by sample size.
 
-A path is one set of random numbers.  Paths times items are ranked per path (partitioned by path, so
-paths spread over the cluster) and the weights' running totals are shared by all paths.
+A path is one set of random numbers.  The weight set of an experiment is small (:data:`MOST_ITEMS` at most,
+checked), so it goes to every task as one array; a path is a row, its numbers are drawn and sorted inside
+that row, and no item is ever shuffled.  Only the thresholds at the asked sample sizes leave it.  The
+weight above each threshold comes from running totals of the fixed weights, made once for all paths.
 """
 
 from __future__ import annotations
@@ -11,11 +13,14 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.numbers import alpha_of
+from ..functions.numbers import alpha_of, key_text
 from ..operators.items import ItemSpec
 from ..operators.measures import relative_error
 
 GRID = (1, 2, 3, 5, 7, 10, 15, 20, 30, 50, 70, 101, 150, 200, 300, 500, 700, 1000, 1500, 2000, 3000, 5000, 7000, 9999)
+#: Items of a weight set: an array of this length is what a task holds, and an index of 24 bits names one.
+MOST_ITEMS = 2_000_000
+_INDEX = 24
 
 
 def pareto(beta: float, u: Column) -> Column:
@@ -27,40 +32,63 @@ def pareto(beta: float, u: Column) -> Column:
     return F.floor(plain.get(beta, F.pow(u, F.lit(-1.0 / beta))) * 1_000_000).cast("bigint")
 
 
-def _crossed(df: DataFrame, spec: ItemSpec, paths: int, salt: str) -> DataFrame:
-    """Items on every path: the paths are a bounded literal list, exploded per item."""
-    items = df.select(F.expr(spec.weight).alias("w"), *[p.alias(f"key{i}") for i, p in enumerate(spec.hashed)])
-    again = items.withColumn("path", F.explode(F.sequence(F.lit(0), F.lit(paths - 1))))
-    keys = [f"key{i}" for i in range(len(spec.hashed))]
-    return again.withColumn("a", alpha_of(F.concat(F.lit(salt), F.col("path").cast("string")), keys))
-
-
-def priority_errors(df: DataFrame, spec: ItemSpec, paths: int, ks: Sequence[int] = GRID, salt: str = "p") -> DataFrame:
-    """(path, k, tau, estimate, e) of priority sampling."""
-    crossed = _crossed(df, spec, paths, salt).withColumn("q", F.col("w").cast("double") / F.col("a"))
-    keys = [c for c in crossed.columns if c.startswith("key")]
-    ranked = crossed.withColumn("rank", F.row_number().over(Window.partitionBy("path").orderBy(F.desc("q"), *keys)))
-    total = Window.partitionBy("path")
-    heavy = Window.partitionBy("path").orderBy(F.desc("x"), F.col("k").asc_nulls_last()).rowsBetween(Window.unboundedPreceding, 0)
-    taus = ranked.where(F.col("rank").isin([k + 1 for k in ks])).select("path", F.col("q").alias("x"), (F.col("rank") - 1).alias("k"), F.lit(None).cast("double").alias("w"))
-    weights = crossed.select("path", F.col("w").cast("double").alias("x"), F.lit(None).cast("int").alias("k"), F.col("w").cast("double").alias("w"))
-    walked = taus.unionByName(weights).select(
-        "path", "k", "x", F.sum("w").over(heavy).alias("above"), F.count("w").over(heavy).alias("n_above"), F.sum("w").over(total).alias("truth")
-    )
-    estimate = (F.col("k") - F.col("n_above")) * F.col("x") + F.coalesce("above", F.lit(0.0))
-    found = walked.where("k is not null").select("path", "k", F.col("x").alias("tau"), estimate.alias("estimate"), "truth")
-    return found.withColumn("e", relative_error(F.col("estimate"), F.col("truth")))
+def _paths(df: DataFrame, spec: ItemSpec, paths: int, mode: str) -> tuple[DataFrame, DataFrame]:
+    """(path, items, n, truth) for every path, and the weights; ``items`` is an array of (key, w) in order of the key."""
+    name = key_text(spec.hashed) if mode == "md5" else F.xxhash64(*spec.hashed)
+    weights = df.select(name.alias("key"), F.expr(spec.weight).alias("w"))
+    n = weights.count()
+    if n > MOST_ITEMS:
+        raise ValueError(f"{n} items; an experiment takes {MOST_ITEMS} at most")
+    whole = weights.agg(F.sort_array(F.collect_list(F.struct("key", "w"))).alias("items"), F.sum("w").alias("truth")).withColumn("n", F.lit(n))
+    rows = df.sparkSession.range(0, paths, 1, max(1, min(paths, 256))).select(F.col("id").cast("int").alias("path"), F.lit(1).alias("one"))
+    return rows.join(F.broadcast(whole.withColumn("one", F.lit(1))), "one").drop("one"), weights  # one row, of a checked size
+
 
+def _number(salt: str, mode: str):
+    return lambda item: alpha_of(F.concat(F.lit(salt), F.col("path").cast("string")), [item["key"]], mode)
 
-def uniform_errors(df: DataFrame, spec: ItemSpec, paths: int, ks: Sequence[int] = GRID, salt: str = "u") -> DataFrame:
-    """(path, k, estimate, e) of uniform sampling without replacement."""
-    crossed = _crossed(df, spec, paths, salt)
-    keys = [c for c in crossed.columns if c.startswith("key")]
-    w = Window.partitionBy("path").orderBy("a", *keys)
-    total = Window.partitionBy("path")
-    walked = crossed.select(
-        "path", F.row_number().over(w).alias("k"), F.sum(F.col("w").cast("double")).over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("s"),
-        F.count(F.lit(1)).over(total).alias("n"), F.sum(F.col("w").cast("double")).over(total).alias("truth"),
-    ).where(F.col("k").isin(list(ks)))
-    found = walked.select("path", "k", (F.col("s") * F.col("n") / F.col("k")).alias("estimate"), "truth")
+
+def priority_errors(df: DataFrame, spec: ItemSpec, paths: int, ks: Sequence[int] = GRID, salt: str = "p", mode: str = "xx") -> DataFrame:
+    """(path, k, tau, estimate, truth, e) of priority sampling, for the sizes below the number of items."""
+    crossed, weights = _paths(df, spec, paths, mode)
+    number = _number(salt, mode)
+    order = F.sort_array(F.transform("items", lambda x: x["w"].cast("double") / number(x)), asc=False)
+    drawn = crossed.select("path", "n", "truth", order.alias("q"))
+    if len(ks) > 100:  # every size: no list of expressions
+        least, most = min(ks), max(ks)
+        at = drawn.select("path", "truth", F.posexplode(F.slice("q", least + 1, most - least + 1)).alias("at", "tau")).select("path", "truth", (F.col("at") + least).alias("k"), "tau")
+    else:
+        at = drawn.select("path", "n", "truth", F.explode(F.array(*[F.struct(F.lit(int(k)).alias("k"), F.get("q", F.lit(int(k))).alias("tau")) for k in ks])).alias("x"))
+        at = at.where("x.k < n").select("path", "truth", "x.k", "x.tau")
+    # the weights above each threshold: thresholds before weights of the same size
+    points = at.select(F.col("tau").alias("x"), "path", "k", "truth", F.lit(None).cast(weights.schema["w"].dataType).alias("w"))
+    fixed = weights.select(F.col("w").cast("double").alias("x"), F.lit(None).cast("int").alias("path"), F.lit(None).cast("int").alias("k"), F.lit(None).alias("truth"), "w")
+    above = Window.orderBy(F.desc("x"), F.col("k").asc_nulls_last()).rowsBetween(Window.unboundedPreceding, 0)
+    walked = points.unionByName(fixed).select("path", "k", "x", "truth", F.sum("w").over(above).alias("above"), F.count("w").over(above).alias("n_above"))
+    estimate = (F.col("k") - F.col("n_above")).cast("double") * F.col("x") + F.coalesce("above", F.lit(0)).cast("double")
+    found = walked.where("k is not null").select("path", "k", F.col("x").alias("tau"), estimate.alias("estimate"), F.col("truth").cast("double").alias("truth"))
     return found.withColumn("e", relative_error(F.col("estimate"), F.col("truth")))
+
+
+def uniform_errors(df: DataFrame, spec: ItemSpec, paths: int, ks: Sequence[int] = GRID, salt: str = "u", mode: str = "xx") -> DataFrame:
+    """(path, k, estimate, truth, e) of uniform sampling without replacement, for sizes up to the number of items.
+
+    Items are ordered by 39 bits of their number, then by key.
+    """
+    crossed, _ = _paths(df, spec, paths, mode)
+    number, bits = _number(salt, mode), 63 - _INDEX
+    coded = lambda x, i: F.shiftleft(F.floor(number(x) * F.lit(float(1 << bits))).cast("bigint"), _INDEX).bitwiseOR(i.cast("bigint"))
+    drawn = crossed.select("path", "n", "truth", "items", F.slice(F.sort_array(F.transform("items", coded)), 1, max(ks)).alias("order"))
+    place = lambda c: F.get("items", c.bitwiseAND(F.lit((1 << _INDEX) - 1)).cast("int"))["w"]
+    drawn = drawn.select("path", "n", "truth", F.transform("order", place).alias("ws"))
+    if len(ks) > 100:  # every size
+        run = Window.partitionBy("path").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
+        each = drawn.select("path", "n", "truth", F.posexplode("ws").alias("at", "w")).select("path", "n", "truth", (F.col("at") + 1).alias("k"), F.sum("w").over(run).alias("s"))
+        found = each.where(F.col("k") >= min(ks))
+    else:
+        total = lambda k: F.aggregate(F.slice("ws", 1, int(k)), F.lit(0).cast("bigint"), lambda a, x: a + x)
+        each = drawn.select("path", "n", "truth", F.explode(F.array(*[F.struct(F.lit(int(k)).alias("k"), total(k).alias("s")) for k in ks])).alias("x"))
+        found = each.where("x.k <= n").select("path", "n", "truth", "x.k", "x.s")
+    estimate = F.col("s").cast("double") * F.col("n").cast("double") / F.col("k").cast("double")
+    out = found.select("path", "k", estimate.alias("estimate"), F.col("truth").cast("double").alias("truth"))
+    return out.withColumn("e", relative_error(F.col("estimate"), F.col("truth")))

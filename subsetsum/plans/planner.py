@@ -4,8 +4,6 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import functions as F
-
 from ..functions.bounds import choose_k, envelope
 from .store import PriorityStore
 
@@ -22,9 +20,8 @@ class Plan:
 
 
 def layer_counts(store: PriorityStore) -> list[tuple[int, int]]:
-    """(layer, rows) from the top; Parquet answers from its footers."""
-    found = store.read().groupBy("layer").agg(F.count(F.lit(1)).alias("n")).collect()  # a row for each power of two
-    return sorted(((r["layer"], r["n"]) for r in found), reverse=True)
+    """(layer, rows) from the top, as the store's manifest has them."""
+    return sorted(((k, n) for k, n in store.manifest().rows.items() if n), reverse=True)
 
 
 def plan_scan(store: PriorityStore, eps: float, p: float | None = None, selectivity: float = 1.0) -> Plan:

@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame
 
 
 def checkpoint_dir(spark) -> str:
-    """The session's shared folder; one of our own only where none is set (tests)."""
+    """The session's shared folder; one of our own only in local mode (tests), where one machine is all there is."""
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="subsetsum_checkpoints"))
     return context.getCheckpointDir()
 
 

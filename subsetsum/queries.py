@@ -113,7 +113,7 @@ def m02(spark, d):
 
 
 LINE = ("lineitem", LINE_KEY, cents("l_extendedprice"))
-FLAG_YEAR = "l_returnflag = 'R' and year(l_shipdate) = 1997"
+FLAG_YEAR = "l_returnflag = 'R' and l_shipdate >= '1997-01-01' and l_shipdate < '1998-01-01'"
 
 
 @_query("m03_sample_rows", f"select {LINE_ORDER.replace('l_shipdate', 'cast(l_shipdate as date) as l_shipdate')}, w, q, rn::int as rank, tau from {sql_sampled(LINE, 101, FLAG_YEAR, order=LINE_ORDER)}")
@@ -138,7 +138,10 @@ def m04(spark, d):
     return _with_truth(est.estimate_sum(priority_sample(t, ORDERS, 101)), _truth(t, ORDERS))
 
 
-@_query("m04b_threshold_form")
+_ORDERS_TAU = f"(select *, max(case when rn = 102 then q end) over () as tau from {sql_ranked(*ORDER)})"
+
+
+@_query("m04b_threshold_form", f"select (101 - count(case when w > tau then 1 end))::double*max(tau) + coalesce(sum(case when w > tau then w end), 0)::double as estimate, (select estimate from ({sql_one(ORDER, 101)})) as by_sample from {_ORDERS_TAU}")
 def m04b(spark, d):
     t = table(spark, d, "orders")
     one = est.estimate_sum(priority_sample(t, ORDERS, 101)).first()
@@ -333,9 +336,18 @@ def m15(spark, d):
     return est.estimate_secondary(s, {"quantity": F.col("l_quantity"), "discounted": F.col("l_extendedprice") * F.col("l_discount")})
 
 
-@_query("m16_small_sum", f"select count(case when o_custkey = 7 then 1 end) as hits, min(q) as kth_priority from {sql_sampled(ORDER, 500)}")
+def _sql_small(sampled: str, part: str) -> str:
+    hits = f"count(case when {part} then 1 end)"
+    return f"select {hits} as hits, min(q) as kth_priority, case when {hits} = 0 then floor(min(q)*ln(20.0::double))::bigint end as below from {sampled}"
+
+
+def _small(sample: DataFrame, part: str) -> DataFrame:
+    return est.small_sum_bound(sample, part).select("hits", "kth_priority", F.floor("limit").cast("bigint").alias("below"))
+
+
+@_query("m16_small_sum", _sql_small(sql_sampled(ORDER, 500), "o_custkey = 7"))
 def m16(spark, d):
-    return est.small_sum_bound(priority_sample(table(spark, d, "orders"), ORDERS, 500), "o_custkey = 7").select("hits", "kth_priority")
+    return _small(priority_sample(table(spark, d, "orders"), ORDERS, 500), "o_custkey = 7")
 
 
 _REACHED = "(select distinct n_nationkey, p_partkey, p_retailprice from nation join customer on c_nationkey = n_nationkey join orders on o_custkey = c_custkey join lineitem on l_orderkey = o_orderkey join part on p_partkey = l_partkey)"
@@ -368,7 +380,7 @@ def m18(spark, d):
     return est.compare_split(table(spark, d, "documents").select("doc_id", "n_chars"), DOCUMENTS, 50)
 
 
-@_query("variance_from_sample")
+@_query("variance_from_sample", f"select max(tau)*(count(case when w < tau then 1 end)::double*max(tau) - coalesce(sum(case when w < tau then w end), 0)::double) as variance from {sql_sampled(ORDER, 101)}")
 def variance(spark, d):
     return est.variance_estimate(priority_sample(table(spark, d, "orders"), ORDERS, 101))
 
@@ -417,10 +429,17 @@ def b04e(spark, d):
     return base.level_estimate(base.level_stratified(table(spark, d, "documents"), DOCUMENTS, 10))
 
 
-@_query("b05_with_replacement")
+def _sql_draws(t: tuple, m: int) -> str:
+    """m draws on the weight line; items lie by a part of 64, then by key."""
+    part = f"floor(({sql_alpha(t[1], 'deal')})*64)::int"
+    laid = f"(select *, sum(w) over (order by part, {t[1]} rows unbounded preceding) as hi, sum(w) over () as total from (select *, {t[2]} as w, {part} as part from {t[0]}))"
+    return f"(select * from (select i as draw, {sql_alpha('i', 'r1')} as u from range({m}) t(i)) join {laid} on u*total::double >= (hi - w)::double and u*total::double < hi::double)"
+
+
+@_query("b05_with_replacement", f"select (select sum({EVENT[2]}) from events)::double*count(case when event_type = 'error' then 1 end)/500.0::double as estimate, count(case when event_type = 'error' then 1 end) as hits from {_sql_draws(EVENT, 500)}")
 def b05(spark, d):
     t = table(spark, d, "events")
-    return base.pps_estimate(base.pps_with_replacement(t, EVENTS, 500).join(t.select("event_id", "event_type"), "event_id"), t, EVENTS, 500, "event_type = 'error'")
+    return base.pps_estimate(base.pps_with_replacement(t, EVENTS, 500, parts=64).join(t.select("event_id", "event_type"), "event_id"), t, EVENTS, 500, "event_type = 'error'")
 
 
 @_query("b05_intervals_tile_the_line", f"select count(*) as n, sum(w)::bigint as total, sum(w)::bigint as covered from (select {EVENT[2]} as w from events)")
@@ -450,17 +469,28 @@ def b06b(spark, d):
     return base.split_min_weight(table(spark, d, "part"), PART)
 
 
-@_query("b07_weighted_wor")
+@_query("b07_weighted_wor", f"select doc_id, n_chars as w from documents where n_chars > 0 order by ln({sql_alpha('doc_id', 'o1')})/n_chars::double desc, doc_id limit 101")
 def b07(spark, d):
     return base.weighted_wor(table(spark, d, "documents").select("doc_id", "n_chars"), DOCUMENTS, 101).select("doc_id", "w")
 
 
-@_query("b08_min_rank")
+def _sql_drawn(seed: str, number: str, item: str) -> str:
+    return f"((('0x'||substr(md5('{seed}:'||{number}||'|'||{item}),1,13))::bigint)::double + 0.5::double)/{STEPS}"
+
+
+@_query(
+    "b08_min_rank",
+    f"select lang, floor(49.0::double/sum(least))::bigint as estimate, count(*) as k from (select lang, j, min(-ln({_sql_drawn('x1', 'j', 'doc_id')})/n_chars::double) as least from documents, (select unnest(range(1, 51)) as j) where n_chars > 0 group by lang, j) group by lang",
+)
 def b08(spark, d):
-    return base.min_rank_repeated(table(spark, d, "documents").select("doc_id", "n_chars", "lang"), DOCUMENTS, 50, ["lang"])
+    found = base.min_rank_repeated(table(spark, d, "documents").select("doc_id", "n_chars", "lang"), DOCUMENTS, 50, ["lang"])
+    return found.withColumn("estimate", F.floor("estimate").cast("bigint"))
 
 
-@_query("b09_slot_reservoir")
+@_query(
+    "b09_slot_reservoir",
+    f"select count(*) as slots, count(distinct item) as items from (select slot, arg_min(event_id, rank) as item from (select slot, event_id, -ln({_sql_drawn('z1', 'slot', 'event_id')})/({EVENT[2]})::double as rank from events, (select unnest(range(1, 41)) as slot) where {EVENT[2]} > 0) group by slot)",
+)
 def b09(spark, d):
     t = table(spark, d, "events")
     slots = base.merge_slots(base.slot_reservoir(t.where("user_id % 2 = 0"), EVENTS, 40).unionByName(base.slot_reservoir(t.where("user_id % 2 = 1"), EVENTS, 40)))
@@ -494,9 +524,28 @@ for _name, _spec, _t in (("lineitem", LINEITEM, LINE), ("orders", ORDERS, ORDER)
     )
 
 
-@_query("b12_compare_methods")
+_EN = "lang = 'en'"
+_EN_DOC = (f"(select * from documents where {_EN})", DOC[1], DOC[2])
+_EN_LEVELS = _LEVELS.replace(_perm(DOC), _perm(_EN_DOC))
+_LEAST_RANKS = (
+    "select count(*) as j, sum(least) as total from (select j, min(-ln((('0x'||substr(md5('x1:'||j||'|'||doc_id),1,13))::bigint)::double/4503599627370496.0::double + 0.5::double/4503599627370496.0::double)/n_chars::double) as least"
+    f" from documents, (select unnest(range(1, 51)) as j) where {_EN} and n_chars > 0 group by j)"
+)
+
+
+@_query(
+    "b12_compare_methods",
+    f"with t as (select sum(n_chars)::bigint as truth from documents where {_EN}), a as (select count(*) as n, sum(n_chars)::bigint as total from documents), e as ("
+    f" select 'priority' as scheme, (select estimate from ({sql_one(DOC, 101, _EN)})) as x, n as stored, n as numbers from a"
+    f" union all select 'uniform', (select coalesce(sum(w), 0)::double*max(n)::double/101.0::double from (select * from {_perm(DOC)} order by a, doc_id limit 101), a where {_EN}), n, n from a"
+    f" union all select 'levels', (select sum(floor(estimate*1000)::bigint)::double/1000 from ({_EN_LEVELS})), n, n from a"
+    f" union all select 'with replacement', total::double*(select count(*) from {_sql_draws(DOC, 101)} where {_EN})/101.0::double, floor(total::double/(select min(n_chars) from documents where n_chars > 0)*ln(n::double))::bigint, 101 from a"
+    f" union all select 'unit split', null::double, total, total from a union all select 'repeated minimum rank', (select 49.0::double/total from ({_LEAST_RANKS})), n*50, n*50 from a)"
+    " select scheme, floor(x)::bigint as estimate, truth, floor((x/truth::double - 1)*1e6)::bigint as error_ppm, stored::bigint as stored, numbers::bigint as numbers from e, t",
+)
 def b12(spark, d):
-    return base.compare_methods(table(spark, d, "documents"), DOCUMENTS)
+    """Every scheme asked for one subset, with what it has to store and the numbers it draws."""
+    return base.compare_methods(table(spark, d, "documents").select("doc_id", "n_chars", "lang"), DOCUMENTS, _EN)
 
 
 # ---- measures and bounds ----------------------------------------------------------------------------
@@ -528,14 +577,32 @@ def a11(spark, d):
     return spark.createDataFrame(rows, "eps double, k_rsd long, k_tail long")
 
 
-@_query("a14_expected_above")
+@_query(
+    "a14_expected_above",
+    "select t, count(case when w >= t then 1 end) as heavy, count(case when w >= t then 1 end) + coalesce(sum(case when w < t then w end), 0)::double/t as expected"
+    " from (select n_chars::double as w, unnest([1000.0, 10000.0, 100000.0])::double as t from documents) group by t",
+)
 def a14(spark, d):
     return measures.expected_above(table(spark, d, "documents"), DOCUMENTS, [1000, 10_000, 100_000])
 
 
-@_query("a16_miss_bound")
+@_query(
+    "a16_miss_bound",
+    "select fraction, k, floor(least(1.0, exp(-k/6.0::double) + exp(-fraction*k/2))*1e9)::bigint as nano from (select unnest([0.001, 0.01, 0.1])::double as fraction), (select unnest([50, 500, 5000])::bigint as k)",
+)
 def a16(spark, d):
-    return spark.createDataFrame([(f, k, bounds.miss_bound(f, k)) for f in (0.001, 0.01, 0.1) for k in (50, 500, 5000)], "fraction double, k long, bound double")
+    rows = [(f, k, int(bounds.miss_bound(f, k) * 1e9)) for f in (0.001, 0.01, 0.1) for k in (50, 500, 5000)]
+    return spark.createDataFrame(rows, "fraction double, k long, nano long")
+
+
+@_query(
+    "a10_over_any",
+    "select k, eps, floor(pow(exp(eps/(1 + eps))/(1 + eps), k + 1)*1e9)::bigint as nano from (select unnest([10, 50, 101])::bigint as k), (select unnest([0.5, 1.0, 2.0, 4.0])::double as eps)",
+)
+def a10(spark, d):
+    """The form of the upper tail that holds for any error."""
+    rows = [(k, e, int(bounds.tail_over_any(k, e) * 1e9)) for k in (10, 50, 101) for e in (0.5, 1.0, 2.0, 4.0)]
+    return spark.createDataFrame(rows, "k long, eps double, nano long")
 
 
 _SPACE = (
@@ -553,7 +620,7 @@ for _name, _spec, _t in (("documents", DOCUMENTS, DOC), ("lineitem", LINEITEM, L
 
 # ---- workloads -------------------------------------------------------------------------------------
 
-KS = tuple(k for k in experiments.GRID if k < 1000)
+KS = experiments.GRID
 _POWERS = {0.5: "1/(u*u)", 1.0: "1/u", 1.5: "pow(u, -1.0::double/1.5::double)", 2.5: "pow(u, -1.0::double/2.5::double)"}
 
 
@@ -562,12 +629,16 @@ def _sql_pareto(beta: float) -> str:
 
 
 def _sql_path(source: str, key: str, weight: str, salts=("s1", "s2"), ks=KS) -> str:
+    """The whole path: thresholds and weights in one order, with running totals."""
     parts = []
     for salt in salts:
-        parts.append(
-            f"select '{salt}' as seed, k::int as k, tau, (k - n_heavy)::double*tau + heavy::double as estimate from (select rn - 1 as k, q as tau, (select coalesce(sum({weight}), 0) from {source} x where {weight} > t.q) as heavy,"
-            f" (select count(*) from {source} x where {weight} > t.q) as n_heavy from {sql_ranked(source, key, weight, salt=salt)} t where rn > 1 and rn - 1 in ({', '.join(map(str, ks))}))"
+        asked = "" if ks is None else f" and rn - 1 in ({', '.join(map(str, ks))})"
+        points = f"select q as x, rn - 1 as k, 0::bigint as w, 0 as one from {sql_ranked(source, key, weight, salt=salt)} where rn > 1{asked}"
+        walked = (
+            f"select x, k, sum(w) over up as heavy, sum(one) over up as n_heavy from ({points} union all select ({weight})::double, null, {weight}, 1 from {source})"
+            " window up as (order by x desc, k nulls last rows unbounded preceding)"
         )
+        parts.append(f"select '{salt}' as seed, k::int as k, x as tau, (k - n_heavy)::double*x + heavy::double as estimate from ({walked}) where k is not null")
     return " union all ".join(parts)
 
 
@@ -591,21 +662,9 @@ for _beta, _name in ((0.5, "w02_paths_pareto05"), (1.0, "w03_paths_pareto10"), (
     _query(f"{_name[:3]}_profile", _PROFILE.format(t=_sql_pareto(_beta), w="pw"))(lambda spark, d, b=_beta: measures.weight_profile(*pareto_items(spark, d, b)))
 
 
-@_query("w06_path_all_k", _sql_path("documents", "doc_id", "n_chars", salts=("s1",), ks=range(1, 400)))
+@_query("w06_path_all_k", _sql_path("documents", "doc_id", "n_chars", salts=("s1",), ks=None))
 def w06(spark, d):
-    return est.sample_path(table(spark, d, "documents").select("doc_id", "n_chars"), DOCUMENTS, "s1", ks=range(1, 400)).select(F.lit("s1").alias("seed"), "k", "tau", "estimate")
-
-
-# the SQL above is a subquery a size and stops early; these give the whole paths and have none
-for _name, _source, _spec in (("w01_grid_files", "documents", DOCUMENTS), ("w01_grid_pages", "pages", PAGES)):
-    _query(_name)(lambda spark, d, t=_source, s=_spec: _paths(table(spark, d, t), s, experiments.GRID))
-
-for _beta, _name in ((0.5, "w02_grid_pareto05"), (1.0, "w03_grid_pareto10"), (1.5, "w04_grid_pareto15"), (2.5, "w05_grid_pareto25")):
-    _query(_name)(lambda spark, d, b=_beta: _paths(*pareto_items(spark, d, b), experiments.GRID))
-
-
-@_query("w06_path_every_k")
-def w06e(spark, d):
+    """Every sample size below the number of items."""
     return est.sample_path(table(spark, d, "documents").select("doc_id", "n_chars"), DOCUMENTS, "s1").select(F.lit("s1").alias("seed"), "k", "tau", "estimate")
 
 
@@ -625,6 +684,8 @@ def _rms(spark, d, errors, paths: int) -> DataFrame:
 
 #: Sample paths behind each RMS, mean error and tail frequency.
 PATHS = 1000
+#: Paths of the query that looks at every sample size.
+EVERY_SIZE = 100
 
 
 @_query("w07_rms_priority")
@@ -637,6 +698,32 @@ def w07u(spark, d, paths: int = PATHS):
     return _rms(spark, d, experiments.uniform_errors, paths)
 
 
+def _sql_errors(paths: int) -> str:
+    rows = _sql_path("documents", "doc_id", "n_chars", salts=tuple(f"p{k}" for k in range(paths)))
+    return f"select substr(seed, 2)::int as path, k, tau, estimate, truth, estimate/truth - 1 as e from ({rows}), (select sum(n_chars)::double as truth from documents)"
+
+
+def _sql_uniform_errors(paths: int) -> str:
+    rows = " union all ".join(
+        f"select {p} as path, row_number() over w{p} as k, sum(n_chars) over w{p} as s, count(*) over () as n, sum(n_chars) over () as total from (select n_chars, doc_id, {sql_alpha('doc_id', f'u{p}')} as a from documents)"
+        f" window w{p} as (order by a, doc_id rows unbounded preceding)"
+        for p in range(paths)
+    )
+    found = f"select path, k::int as k, s::double*n::double/k::double as estimate, total::double as truth from ({rows}) where k in ({', '.join(map(str, KS))})"
+    return f"select path, k, estimate, truth, estimate/truth - 1 as e from ({found})"
+
+
+@_query("w07_few_paths_priority", _sql_errors(5))
+def w07fp(spark, d):
+    """The errors behind the RMS, path by path, for the numbers that SQL can draw as well."""
+    return experiments.priority_errors(table(spark, d, "documents").select("doc_id", "n_chars"), DOCUMENTS, 5, mode="md5")
+
+
+@_query("w07_few_paths_uniform", _sql_uniform_errors(5))
+def w07fu(spark, d):
+    return experiments.uniform_errors(table(spark, d, "documents").select("doc_id", "n_chars"), DOCUMENTS, 5, mode="md5")
+
+
 @_query("w07_error_slope")
 def w07s(spark, d):
     df, spec = pareto_items(spark, d, 1.5)
@@ -647,7 +734,9 @@ def w07s(spark, d):
 @_query("w07_settling")
 def w07t(spark, d):
     df, spec = pareto_items(spark, d, 1.0)
-    both = [f(df, spec, PATHS).select(F.lit(n).alias("scheme"), "path", "k", "e") for n, f in (("priority", experiments.priority_errors), ("uniform", experiments.uniform_errors))]
+    # every size up to 9,999, on as many paths as make a million rows a scheme
+    each = range(1, min(df.count(), 10_000))
+    both = [f(df, spec, EVERY_SIZE, each).select(F.lit(n).alias("scheme"), "path", "k", "e") for n, f in (("priority", experiments.priority_errors), ("uniform", experiments.uniform_errors))]
     return measures.settling_k(both[0].unionByName(both[1]), 0.5, ["scheme", "path"])
 
 
@@ -690,9 +779,21 @@ def w11(spark, d):
     return est.estimate_by_group(global_sample(table(spark, d, "events"), EVENTS, 500), ["user_id", "event_type"])
 
 
-@_query("w14_unseen_part", f"select count(case when o_custkey = 11 then 1 end) as hits, min(q) as kth_priority from {sql_sampled(ORDER, 500)}")
+_NATION_ORDERS = ("(select o.*, c_nationkey from orders o join customer on o_custkey = c_custkey)", ORDER[1], ORDER[2])
+
+
+@_query("w14_nation_with_price", _sql_small(sql_sampled(_NATION_ORDERS, 500), "c_nationkey = 3 and o_totalprice < 5000"))
 def w14(spark, d):
-    return est.small_sum_bound(priority_sample(table(spark, d, "orders"), ORDERS, 500), "o_custkey = 11").select("hits", "kth_priority")
+    """A part too small for the sample: cheap orders of one nation, and what their total stays below."""
+    customers = table(spark, d, "customer").select(F.col("c_custkey").alias("o_custkey"), "c_nationkey")
+    return _small(priority_sample(table(spark, d, "orders").join(customers, "o_custkey"), ORDERS, 500), "c_nationkey = 3 and o_totalprice < 5000")
+
+
+@_query("w14_hits_by_nation", f"select c_nationkey, count(*) as hits, floor(sum(greatest(w::double, tau)))::bigint as estimate from {sql_sampled(_NATION_ORDERS, 500)} group by c_nationkey")
+def w14n(spark, d):
+    customers = table(spark, d, "customer").select(F.col("c_custkey").alias("o_custkey"), "c_nationkey")
+    sample = global_sample(table(spark, d, "orders").join(customers, "o_custkey"), ORDERS, 500)
+    return est.estimate_by_group(sample, ["c_nationkey"]).select("c_nationkey", "hits", F.floor("estimate").cast("bigint").alias("estimate"))
 
 
 @_query("w15_signed_by_k", _sql_signed(CUST, 101))
@@ -700,9 +801,19 @@ def w15(spark, d):
     return est.estimate_signed_sum(table(spark, d, "customer"), CUSTOMER, 101)
 
 
-@_query("w16_average_by_priority", sql_estimate(sql_ranked(*ORDER, by="o_orderpriority"), 101, "o_orderpriority"))
+@_query(
+    "w16_average_by_priority",
+    f"select o_orderpriority, total, n, total/n as average from (select o_orderpriority, count(case when w <= tau then 1 end)::double*max(tau) + coalesce(sum(case when w > tau then w end), 0)::double as total,"
+    f" sum(floor(({_BLOWN})*1000000)::bigint)::double/1000000 as n from (select *, coalesce(max(case when rn = 102 then q end) over (partition by o_orderpriority), 0.0::double) as tau from {sql_ranked(*ORDER, by='o_orderpriority')})"
+    " where rn <= 101 group by o_orderpriority)",
+)
 def w16(spark, d):
-    return est.estimate_groups(table(spark, d, "orders"), ORDERS, ["o_orderpriority"], 101)
+    return est.estimate_group_averages(table(spark, d, "orders"), ORDERS, ["o_orderpriority"], 101)
+
+
+@_query("m06g_grouping_sets", _sql_cells(EVENT, 500, "grouping sets ((event_type), (user_id), ())", "event_type, user_id"))
+def m06s(spark, d):
+    return est.estimate_by_group(global_sample(table(spark, d, "events"), EVENTS, 500), ["event_type", "user_id"], [["event_type"], ["user_id"], []])
 
 
 @_query("w17_unit_weights")
@@ -739,16 +850,6 @@ def a02(spark, d):
     return measures.expected_relative_error(errors).join(measures.relative_variance(errors), "k")
 
 
-@_query("m05_table_function", f"select l_returnflag as part, l_orderkey*10 + l_linenumber as id, w::double as w, q, tau from (select *, coalesce(max(case when rn = 11 then q end) over (partition by l_returnflag), 0.0::double) as tau from (select *, row_number() over (partition by l_returnflag order by q desc, l_orderkey*10 + l_linenumber) as rn from (select *, w::double/({sql_alpha(LINE_KEY)}) as q from (select *, {LINE[2]} as w from lineitem)))) where rn <= 10")
-def m05t(spark, d):
-    from .functions.python_forms import register_table_function
-
-    register_table_function(spark)
-    ready = with_priority(table(spark, d, "lineitem"), LINEITEM)
-    ready.select(F.col("l_returnflag").alias("part"), (F.col("l_orderkey") * 10 + F.col("l_linenumber")).alias("id"), F.col("w").cast("double").alias("w"), "q").createOrReplaceTempView("prioritised_lines")
-    return spark.sql("select part, id, w, q, tau from priority_rows(table(prioritised_lines) partition by (part), 10)")
-
-
 @_query("sql_functions", f"select count(*) as n, max(w::double/({sql_alpha('event_id')})) as best from (select *, {EVENT[2]} as w from events)")
 def sqlf(spark, d):
     from .functions.numbers import register_sql
@@ -758,7 +859,16 @@ def sqlf(spark, d):
     return spark.sql(f"select count(*) as n, max(item_priority(cast({EVENTS.weight} as double), 's1', cast(event_id as string))) as best from events_items")
 
 
-@_query("plan_depth")
+_DEPTH = (
+    f"with lv as (select case when q > 0 then floor(log2(q))::int else -2000 end as l, count(*) as n from {sql_ranked(*ORDER)} group by 1), c as (select l, sum(n) over (order by l desc) as cum from lv),"
+    " h as (select coalesce(min(case when cum <= 4096 then l end), max(l)) as head from c), m as (select least(l, head) as l, sum(n) as n from lv, h group by 1), d as (select l, sum(n) over (order by l desc) as cum, row_number() over (order by l desc) as pos from m),"
+    " p as (select * from (values (101, 1.0::double), (101, 0.2), (401, 1.0), (401, 0.2)) t(k, share))"
+    " select k::int as k, 'envelope' as rests_on, 1/sqrt((k - 1)::double) as envelope, pos::int as layers, cum::bigint as \"rows\" from"
+    " (select *, row_number() over (partition by k, share order by case when cum*share >= k + 1 then 0 else 1 end, case when cum*share >= k + 1 then pos else -pos end) as best from p, d) where best = 1"
+)
+
+
+@_query("plan_depth", _DEPTH)
 def plan_depth(spark, d):
     from .plans.planner import plan_scan
 
@@ -767,8 +877,46 @@ def plan_depth(spark, d):
     return spark.createDataFrame([(p.k, p.rests_on, p.envelope, p.layers, p.rows) for p in plans], "k int, rests_on string, envelope double, layers int, rows long")
 
 
-for _alias, _name in (("w12_tandem", "m14_tandem"), ("w13_secondary", "m15_secondary"), ("w18_reachable_parts", "m17_reachable_weight"), ("w19_space_comparison", "a18_space_costs_documents")):
-    _query(_alias, ORACLES.get(_name))(QUERIES[_name])
+_COMPRESSED_LINES = f"(select {LINE_ORDER.replace('l_shipdate', 'cast(l_shipdate as date) as l_shipdate')}, l_returnflag, greatest(w::double, tau) as w_prime from {sql_sampled(LINE, 5000, order=LINE_ORDER)})"
+
+
+@_query("w12_tandem", _sql_float(sql_ranked(_COMPRESSED_LINES, LINE_KEY, "w_prime", "l_returnflag = 'A'", "s2", order=LINE_ORDER), 200))
+def w12(spark, d):
+    """A store of 5,000 lines asked for one flag."""
+    s = query_compressed(compress(table(spark, d, "lineitem"), LINEITEM, 5000), LINEITEM, 200, "l_returnflag = 'A'")
+    return s.agg((F.count(F.when(F.col("w") <= F.col("tau"), 1)).cast("double") * F.max("tau")).alias("light"), F.max("tau").alias("tau"), F.count(F.lit(1)).alias("k_used"))
+
+
+@_query(
+    "w13_secondary_of_subset",
+    f"select sum(floor(l_quantity*({_BLOWN})*1000000)::bigint)::double/1000000 as quantity, sum(floor(l_extendedprice*l_tax*({_BLOWN})*1000000)::bigint)::double/1000000 as tax from {sql_sampled(LINE, 300, FLAG_YEAR, order=LINE_ORDER)}",
+)
+def w13(spark, d):
+    s = priority_sample(table(spark, d, "lineitem"), LINEITEM, 300, FLAG_YEAR)
+    return est.estimate_secondary(s, {"quantity": F.col("l_quantity"), "tax": F.col("l_extendedprice") * F.col("l_tax")})
+
+
+_REGIONS = _REACHED.replace("distinct n_nationkey", "distinct n_regionkey")
+_REGION_SQL = sql_estimate(sql_ranked(_REGIONS, "'p'||p_partkey", cents("p_retailprice"), by="n_regionkey"), 200, "n_regionkey")
+
+
+@_query("w18_reachable_by_region", f"select 'r'||n_regionkey as vertex, estimate, tau, k_used as kept from ({_REGION_SQL})")
+def w18(spark, d):
+    parts = table(spark, d, "part").withColumn("vertex", F.concat(F.lit("p"), F.col("p_partkey").cast("string")))
+    found = reach.reachable_weight(bought_edges(spark, d), parts, ItemSpec(("vertex",), PART.weight), "vertex", 200)
+    return found.where("vertex like 'r%'").select("vertex", "estimate", "tau", "kept")
+
+
+@_query("w19_space_pareto", _SPACE.format(t=_sql_pareto(0.5), w="pw"))
+def w19(spark, d):
+    return measures.space_costs(*pareto_items(spark, d, 0.5), 10_001)
+
+
+@_query("m11_rows_by_value", sql_one(EVENT, 20, "user_id = 7"))
+def m11v(spark, d):
+    """An attribute of many values: the copy of the rows in order of value and priority."""
+    store = _store(spark, table(spark, d, "events"), EVENTS, by_value=["user_id"], head_rows=256)
+    return est.estimate_sum(store.scan_value("user_id", 7, 20))
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

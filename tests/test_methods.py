@@ -229,4 +229,55 @@ def test_plans_are_native_and_limited(items):
         return df._jdf.queryExecution().toString()
 
     assert "TakeOrderedAndProject" in plan(priority_sample(items, SPEC, 10)) and "Python" not in plan(priority_sample(items, SPEC, 10))
-    assert "WindowGroupLimit" in plan(grouped_priority_sample(items, SPEC, ["part"], 1500))
+    name = "spark.sql.optimizer.windowGroupLimitThreshold"
+    before = items.sparkSession.conf.get(name)
+    assert "WindowGroupLimit" in plan(grouped_priority_sample(items, SPEC, ["part"], 900))
+    assert "__lowest" in plan(grouped_priority_sample(items, SPEC, ["part"], 1500))
+    assert items.sparkSession.conf.get(name) == before
+
+
+def test_groups_beyond_the_group_limit(spark, monkeypatch):
+    rows = [(k, 1 + k % 97, None if k % 3 == 0 else k % 3) for k in range(6000)] + [(7000, 0, 9)]
+    df = spark.createDataFrame(rows, "id long, weight long, part int")
+    large = estimate.estimate_groups(df, SPEC, ["part"], 1500).collect()
+    plain = {p: estimate.estimate_sum(priority_sample(df, SPEC, 1500, F.col("part").eqNullSafe(p))).first() for p in (None, 1, 2, 9)}
+    assert {r.part: tuple(r)[1:] for r in large} == {p: tuple(r) for p, r in plain.items()}
+
+
+def test_bad_weights_and_keys_are_errors_in_every_sample(spark):
+    for bad in (-3.0, None, float("nan"), float("inf")):
+        df = spark.createDataFrame([(1, 5.0), (2, bad), (3, 2.0)], "id long, weight double")
+        with pytest.raises(Exception, match="null weight or key|weight out of range"):
+            estimate.estimate_sum(priority_sample(df, SPEC, 2)).collect()
+        with pytest.raises(Exception, match="null weight or key|weight out of range"):
+            estimate.estimate_groups(df.withColumn("part", F.lit(1)), SPEC, ["part"], 2).collect()
+    with pytest.raises(Exception, match="null weight or key"):
+        priority_sample(spark.createDataFrame([(None, 5.0)], "id long, weight double"), SPEC, 2).collect()
+    with pytest.raises(Exception, match="null weight or key|weight out of range"):
+        estimate.estimate_signed_sum(spark.createDataFrame([(1, None), (2, -1.0)], "id long, weight double"), SPEC, 2).collect()
+    assert estimate.estimate_signed_sum(spark.createDataFrame([(1, 4.0), (2, -1.0)], "id long, weight double"), SPEC, 2).first().estimate == 3.0
+
+
+def test_selections_may_not_look_at_the_numbers(spark, items, tmp_path):
+    sample = priority_sample(items, SPEC, 20)
+    for where in ("Q > 0", "`q` > 0", "Tau < 3", F.col("Q") > 0, "RANK < 3"):
+        with pytest.raises(ValueError):
+            estimate.estimate_subset(sample, where)
+    with pytest.raises(ValueError):
+        priority_sample(items, SPEC, 5, "Q > 0")
+    store = PriorityStore(spark, str(tmp_path / "o"), SPEC).write(items, head_rows=16)
+    with pytest.raises(ValueError):
+        store.scan_until(5, "LAYER > 2")
+    own = items.withColumn("rank", F.col("id") % 5).withColumn("layer", F.lit(1))
+    assert estimate.estimate_sum(priority_sample(own, SPEC, 10, "rank = 2 and layer = 1")).count() == 1
+    with pytest.raises(Exception):  # the selector is not shown the priorities
+        store.scan_until(5, selector=lambda part: part.where("q > 0"))
+
+
+def test_rows_by_value_and_manifest(spark, items, tmp_path):
+    store = PriorityStore(spark, str(tmp_path / "v"), SPEC).write(items, head_rows=16, by_value=["part"])
+    assert sum(store.manifest().rows.values()) == items.count()
+    again = PriorityStore(spark, str(tmp_path / "v"), SPEC)
+    assert again.layers() == store.layers() and again.read().count() == items.count()
+    got = estimate.estimate_sum(again.scan_value("part", 3, 15)).first()
+    assert got == estimate.estimate_sum(priority_sample(items, SPEC, 15, "part = 3")).first()
