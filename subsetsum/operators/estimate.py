@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.bounds import small_sum_limit
-from .items import ItemSpec, validated, with_priority
+from .items import ItemSpec, guarded_weight, with_priority
 from .sample import check_oblivious, grouped_priority_sample, priority_sample
 
 
@@ -124,11 +124,11 @@ def estimate_avg(df: DataFrame, spec: ItemSpec, k: int, where=None, seed="s1", m
 def estimate_signed_sum(df: DataFrame, spec: ItemSpec, k: int, where=None, seed="s1", mode: str = "md5") -> DataFrame:
     """Positive and negated negative weights sampled apart, and the difference; errors may add up."""
     check_oblivious(df, where)
-    chosen = validated(df if where is None else df.where(where), spec, signed=True)
+    chosen = (df if where is None else df.where(where)).withColumn("__signed", guarded_weight(spec, signed=True))
     sides = []
     for name, sign in (("positive", 1), ("negative", -1)):
-        part = ItemSpec(spec.keys, f"({spec.weight}) * {sign}", spec.text)
-        one = estimate_sum(priority_sample(chosen.where(f"({spec.weight}) * {sign} > 0"), part, k, None, seed, mode))
+        part = ItemSpec(spec.keys, f"__signed * {sign}", spec.text)
+        one = estimate_sum(priority_sample(chosen.where(f"__signed * {sign} > 0"), part, k, None, seed, mode))
         sides.append(one.select(F.lit(name).alias("side"), "estimate", "tau"))
     both = sides[0].unionByName(sides[1])
     pick = lambda side, column: F.coalesce(F.max(F.when(F.col("side") == side, F.col(column))), F.lit(0.0))

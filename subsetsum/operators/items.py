@@ -36,6 +36,12 @@ def _problem(spec: ItemSpec, signed: bool = False) -> Column:
     return F.when(missing, F.lit("null weight or key")).when(wrong, F.lit("weight out of range"))
 
 
+def guarded_weight(spec: ItemSpec, signed: bool = False) -> Column:
+    """The weight, or an error; a filter on it cannot drop a bad row unseen."""
+    problem = _problem(spec, signed)
+    return F.when(problem.isNotNull(), F.raise_error(problem)).otherwise(F.expr(spec.weight))
+
+
 def with_alpha(df: DataFrame, spec: ItemSpec, seed: str | int = "s1", mode: str = "md5") -> DataFrame:
     """Add ``alpha``; a null key part is an error, as it would share its number with other keys."""
     missing = F.lit(False)
@@ -51,9 +57,7 @@ def with_priority(df: DataFrame, spec: ItemSpec, seed: str | int = "s1", mode: s
     A null, NaN, infinite or (unless ``signed``) negative weight or a null key part is an error, raised where
     the row is weighed: no estimate is made of such rows.  :func:`validated` drops nulls beforehand on request.
     """
-    problem = _problem(spec, signed)
-    weight = F.when(problem.isNotNull(), F.raise_error(problem)).otherwise(F.expr(spec.weight))
-    weighed = df.withColumn("w", weight)
+    weighed = df.withColumn("w", guarded_weight(spec, signed))
     return weighed.withColumn("q", priority("w", alpha(spec.hashed, seed, mode)))
 
 
