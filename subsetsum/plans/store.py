@@ -199,8 +199,8 @@ class PriorityStore:
         part = self._pinned.where(F.col("layer").isin(layers)) if self._pinned_layers >= set(layers) else self.read(layers)
         part = part if where is None else part.where(where)
         if selector is not None:
-            shown = [c for c in part.columns if c not in ("q", "layer")]
-            part = selector(part.select(shown)).withColumn("q", priority("w", alpha(self.spec.hashed, self.seed, self.mode)))
+            shown = [c for c in part.columns if c not in ("q", "layer")]  # behind an alias nothing else can be named
+            part = selector(part.select(shown).alias("rows")).withColumn("q", priority("w", alpha(self.spec.hashed, self.seed, self.mode)))
             part = part.withColumn("layer", F.lit(None).cast("int"))
         part, seen = scanned(part, "hits")
         top = part.orderBy(F.desc("q"), *self.spec.keys).limit(k + 1)
