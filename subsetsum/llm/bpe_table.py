@@ -1,16 +1,16 @@
 """BPE encoding and decoding through a table of distinct words.
 
-Spark splits every whole text into pieces at gaps that no merge crosses and counts the distinct ones.
-Each distinct piece of the most frequent :data:`TABLE_ROWS` is encoded once for the whole corpus; that
-table has a proven bound (rows, and bytes a piece), so it goes to every task, where ids join back by
-position.  Pieces beyond the table are encoded once in each block of texts, exactly.  Decoding joins
-ids to the pieces of bytes of the vocabulary, a table of fixed size.
+Every whole text is split into words at gaps that no merge crosses.  Texts are taken in blocks; a block
+names each of its distinct words once and its documents become places in that list.  The lists are dealt
+by a hash of the word, so all places of one word meet in one task in order: there each distinct word of the
+corpus is encoded once, and its ids go back to the blocks by position.  A block then lays its documents' ids
+end to end and decodes them by a join of the ids with the pieces of the vocabulary, whose size is fixed.
 
-Why not one join for all occurrences: it would shuffle a row for each word of the corpus twice, many
-times the input; occurrences of frequent words never leave their document here.
+A word crosses the network once for each block that has it, however often it occurs: a hot word is one row
+a block like any other.  Nothing is collected to the driver, and no word is treated by its frequency.
 
 Defined results: null text is empty (no ids, digest of nothing); an empty table gives no rows; repeated
-rows give repeated results; other columns are ignored.
+rows give repeated results; a text that holds a special token's marker is one word; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -23,51 +23,115 @@ from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark import TaskContext
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import cut
-from .token_cache import KEEP_SPACE, LONGEST_KEPT, Encoder, encoder, text_batches
+from .token_cache import Encoder, encoder, text_batches
 
-TABLE_ROWS = 200_000
+#: Characters of a block of texts, about; a longer text is a block of its own.
+BLOCK_CHARS = 8_000_000
+#: Parts that the words of a block are dealt to, by hash.
+BUCKETS = 4096
 
 
-def distinct_words(docs: DataFrame) -> DataFrame:
-    """(piece, n): the distinct pieces of all texts; a text with a special token's marker is left out."""
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    pieces = F.regexp_extract_all(text, F.lit(KEEP_SPACE.pattern), F.lit(0))
-    return (
-        docs.where(~F.contains(text, F.lit("<|")))
-        .select(F.explode(pieces).alias("piece"))
-        .where(F.length("piece") <= LONGEST_KEPT)
-        .groupBy("piece")
-        .agg(F.count(F.lit(1)).alias("n"))
-    )
+class _Places(dict):
+    """Words in the order in which they are first met."""
 
+    def __missing__(self, word: str) -> int:
+        place = self[word] = len(self)
+        return place
 
-def frequent_words(words: DataFrame, rows: int = TABLE_ROWS) -> DataFrame:
-    """At most ``rows`` of the most frequent pieces, by a cut-off on their count; no global sort."""
-    level = F.floor(F.log2(F.col("n").cast("double")) * 4).cast("int")
-    levels = {r["level"]: r["k"] for r in words.groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("k")).collect()}
-    total, lowest = 0, max(levels, default=0) + 1
-    for at in sorted(levels, reverse=True):
-        total += levels[at]
-        if total > rows:
-            break
-        lowest = at
-    return words.where(level >= lowest)
 
+BLOCKS = "block long, bucket int, ids array<long>, sizes array<int>, codes binary, places array<int>, words array<string>"
 
-def encode_words(words: DataFrame, path: str) -> DataFrame:
-    """(piece, ids): each distinct piece through the tokenizers library, once."""
+
+def word_blocks(docs: DataFrame, path: str, block_chars: int = BLOCK_CHARS) -> DataFrame:
+    """Blocks of texts as rows of :data:`BLOCKS`: one of documents (places of their words), and the words by bucket.
+
+    To be written before use: a block's number names the task that made it.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = encoder(path, True)
+        coder = Encoder(path, True, limit=0)
+        schema = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("ids", pa.list_(pa.int64())), ("sizes", pa.list_(pa.int32())), ("codes", pa.binary()), ("places", pa.list_(pa.int32())), ("words", pa.list_(pa.string()))])
+        number, known, ids, sizes, codes, chars = TaskContext.get().partitionId() << 32, _Places(), [], [], [], 0
+
+        def made() -> pa.RecordBatch:
+            dealt: dict[int, tuple[list, list]] = {}
+            for word, place in known.items():
+                places, words = dealt.setdefault(_bucket(word), ([], []))
+                places.append(place)
+                words.append(word)
+            rows = [(number, None, ids, sizes, pa.compress(np.concatenate([np.zeros(0, "<u4"), *codes]).tobytes(), "zstd", asbytes=True), None, None)]
+            rows += [(number, bucket, None, None, None, *both) for bucket, both in dealt.items()]
+            return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
+
         for batch in batches:
-            pieces = batch.column(0).to_pylist()
-            yield pa.RecordBatch.from_arrays([pa.array(pieces, pa.string()), pa.array(coder._encode(pieces), pa.binary())], names=["piece", "ids"])
+            for at, texts in text_batches(batch.column(1), block_chars):
+                for doc, text in zip(batch.column(0).slice(at, len(texts)).to_pylist(), texts, strict=True):
+                    if chars and chars + len(text or "") > block_chars:
+                        yield made()
+                        number, known, ids, sizes, codes, chars = number + 1, _Places(), [], [], [], 0
+                    found = [] if not text else [text] if coder.marker in text else coder.pieces(text)
+                    codes.append(np.fromiter(map(known.__getitem__, found), "<u4", len(found)))
+                    ids.append(doc)
+                    sizes.append(len(found))
+                    chars += len(text or "")
+        if ids:
+            yield made()
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, BLOCKS)
+
+
+def _bucket(word: str) -> int:
+    import xxhash
+
+    return xxhash.xxh32_intdigest(word.encode("utf-8", "surrogatepass")) % BUCKETS
+
+
+FOUND = "block long, places binary, sizes binary, tokens binary"
 
-    return words.select("piece").mapInArrow(run, "piece string, ids binary")
+
+def encoded_words(blocks: DataFrame, path: str) -> DataFrame:
+    """Rows of :data:`FOUND`: the ids of words, by place, for the blocks that have them.
+
+    Words are in order inside a task, so equal ones follow each other and are encoded once.
+    """
+    dealt = blocks.where("bucket is not null").select("block", "bucket", "places", "words").repartition("bucket")
+    named = dealt.select("block", F.explode(F.arrays_zip("places", "words")).alias("x")).select("block", F.col("x.places").alias("place"), F.col("x.words").alias("word"))
+    ordered = named.sortWithinPartitions("word")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        coder, last = Encoder(path, True, limit=0), {}
+        for batch in batches:
+            words = batch.column(2).dictionary_encode()
+            table = words.dictionary.to_pylist()
+            fresh = [w for w in table if w not in last]
+            known = last | dict(zip(fresh, coder._encode(fresh), strict=True))
+            last = {table[-1]: known[table[-1]]} if table else last  # the next batch may go on with it
+            parts = [np.frombuffer(known[w], "<u4") for w in table]
+            lengths = np.array([len(p) for p in parts], dtype=np.int64)
+            flat, first = np.concatenate([np.zeros(0, "<u4"), *parts]), np.cumsum(lengths) - lengths
+            block, place, word = (np.asarray(x) for x in (batch.column(0), batch.column(1), words.indices))
+            order = np.argsort(block, kind="stable")
+            edge = np.flatnonzero(np.diff(block[order])) + 1
+            out = []
+            for rows in np.split(order, edge):
+                of = word[rows]
+                out.append((int(block[rows[0]]), place[rows].astype("<u4").tobytes(), lengths[of].astype("<u4").tobytes(), flat[_runs(first[of], lengths[of])].tobytes()))
+            if out:
+                kinds = (pa.int64(), pa.binary(), pa.binary(), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=["block", "places", "sizes", "tokens"])
+
+    return ordered.mapInArrow(run, FOUND)
+
+
+def _runs(first: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    """The indices of runs laid end to end."""
+    ends = np.cumsum(lengths)
+    return np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(first - (ends - lengths), lengths)
 
 
 def id_pieces(path: str) -> list[bytes]:
@@ -81,32 +145,40 @@ def id_pieces(path: str) -> list[bytes]:
     return [table.get(i, b"") for i in range(max(table) + 1)]
 
 
-def encode_decode(docs: DataFrame, path: str, rows: int = TABLE_ROWS) -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256) of every whole text."""
-    spark = docs.sparkSession
-    table = encode_words(frequent_words(cut(distinct_words(docs)), rows), path).toArrow()
-    shared = spark.sparkContext.broadcast((table.column("piece").to_pylist(), table.column("ids").to_pylist()))
+def vocabulary(spark: SparkSession, path: str) -> DataFrame:
+    """(id, piece): the pieces of bytes of the vocabulary, a table of fixed size."""
+    return spark.createDataFrame(list(enumerate(bytearray(p) for p in id_pieces(path))), "id int, piece binary")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = Encoder(path, True, limit=0)
-        coder.table.update(zip(*shared.value, strict=True))
-        pieces = np.array(id_pieces(path), dtype=object)
-        for batch in batches:
-            keys = batch.column(0)
-            for at, texts in text_batches(batch.column(1)):
-                n, ids_hash, text_hash = [], [], []
-                for ids in coder.batch(texts):
-                    decoded = b"".join(pieces[np.frombuffer(ids, "<u4")].tolist()).decode("utf-8", "replace")
-                    n.append(len(ids) // 4)
-                    ids_hash.append(hashlib.sha256(ids).hexdigest())
-                    text_hash.append(hashlib.sha256(decoded.encode()).hexdigest())
-                yield pa.RecordBatch.from_arrays(
-                    [keys.slice(at, len(texts)), pa.array(n, pa.int64()), pa.array(ids_hash, pa.string()), pa.array(text_hash, pa.string())],
-                    names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
-                )
 
-    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return source.mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+def encode_decode(docs: DataFrame, path: str, block_chars: int = BLOCK_CHARS) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256) of every whole text."""
+    blocks = cut(word_blocks(docs, path, block_chars))
+    found = encoded_words(blocks, path)
+    names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
+    schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
+    pieces = id_pieces(path)
+    widths = np.array([len(p) for p in pieces], dtype=np.int64)
+    vocab, begins = np.frombuffer(b"".join(pieces), np.uint8), np.cumsum(widths) - widths
+
+    def assembled(texts: pa.Table, words: pa.Table) -> pa.Table:
+        out: list[tuple] = []
+        whole = lambda name, kind: np.concatenate([np.zeros(0, kind), *(np.frombuffer(x, kind) for x in words.column(name).to_pylist())])
+        place, size, tokens = whole("places", "<u4"), whole("sizes", "<u4").astype(np.int64), whole("tokens", "<u4")
+        first, length = np.zeros(len(place), np.int64), np.zeros(len(place), np.int64)
+        first[place], length[place] = np.cumsum(size) - size, size
+        for ids, sizes, coded in zip(*(texts.column(c).to_pylist() for c in ("ids", "sizes", "codes")), strict=True):
+            codes = np.frombuffer(pa.decompress(coded, 4 * sum(sizes), "zstd", asbytes=True), "<u4")
+            at = 0
+            for doc, n in zip(ids, sizes, strict=True):
+                own = codes[at : at + n]
+                got = tokens[_runs(first[own], length[own])]
+                text = vocab[_runs(begins[got], widths[got])].tobytes()  # the join of the ids with their pieces
+                out.append((doc, len(got), hashlib.sha256(got.tobytes()).hexdigest(), hashlib.sha256(text.decode("utf-8", "replace").encode()).hexdigest()))
+                at += n
+        return pa.Table.from_arrays([pa.array(c, t.type) for c, t in zip(zip(*out, strict=True) if out else [[]] * 4, schema, strict=True)], names=names)
+
+    documents = blocks.where("bucket is null").select("block", "ids", "sizes", "codes")
+    return documents.groupBy("block").cogroup(found.groupBy("block")).applyInArrow(assembled, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def encode_texts(docs: DataFrame, path: str) -> DataFrame:
@@ -123,12 +195,15 @@ def encode_texts(docs: DataFrame, path: str) -> DataFrame:
 
 
 def decode_ids(encoded: DataFrame, path: str) -> DataFrame:
-    """(doc_id, text) from (doc_id, ids): an id-to-piece join in each batch over the fixed vocabulary."""
+    """(doc_id, text) from (doc_id, ids): each id joins its piece, and the pieces of a row go together by position."""
+    rows = cut(encoded.select(F.monotonically_increasing_id().alias("row"), "doc_id", "ids"))
+    placed = rows.select("row", F.posexplode("ids").alias("pos", "id")).join(F.broadcast(vocabulary(encoded.sparkSession, path)), "id")
+    joined = placed.groupBy("row").agg(F.sort_array(F.collect_list(F.struct("pos", "piece"))).alias("all"))
+    pieces = rows.select("row", "doc_id").join(joined, "row", "left").select("doc_id", F.transform("all", lambda x: x["piece"]).alias("pieces"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces = id_pieces(path)
         for batch in batches:
-            texts = [b"".join(map(pieces.__getitem__, ids or ())).decode("utf-8", "replace") for ids in batch.column(1).to_pylist()]
+            texts = [b"".join(all_ or ()).decode("utf-8", "replace") for all_ in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], names=["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+    return pieces.mapInArrow(run, "doc_id long, text string")

@@ -63,9 +63,9 @@ def test_token_files_of_nothing(spark, odd):
     assert token_store.round_trip(odd.limit(0), BYTE, 2).collect() == []
 
 
-@pytest.mark.parametrize("rows", [0, 3, 1000])
-def test_word_table_encodes_and_decodes(odd, rows):
-    got = {r.doc_id: r for r in bpe_table.encode_decode(odd, BYTE, rows).collect()}
+@pytest.mark.parametrize("chars", [1, 40, 10**6])
+def test_word_table_encodes_and_decodes(odd, chars):
+    got = {r.doc_id: r for r in bpe_table.encode_decode(odd, BYTE, chars).collect()}
     tokenizer = Tokenizer.from_file(BYTE)
     for k, text in enumerate(ODD):
         ids = ids_of(BYTE, text)
@@ -76,6 +76,17 @@ def test_word_table_encodes_and_decodes(odd, rows):
         assert row.decoded_sha256 == hashlib.sha256(decoded.encode()).hexdigest()
 
 
+def test_each_distinct_word_is_encoded_once(spark, tmp_path):
+    texts = [f"the word{k % 40} and the word{k % 7} again" for k in range(400)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(5)
+    blocks = bpe_table.cut(bpe_table.word_blocks(docs, BYTE, 500))
+    named = blocks.where("bucket is not null").selectExpr("block", "bucket", "explode(words) as word")
+    assert named.groupBy("block", "word").count().where("count > 1").isEmpty()
+    assert named.groupBy("word").agg({"bucket": "max"}).count() == named.select("word", "bucket").distinct().count()
+    found = bpe_table.encoded_words(blocks, BYTE).collect()
+    assert sum(len(r.places) // 4 for r in found) == named.count()
+
+
 def test_ids_decode_through_the_piece_table(odd):
     got = {r.doc_id: r.text for r in bpe_table.decode_ids(bpe_table.encode_texts(odd, BYTE), BYTE).collect()}
     assert got == {k * 3: t or "" for k, t in enumerate(ODD)}
