@@ -31,7 +31,7 @@ from .common import cut
 from .token_cache import Encoder, encoder, text_batches
 
 #: Characters of a block of texts, about; a longer text is a block of its own.
-BLOCK_CHARS = 8_000_000
+BLOCK_CHARS = 32_000_000
 #: Parts that the words of a block are dealt to, by hash.
 BUCKETS = 4096
 
@@ -44,7 +44,7 @@ class _Places(dict):
         return place
 
 
-BLOCKS = "block long, bucket int, ids array<long>, sizes array<int>, codes binary, places array<int>, words array<string>"
+BLOCKS = "block long, bucket int, ids array<long>, sizes array<int>, codes binary, places array<int>, words string"
 
 
 def word_blocks(docs: DataFrame, path: str, block_chars: int = BLOCK_CHARS) -> DataFrame:
@@ -55,21 +55,25 @@ def word_blocks(docs: DataFrame, path: str, block_chars: int = BLOCK_CHARS) -> D
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = Encoder(path, True, limit=0)
-        schema = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("ids", pa.list_(pa.int64())), ("sizes", pa.list_(pa.int32())), ("codes", pa.binary()), ("places", pa.list_(pa.int32())), ("words", pa.list_(pa.string()))])
+        schema = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("ids", pa.list_(pa.int64())), ("sizes", pa.list_(pa.int32())), ("codes", pa.binary()), ("places", pa.list_(pa.int32())), ("words", pa.string())])
         number, known, ids, sizes, codes, chars = TaskContext.get().partitionId() << 32, _Places(), [], [], [], 0
 
         def made() -> pa.RecordBatch:
+            flat = np.concatenate([np.zeros(0, "<u4"), *codes])
+            order = np.argsort(-np.bincount(flat, minlength=len(known)), kind="stable")  # frequent words get small places
+            place_of = np.empty(len(known), "<u4")
+            place_of[order] = np.arange(len(known))
             dealt: dict[int, tuple[list, list]] = {}
-            for word, place in known.items():
+            for word, place in zip(known, place_of.tolist(), strict=True):
                 places, words = dealt.setdefault(_bucket(word), ([], []))
                 places.append(place)
-                words.append(word)
-            rows = [(number, None, ids, sizes, pa.compress(np.concatenate([np.zeros(0, "<u4"), *codes]).tobytes(), "zstd", asbytes=True), None, None)]
-            rows += [(number, bucket, None, None, None, *both) for bucket, both in dealt.items()]
+                words.append(_escaped(word))
+            rows = [(number, None, ids, sizes, _packed(place_of[flat]), None, None)]
+            rows += [(number, bucket, None, None, None, places, END.join(words)) for bucket, (places, words) in dealt.items()]
             return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
 
         for batch in batches:
-            for at, texts in text_batches(batch.column(1), block_chars):
+            for at, texts in text_batches(batch.column(1)):
                 for doc, text in zip(batch.column(0).slice(at, len(texts)).to_pylist(), texts, strict=True):
                     if chars and chars + len(text or "") > block_chars:
                         yield made()
@@ -85,6 +89,28 @@ def word_blocks(docs: DataFrame, path: str, block_chars: int = BLOCK_CHARS) -> D
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, BLOCKS)
 
 
+#: Ends a word in a list; ESCAPE stands before what takes the place of either in a word (fixed values).
+END, ESCAPE = "\x00", "\x01"
+
+
+def _escaped(word: str) -> str:
+    return word.replace(ESCAPE, ESCAPE + ESCAPE).replace(END, ESCAPE + "\x02") if END in word or ESCAPE in word else word
+
+
+def _plain(word: str) -> str:
+    return word if ESCAPE not in word else "\x01".join(part.replace(ESCAPE + "\x02", END) for part in word.split(ESCAPE + ESCAPE))
+
+
+def _packed(codes: np.ndarray) -> bytes:
+    """Numbers as four planes of bytes, compressed."""
+    return pa.compress(np.ascontiguousarray(codes.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes(), "zstd", asbytes=True)
+
+
+def _unpacked(coded: bytes, n: int) -> np.ndarray:
+    planes = np.frombuffer(pa.decompress(coded, 4 * n, "zstd", asbytes=True), np.uint8).reshape(4, -1)
+    return np.ascontiguousarray(planes.T).view("<u4").ravel()
+
+
 def _bucket(word: str) -> int:
     import xxhash
 
@@ -100,8 +126,10 @@ def encoded_words(blocks: DataFrame, path: str) -> DataFrame:
     Words are in order inside a task, so equal ones follow each other and are encoded once.
     """
     dealt = blocks.where("bucket is not null").select("block", "bucket", "places", "words").repartition("bucket")
-    named = dealt.select("block", F.explode(F.arrays_zip("places", "words")).alias("x")).select("block", F.col("x.places").alias("place"), F.col("x.words").alias("word"))
+    both = F.arrays_zip("places", F.split("words", "\\x00").alias("words"))
+    named = dealt.select("block", F.explode(both).alias("x")).select("block", F.col("x.places").alias("place"), F.col("x.words").alias("word"))
     ordered = named.sortWithinPartitions("word")
+    kind = _kind(path)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder, last = Encoder(path, True, limit=0), {}
@@ -109,7 +137,7 @@ def encoded_words(blocks: DataFrame, path: str) -> DataFrame:
             words = batch.column(2).dictionary_encode()
             table = words.dictionary.to_pylist()
             fresh = [w for w in table if w not in last]
-            known = last | dict(zip(fresh, coder._encode(fresh), strict=True))
+            known = last | dict(zip(fresh, coder._encode(list(map(_plain, fresh))), strict=True))
             last = {table[-1]: known[table[-1]]} if table else last  # the next batch may go on with it
             parts = [np.frombuffer(known[w], "<u4") for w in table]
             lengths = np.array([len(p) for p in parts], dtype=np.int64)
@@ -120,7 +148,7 @@ def encoded_words(blocks: DataFrame, path: str) -> DataFrame:
             out = []
             for rows in np.split(order, edge):
                 of = word[rows]
-                out.append((int(block[rows[0]]), place[rows].astype("<u4").tobytes(), lengths[of].astype("<u4").tobytes(), flat[_runs(first[of], lengths[of])].tobytes()))
+                out.append((int(block[rows[0]]), place[rows].astype("<u4").tobytes(), lengths[of].astype("<u4").tobytes(), flat[_runs(first[of], lengths[of])].astype(kind).tobytes()))
             if out:
                 kinds = (pa.int64(), pa.binary(), pa.binary(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=["block", "places", "sizes", "tokens"])
@@ -128,6 +156,11 @@ def encoded_words(blocks: DataFrame, path: str) -> DataFrame:
     return ordered.mapInArrow(run, FOUND)
 
 
+def _kind(path: str) -> str:
+    """Two bytes an id where the vocabulary allows it."""
+    return "<u2" if len(id_pieces(path)) <= 1 << 16 else "<u4"
+
+
 def _runs(first: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """The indices of runs laid end to end."""
     ends = np.cumsum(lengths)
@@ -156,18 +189,18 @@ def encode_decode(docs: DataFrame, path: str, block_chars: int = BLOCK_CHARS) ->
     found = encoded_words(blocks, path)
     names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
     schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
-    pieces = id_pieces(path)
+    pieces, kind = id_pieces(path), _kind(path)
     widths = np.array([len(p) for p in pieces], dtype=np.int64)
     vocab, begins = np.frombuffer(b"".join(pieces), np.uint8), np.cumsum(widths) - widths
 
     def assembled(texts: pa.Table, words: pa.Table) -> pa.Table:
         out: list[tuple] = []
         whole = lambda name, kind: np.concatenate([np.zeros(0, kind), *(np.frombuffer(x, kind) for x in words.column(name).to_pylist())])
-        place, size, tokens = whole("places", "<u4"), whole("sizes", "<u4").astype(np.int64), whole("tokens", "<u4")
+        place, size, tokens = whole("places", "<u4"), whole("sizes", "<u4").astype(np.int64), whole("tokens", kind).astype("<u4")
         first, length = np.zeros(len(place), np.int64), np.zeros(len(place), np.int64)
         first[place], length[place] = np.cumsum(size) - size, size
         for ids, sizes, coded in zip(*(texts.column(c).to_pylist() for c in ("ids", "sizes", "codes")), strict=True):
-            codes = np.frombuffer(pa.decompress(coded, 4 * sum(sizes), "zstd", asbytes=True), "<u4")
+            codes = _unpacked(coded, sum(sizes))
             at = 0
             for doc, n in zip(ids, sizes, strict=True):
                 own = codes[at : at + n]

@@ -12,7 +12,7 @@ from subsetsum.llm import bpe_table, packing, simple8b, token_store
 from subsetsum.llm.token_cache import Encoder
 
 BYTE, WORD = files.path("byte_bpe_50k.json"), files.path("word_bpe_49k.json")
-ODD = ["", None, "  two  gaps", "a\n\n b\t c", "x　 y  ", "a <|endoftext|>  b", "İ%Σ, it's we'll\r\n", "\x1ca\x1cb\x85", "word " * 3000, "z" * 9000, "same", "same"]
+ODD = ["", None, "  two  gaps", "a\n\n b\t c", "x　 y  ", "a <|endoftext|>  b", "İ%Σ, it's we'll\r\n", "\x1ca\x1cb\x85", "word " * 3000, "z" * 9000, "same", "same", "a\x00b \x01\x02 \x01\x01c\x00"]
 
 
 LIBRARY = {path: Tokenizer.from_file(path) for path in (BYTE, WORD)}
@@ -80,7 +80,7 @@ def test_each_distinct_word_is_encoded_once(spark, tmp_path):
     texts = [f"the word{k % 40} and the word{k % 7} again" for k in range(400)]
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(5)
     blocks = bpe_table.cut(bpe_table.word_blocks(docs, BYTE, 500))
-    named = blocks.where("bucket is not null").selectExpr("block", "bucket", "explode(words) as word")
+    named = blocks.where("bucket is not null").selectExpr("block", "bucket", "explode(split(words, '\\\\x00')) as word")
     assert named.groupBy("block", "word").count().where("count > 1").isEmpty()
     assert named.groupBy("word").agg({"bucket": "max"}).count() == named.select("word", "bucket").distinct().count()
     found = bpe_table.encoded_words(blocks, BYTE).collect()
