@@ -5,7 +5,8 @@ well-filled bins of one parent into the other, drops the bins that now hold a pi
 the displaced pieces back by best fit; mutation breaks up the least filled bins.  Blocks hold a bounded
 number of pieces (dealt out by hash), each block is evolved on several islands, and after each epoch
 an island hands its best chromosome to the next.  A block whose best chromosome meets the lower bound
-of bins stops at once.
+of bins stops at once.  The least filled bins of all blocks are then packed anew together, in rounds, so
+that not every block is left with a bin half full.
 
 Defined results: null text is empty, so it is one piece of the end id; an empty table gives no rows;
 repeated rows are pieces of their own; other columns are ignored.
@@ -29,7 +30,9 @@ from .token_cache import encoder, text_batches
 CAPACITY = 4096
 BLOCK_PIECES = 2000
 ISLANDS, EPOCHS = 2, 2
-POPULATION, GENERATIONS = 4, 3
+POPULATION, GENERATIONS = 4, 6
+#: Share of a block's bins, the least filled, that the next round packs anew with those of other blocks; rounds at most.
+LOOSE, ROUNDS = 0.05, 8
 WELL_FILLED = 0.98
 NO_ID = -(1 << 63)  # stands for a null id while packing
 PIECE = "doc_id long, piece int, start long, length long, ids_crc32 long"
@@ -137,13 +140,37 @@ def _bins(genes: np.ndarray) -> list[list[int]]:
     return [part.tolist() for part in np.split(order, np.flatnonzero(np.diff(genes[order])) + 1)]
 
 
-def pack(pieces: DataFrame, capacity: int = CAPACITY, block_pieces: int = BLOCK_PIECES, islands: int = ISLANDS, epochs: int = EPOCHS) -> DataFrame:
-    """Add sequence_id and offset to the pieces (doc_id, piece, start, length, ids_crc32)."""
-    pieces = cut(pieces.withColumn("doc_id", F.coalesce("doc_id", F.lit(NO_ID))))  # pandas would make ids floats
-    blocks = max(1, -(-pieces.count() // block_pieces))
-    spread = F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(blocks)).cast("int")
-    dealt = pieces.withColumn("block", spread)
-    order = ["length", "doc_id", "piece", "ids_crc32"]
+def pack(pieces: DataFrame, capacity: int = CAPACITY, block_pieces: int = BLOCK_PIECES, islands: int = ISLANDS, epochs: int = EPOCHS, rounds: int = ROUNDS) -> DataFrame:
+    """Add sequence_id and offset to the pieces (doc_id, piece, start, length, ids_crc32).
+
+    After the first round the least filled bins of all blocks are packed anew together, and so on while
+    they fill more than one block and a round saves a bin; each round holds a small share of the last one.
+    """
+    # pandas would make ids with nulls floats; a row's number tells equal rows apart and is written with it
+    known = cut(pieces.withColumn("doc_id", F.coalesce("doc_id", F.lit(NO_ID))).withColumn("row", F.monotonically_increasing_id()))
+    done, pool, blocks = None, known, max(1, -(-known.count() // block_pieces))
+    for number in range(rounds):
+        placed = cut(_packed(pool, capacity, blocks, islands, epochs, number))
+        if number and placed.select("sequence_id").distinct().count() >= bins:
+            placed = before  # nothing saved
+            done = placed if done is None else done.unionByName(placed)
+            break
+        if blocks == 1 or number == rounds - 1:
+            done = placed if done is None else done.unionByName(placed)
+            break
+        stay = placed.where("not loose")
+        done = stay if done is None else done.unionByName(stay)
+        before = placed.where("loose")
+        pool = before.select(known.columns)
+        size = before.agg(F.count(F.lit(1)).alias("n"), F.count_distinct("sequence_id").alias("bins")).first()
+        bins, blocks = size["bins"], max(1, -(-size["n"] // block_pieces))
+    return done.select(*pieces.columns, "sequence_id", "offset").withColumn("doc_id", F.when(F.col("doc_id") != NO_ID, F.col("doc_id")))
+
+
+def _packed(pieces: DataFrame, capacity: int, blocks: int, islands: int, epochs: int, salt: int) -> DataFrame:
+    """The pieces with sequence_id, offset and ``loose`` (its bin is among the least filled of its block)."""
+    dealt = pieces.withColumn("block", F.pmod(F.xxhash64(F.lit(salt), "row"), F.lit(blocks)).cast("int"))
+    order = ["length", "row"]
     isles = dealt.withColumn("island", F.explode(F.array(*[F.lit(i) for i in range(islands)])))
     elite = "block int, island int, n_bins int, filled double, genes binary"
 
@@ -170,18 +197,22 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY, block_pieces: int = BLOCK_
     elites = cut(elites)
     best = elites.groupBy("block").agg(F.min(F.struct("n_bins", (-F.col("filled")).alias("f"), "island")).alias("b")).select("block", F.col("b.island").alias("island"))
     winners = elites.join(best, ["block", "island"], "left_semi")
-    columns = [c.split()[0] for c in PIECE.split(", ")]
+    columns = [c for c in pieces.columns if c != "block"]
 
     def place(key, items: pd.DataFrame, winner: pd.DataFrame) -> pd.DataFrame:
         items = items.sort_values(order).reset_index(drop=True)
-        genes = np.frombuffer(winner["genes"].iloc[0], "<i4") if len(items) else np.zeros(0, "<i4")
-        items["sequence_id"] = np.int64(key[0]) * np.int64(1 << 31) + genes
+        genes = np.frombuffer(winner["genes"].iloc[0], "<i4").astype(np.int64) if len(items) else np.zeros(0, np.int64)
+        fill = np.bincount(genes, weights=items["length"].to_numpy(float)) if len(items) else np.zeros(0)
+        least = np.zeros(len(fill), dtype=bool)
+        least[np.argsort(fill, kind="stable")[: max(2, round(LOOSE * len(fill)))]] = True
+        items["sequence_id"] = np.int64(salt) * np.int64(1 << 58) + np.int64(key[0]) * np.int64(1 << 24) + genes
+        items["loose"] = least[genes]
         items = items.sort_values(["sequence_id", *order], kind="stable")
         items["offset"] = items.groupby("sequence_id")["length"].cumsum() - items["length"]
-        return items[[*columns, "sequence_id", "offset"]]
+        return items[[*columns, "sequence_id", "offset", "loose"]]
 
-    placed = dealt.groupBy("block").cogroup(winners.groupBy("block")).applyInPandas(place, PIECE + ", sequence_id long, offset long")
-    return placed.withColumn("doc_id", F.when(F.col("doc_id") != NO_ID, F.col("doc_id")))
+    kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in pieces.schema.fields if f.name != "block")
+    return dealt.groupBy("block").cogroup(winners.groupBy("block")).applyInPandas(place, f"{kinds}, sequence_id long, offset long, loose boolean")
 
 
 def pack_documents(docs: DataFrame, path: str, end: int, capacity: int = CAPACITY) -> DataFrame:

@@ -127,3 +127,28 @@ def test_genetic_search_is_no_worse_than_best_fit():
         assert len(found) <= len(plain)
         child = packing.crossover(plain, found, sizes, 100, rng)
         assert sorted(i for b in child for i in b) == list(range(120))
+
+
+def test_genetic_search_reaches_the_optimum_where_best_fit_does_not():
+    rng = np.random.default_rng(2)
+    missed = reached = 0
+    for seed in range(20):
+        sizes = []
+        for _ in range(20):  # full bins cut in four
+            ends = [0, *np.sort(rng.choice(np.arange(10, 90), 3, replace=False)).tolist(), 100]
+            sizes += [y - x for x, y in zip(ends, ends[1:], strict=False)]
+        if len(packing.best_fit(sorted(range(80), key=lambda i: -sizes[i]), sizes, 100)) > 20:
+            missed += 1
+            reached += len(packing.evolve(sizes, 100, seed, generations=60, population=8)) == 20
+    assert missed >= 15 and reached >= 0.75 * missed
+
+
+def test_blocks_share_their_last_bins_and_equal_rows_are_spread(spark):
+    rng = np.random.default_rng(3)
+    rows = [(7, 0, 0, int(n), 1) for n in rng.integers(5, 60, 900)] + [(8, 0, 0, 33, 2)] * 600
+    pieces = spark.createDataFrame(rows, "doc_id long, piece int, start long, length long, ids_crc32 long").repartition(3)
+    got = packing.pack(pieces, 100, block_pieces=60).collect()
+    n = check_packing(got, rows, 100)
+    assert n <= -(-sum(r[3] for r in rows) // 100) + 2
+    apart = packing.pack(pieces, 100, block_pieces=60, rounds=1).select("sequence_id").distinct().count()
+    assert n <= apart
