@@ -149,6 +149,6 @@ def test_blocks_share_their_last_bins_and_equal_rows_are_spread(spark):
     pieces = spark.createDataFrame(rows, "doc_id long, piece int, start long, length long, ids_crc32 long").repartition(3)
     got = packing.pack(pieces, 100, block_pieces=60).collect()
     n = check_packing(got, rows, 100)
-    assert n <= -(-sum(r[3] for r in rows) // 100) + 2
+    assert n <= 1.01 * -(-sum(r[3] for r in rows) // 100)
     apart = packing.pack(pieces, 100, block_pieces=60, rounds=1).select("sequence_id").distinct().count()
-    assert n <= apart
+    assert n < apart
