@@ -27,7 +27,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, cut_by
 from .token_cache import Encoder, encoder, text_batches
 
 #: Characters of a block of texts, about; a longer text is a block of its own.
@@ -185,7 +185,7 @@ def vocabulary(spark: SparkSession, path: str) -> DataFrame:
 
 def encode_decode(docs: DataFrame, path: str, block_chars: int = BLOCK_CHARS) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256) of every whole text."""
-    blocks = cut(word_blocks(docs, path, block_chars))
+    blocks = cut_by(word_blocks(docs, path, block_chars), "block")  # the documents of a block wait where its words come back to
     found = encoded_words(blocks, path)
     names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
     schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])

@@ -37,14 +37,14 @@ def ship(spark: SparkSession) -> None:
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> str:
-    """The shared folder the cluster names; one of our own only where none is set (tests)."""
+    """The shared folder the cluster names; one of our own only in local mode (tests), where one machine is all there is."""
     context = spark.sparkContext
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    current = context.getCheckpointDir()
-    if current is None:
-        context.setCheckpointDir(named or "/tmp/checkpoints")
-        current = context.getCheckpointDir()
-    return current
+    if context.getCheckpointDir() is None:
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="subsetsum_checkpoints"))
+    return context.getCheckpointDir()
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -59,11 +59,23 @@ def cut(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(target)
 
 
+def cut_by(df: DataFrame, column: str) -> DataFrame:
+    """As :func:`cut`, in buckets of ``column``: what groups by it later reads the files without a shuffle."""
+    spark = df.sparkSession
+    name = f"cut_{uuid.uuid4().hex}"
+    target = f"{ensure_checkpoint_dir(spark)}/{name}"
+    df.write.bucketBy(int(spark.conf.get("spark.sql.shuffle.partitions")), column).option("path", target).saveAsTable(name)
+    context = spark.sparkContext
+    context._subsetsum_tables = [*getattr(context, "_subsetsum_tables", []), target]
+    return spark.table(name)
+
+
 def forget(spark: SparkSession) -> int:
-    """Delete the tables that :func:`cut` wrote in this session, once no result is read from them any more."""
+    """Delete the tables that :func:`cut` and :func:`cut_by` wrote in this session, once no result is read from them any more."""
     context = spark.sparkContext
     tables = getattr(context, "_subsetsum_tables", [])
     for target in tables:
+        spark.sql(f"DROP TABLE IF EXISTS `{target.rsplit('/', 1)[-1]}`")
         path = spark._jvm.org.apache.hadoop.fs.Path(target)
         path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
     context._subsetsum_tables = []
