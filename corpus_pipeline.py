@@ -7,13 +7,10 @@ stage's ``docs``.  All but the last keep the columns of ``documents``; ``n_chars
 from __future__ import annotations
 
 import importlib
-import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from subsetsum.llm.common import documents, ensure_checkpoint_dir, ship
-
 CAPACITY, END = 4096, 1
 
 
@@ -23,6 +20,7 @@ def _sized(docs: DataFrame) -> DataFrame:
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the base rules or the line labeller reject go."""
+    from subsetsum.llm.common import documents, ship
     from subsetsum.llm.line_crf import fit_field, judged
 
     ship(spark)
@@ -32,6 +30,7 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeated lines go; a document that loses its last word goes with them."""
+    from subsetsum.llm.common import ship
     from subsetsum.llm.line_dedup import dedup_lines
 
     ship(spark)
@@ -42,6 +41,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates stays."""
+    from subsetsum.llm.common import ship
     from subsetsum.llm.ngram_join import one_of_each
 
     ship(spark)
@@ -50,6 +50,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def redact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal data gives way to the name of its kind."""
+    from subsetsum.llm.common import ship
     from subsetsum.llm.pii import redacted
 
     ship(spark)
@@ -58,6 +59,7 @@ def redact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token sequences of at most 4096 ids."""
+    from subsetsum.llm.common import ship
     from subsetsum.llm.packing import pack_documents
 
     ship(spark)
@@ -71,10 +73,16 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages on ``documents``, each written and read again."""
-    docs = documents(spark, sf_dir)
-    folder = f"{ensure_checkpoint_dir(spark)}/pipeline_{uuid.uuid4().hex}"
-    for k, (name, stage) in enumerate(STAGES):
-        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{k}_{name}")
-        docs = spark.read.parquet(f"{folder}/{k}_{name}")
+    """All stages on ``documents``, each written and read again; a stage's rows go once the next one is written."""
+    from subsetsum.llm.common import documents, folder
+
+    docs, before = documents(spark, sf_dir), None
+    for name, stage in STAGES:
+        target = folder(spark, f"pipeline_{name}")
+        stage(spark, docs, sf_dir).write.parquet(target)
+        docs = spark.read.parquet(target)
+        if before is not None:
+            path = spark._jvm.org.apache.hadoop.fs.Path(before)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        before = target
     return docs

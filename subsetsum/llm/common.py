@@ -47,31 +47,35 @@ def ensure_checkpoint_dir(spark: SparkSession) -> str:
     return context.getCheckpointDir()
 
 
+def folder(spark: SparkSession, kind: str) -> str:
+    """A new folder in the shared one, which :func:`forget` deletes."""
+    target = f"{ensure_checkpoint_dir(spark)}/{kind}_{uuid.uuid4().hex}"
+    context = spark.sparkContext
+    context._subsetsum_tables = [*getattr(context, "_subsetsum_tables", []), target]
+    return target
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Compute now, write the rows in the reliable shared folder, and go on from the files.
 
     A written table survives lost executors, forgets the lineage and can be read column by column.
     """
-    target = f"{ensure_checkpoint_dir(df.sparkSession)}/cut_{uuid.uuid4().hex}"
+    target = folder(df.sparkSession, "cut")
     df.write.parquet(target)
-    context = df.sparkSession.sparkContext
-    context._subsetsum_tables = [*getattr(context, "_subsetsum_tables", []), target]
     return df.sparkSession.read.schema(df.schema).parquet(target)
 
 
 def cut_by(df: DataFrame, column: str) -> DataFrame:
     """As :func:`cut`, in buckets of ``column``: what groups by it later reads the files without a shuffle."""
     spark = df.sparkSession
-    name = f"cut_{uuid.uuid4().hex}"
-    target = f"{ensure_checkpoint_dir(spark)}/{name}"
+    target = folder(spark, "cut")
+    name = target.rsplit("/", 1)[-1]
     df.write.bucketBy(int(spark.conf.get("spark.sql.shuffle.partitions")), column).option("path", target).saveAsTable(name)
-    context = spark.sparkContext
-    context._subsetsum_tables = [*getattr(context, "_subsetsum_tables", []), target]
     return spark.table(name)
 
 
 def forget(spark: SparkSession) -> int:
-    """Delete the tables that :func:`cut` and :func:`cut_by` wrote in this session, once no result is read from them any more."""
+    """Delete the tables and folders that the operators wrote in this session, once no result is read from them any more."""
     context = spark.sparkContext
     tables = getattr(context, "_subsetsum_tables", [])
     for target in tables:

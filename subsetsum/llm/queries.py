@@ -31,12 +31,14 @@ def op1_search_documents(spark, sf_dir):
 
 
 def op2_token_files(spark, sf_dir):
+    """Whole texts to ids, through Simple-8b files and back: a row for each document."""
     from .token_store import round_trip
 
     return round_trip(documents(spark, sf_dir), _file("byte_bpe_50k.json"), 2)
 
 
 def op3_toxicity(spark, sf_dir):
+    """Toxicity of every whole text."""
     from .toxicity import scored, train
 
     docs = documents(spark, sf_dir)
@@ -44,6 +46,7 @@ def op3_toxicity(spark, sf_dir):
 
 
 def op4_quality_gam(spark, sf_dir):
+    """Quality of every whole text."""
     from .gam import scored, train
 
     docs = documents(spark, sf_dir)
@@ -51,24 +54,28 @@ def op4_quality_gam(spark, sf_dir):
 
 
 def op5_pii(spark, sf_dir):
+    """Personal data of every whole text."""
     from .pii import report
 
     return report(documents(spark, sf_dir))
 
 
 def op6_ngram_join(spark, sf_dir):
+    """Shingle sets and components of near duplicates."""
     from .ngram_join import near_duplicates
 
     return near_duplicates(documents(spark, sf_dir))
 
 
 def op7_bpe_table(spark, sf_dir):
+    """Ids and decoded text of every document, through the table of distinct words."""
     from .bpe_table import encode_decode
 
     return encode_decode(documents(spark, sf_dir), _file("byte_bpe_50k.json"))
 
 
 def op8_line_dedup(spark, sf_dir):
+    """Lines, dropped lines and the digest of what is left of every document."""
     from .line_dedup import dedup_lines
 
     kept = dedup_lines(documents(spark, sf_dir).select("doc_id", "text"))
@@ -76,6 +83,7 @@ def op8_line_dedup(spark, sf_dir):
 
 
 def op9_line_rules(spark, sf_dir):
+    """Base figures, content share and verdict of every document."""
     from .line_crf import fit_field, judged
 
     docs = documents(spark, sf_dir).select("doc_id", "text")
@@ -83,12 +91,14 @@ def op9_line_rules(spark, sf_dir):
 
 
 def op10_packing(spark, sf_dir):
+    """Every piece with its sequence and place."""
     from .packing import pack_documents
 
     return pack_documents(documents(spark, sf_dir), _file("word_bpe_49k.json"), 1)
 
 
 def pipeline(spark, sf_dir):
+    """The rows of the corpus pipeline's last stage."""
     return importlib.import_module("corpus_pipeline").run(spark, sf_dir)
 
 

@@ -20,7 +20,6 @@ from __future__ import annotations
 import heapq
 import math
 import re
-import uuid
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
@@ -32,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut, ensure_checkpoint_dir
+from .common import cut, folder
 
 K1, B, PLACES = 1.2, 0.75, 6
 NO_ID = -(1 << 63)  # stands for a null id inside the index
@@ -92,7 +91,7 @@ _BINARY = [pa.binary()] * 5
 
 def build(docs: DataFrame, shard_chars: int = SHARD_CHARS) -> tuple[DataFrame, DataFrame]:
     """(postings, shards) of all rows, written in the shared folder and read back."""
-    target = f"{ensure_checkpoint_dir(docs.sparkSession)}/search_{uuid.uuid4().hex}"
+    target = folder(docs.sparkSession, "search")
     names = [c.split()[0] for c in POSTINGS.split(", ")] + ["n", "total", "doc_ids", "lengths"]
     kinds = [pa.int64(), pa.string(), pa.int64(), *_BINARY, pa.int64(), pa.int64(), pa.binary(), pa.binary()]
 

@@ -10,7 +10,6 @@ share a doc_id stay separate and follow each other by a hash of the text; other
 
 from __future__ import annotations
 
-import uuid
 import zlib
 from collections.abc import Iterator
 
@@ -21,7 +20,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import simple8b
-from .common import cut, ensure_checkpoint_dir
+from .common import cut, folder
 from .token_cache import encoder, text_batches
 
 BLOCK_IDS = 1 << 20
@@ -103,6 +102,6 @@ def digest(doc_id: int, start: int, ids: np.ndarray) -> tuple:
 def round_trip(docs: DataFrame, path: str, end: int, target: str | None = None) -> DataFrame:
     """Write the files in the shared folder (or ``target``) and report each document from them."""
     spark = docs.sparkSession
-    target = target or f"{ensure_checkpoint_dir(spark)}/token_files_{uuid.uuid4().hex}"
+    target = target or folder(spark, "token_files")
     write_files(docs, target, path, end)
     return read_files(spark, target, digest)
