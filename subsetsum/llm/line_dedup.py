@@ -103,7 +103,8 @@ def _still_apart(shared: DataFrame, joined: DataFrame, marks: DataFrame, lines:
 
     A line goes on if in one of its lists :data:`AGREE` of its bins are those of lines of other components.
     Exact for these: two similar sets share a shingle within the first n - ceil(percent * n) + 1 of each, in
-    any one order of the shingles; here by number of lines, then by 48 bits of the hash.
+    any one order of the shingles; here by number of lines, then by 32 bits of the hash, which name a
+    shingle in this step (two of one line's are the same with a chance of about 1e-5; sets are compared by 64 bits).
     """
     at = joined.select(F.col("node").alias("h1"), "component")
     placed = shared.where("n > 2").select("band", "h1").join(at, "h1", "left").select("band", "h1", F.coalesce("component", "h1").alias("comp"))
@@ -112,15 +113,16 @@ def _still_apart(shared: DataFrame, joined: DataFrame, marks: DataFrame, lines:
     cells = cut(placed.select("band", "h1", "comp", F.xxhash64("band", "bin", "least").alias("cell")))
     met = cells.groupBy("cell").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi").select("cell", "n")
     alike = spread_join(cells, cut(met), "cell", "h1", heavy="n").groupBy("band", "h1", "comp").agg(F.count(F.lit(1)).alias("bins"))
-    named = cut(alike.where(F.col("bins") >= AGREE).select("h1", "comp").distinct())
-    sets = cut(lines.join(named, "h1").select("h1", "comp", _set(F.col("line")).alias("s")))
+    named = alike.where(F.col("bins") >= AGREE).select("h1", "comp").distinct()
+    texts = cut(lines.join(named, "h1").withColumn("row", F.monotonically_increasing_id()))  # small numbers travel lighter than hashes
+    named = texts.select("row", "h1", "comp")
 
-    own = sets.select("h1", F.explode("s").alias("token"))
+    own = texts.select("row", F.explode(_set(F.col("line"))).alias("token")).select("row", F.shiftright("token", 32).cast("int").alias("token"))
     often = own.groupBy("token").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
-    placed = F.shiftleft(F.least("df", F.lit(32767).cast("bigint")), 48).bitwiseOR(F.col("token").bitwiseAND(F.lit((1 << 48) - 1)))
-    ordered = own.join(often, "token").select("h1", placed.alias("token")).repartition("h1").groupBy("h1").agg(F.sort_array(F.collect_list("token")).alias("own"))
+    placed = F.shiftleft(F.least("df", F.lit(32767).cast("bigint")), 32).bitwiseOR(F.col("token").cast("bigint").bitwiseAND(F.lit((1 << 32) - 1)))
+    ordered = own.join(often, "token").select("row", placed.alias("token")).repartition("row").groupBy("row").agg(F.sort_array(F.collect_list("token")).alias("own"))
     # shingles of one line fill the front of the order and need no join
-    sized = sets.select("h1", "comp", F.size("s").alias("n")).join(ordered, "h1").withColumn("alone", F.col("n") - F.size("own"))
+    sized = texts.select("row", "h1", "comp", F.size(_set(F.col("line"))).alias("n")).join(ordered, "row").withColumn("alone", F.col("n") - F.size("own"))
     length = F.col("n") - F.ceil(F.col("n") * percent / F.lit(100)).cast("int") + 1 - F.col("alone")
     prefix = sized.where(length > 0).select("h1", "comp", "n", "alone", F.posexplode(F.slice("own", F.lit(1), length)).alias("k", "token"))
     prefix = cut(prefix.select("h1", "comp", "n", (F.col("n") - F.col("alone") - F.col("k")).alias("rest"), "token"))
