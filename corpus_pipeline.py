@@ -74,7 +74,7 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages on ``documents``, each written and read again; a stage's rows go once the next one is written."""
-    from subsetsum.llm.common import documents, folder
+    from subsetsum.llm.common import delete, documents, folder
 
     docs, before = documents(spark, sf_dir), None
     for name, stage in STAGES:
@@ -82,7 +82,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         stage(spark, docs, sf_dir).write.parquet(target)
         docs = spark.read.parquet(target)
         if before is not None:
-            path = spark._jvm.org.apache.hadoop.fs.Path(before)
-            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+            delete(spark, before)
         before = target
     return docs

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import time
 import uuid
 import zipfile
 from collections.abc import Sequence
@@ -55,6 +56,24 @@ def folder(spark: SparkSession, kind: str) -> str:
     return target
 
 
+def sweep(spark: SparkSession, seconds: float = 3.0) -> None:
+    """Let Spark delete shuffle files that no plan refers to any more; it does so when the driver collects garbage.
+
+    A query of many written steps would else keep the files of all of them on the executors' disks.
+    """
+    context = spark.sparkContext
+    now = time.monotonic()
+    if now - getattr(context, "_subsetsum_swept", 0.0) >= seconds:
+        context._subsetsum_swept = now
+        spark._jvm.System.gc()
+
+
+def delete(spark: SparkSession, target: str) -> None:
+    """Delete a folder of the shared one."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(target)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Compute now, write the rows in the reliable shared folder, and go on from the files.
 
@@ -62,6 +81,7 @@ def cut(df: DataFrame) -> DataFrame:
     """
     target = folder(df.sparkSession, "cut")
     df.write.parquet(target)
+    sweep(df.sparkSession)
     return df.sparkSession.read.schema(df.schema).parquet(target)
 
 
@@ -80,8 +100,7 @@ def forget(spark: SparkSession) -> int:
     tables = getattr(context, "_subsetsum_tables", [])
     for target in tables:
         spark.sql(f"DROP TABLE IF EXISTS `{target.rsplit('/', 1)[-1]}`")
-        path = spark._jvm.org.apache.hadoop.fs.Path(target)
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        delete(spark, target)
     context._subsetsum_tables = []
     return len(tables)
 

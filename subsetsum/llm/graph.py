@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ensure_checkpoint_dir
+from .common import cut, delete
 
 
 def _star(edges: DataFrame, large: bool) -> DataFrame:
@@ -29,11 +29,13 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     combine before their exchange; no neighbour list is ever gathered.  The number of rounds grows
     with the logarithm of the longest path.  Driver loop: it fetches one row a round.
     """
-    ensure_checkpoint_dir(edges.sparkSession)
-    current = edges.select("a", "b").where("a <> b").distinct().checkpoint()
+    spark = edges.sparkSession
+    current = cut(edges.select("a", "b").where("a <> b").distinct())
     mark = None
     for _ in range(max_rounds):
-        current = _star(_star(current, True), False).checkpoint()
+        before, current = current, cut(_star(_star(current, True), False))
+        for target in {x.rsplit("/", 1)[0] for x in before.inputFiles()}:  # a round reads the last one only
+            delete(spark, target)
         now = current.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b"))).first()
         if now == mark or not now[0]:
             break
