@@ -175,7 +175,8 @@ class PriorityStore:
         step reads the layers that the hits so far call for, one at least, and never one a second time.
         """
         known, layers = self.manifest(), self.layers()
-        check_oblivious(self.read(), where)
+        if where is not None:
+            check_oblivious(self.read(layers[:1] or None), where)  # the columns are all it looks at
         steps = self._steps(layers, k)
         found, read, hits = None, 0, 0
         try:
