@@ -684,8 +684,6 @@ def _rms(spark, d, errors, paths: int) -> DataFrame:
 
 #: Sample paths behind each RMS, mean error and tail frequency.
 PATHS = 1000
-#: Paths of the query that looks at every sample size.
-EVERY_SIZE = 100
 
 
 @_query("w07_rms_priority")
@@ -734,9 +732,9 @@ def w07s(spark, d):
 @_query("w07_settling")
 def w07t(spark, d):
     df, spec = pareto_items(spark, d, 1.0)
-    # every size up to 9,999, on as many paths as make a million rows a scheme
+    # every size up to 9,999
     each = range(1, min(df.count(), 10_000))
-    both = [f(df, spec, EVERY_SIZE, each).select(F.lit(n).alias("scheme"), "path", "k", "e") for n, f in (("priority", experiments.priority_errors), ("uniform", experiments.uniform_errors))]
+    both = [f(df, spec, PATHS, each).select(F.lit(n).alias("scheme"), "path", "k", "e") for n, f in (("priority", experiments.priority_errors), ("uniform", experiments.uniform_errors))]
     return measures.settling_k(both[0].unionByName(both[1]), 0.5, ["scheme", "path"])
 
 
