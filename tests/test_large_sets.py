@@ -32,7 +32,7 @@ def folder(spark, tmp_path_factory):
     return out
 
 
-@pytest.mark.parametrize(("name", "rows"), [("a02_mean_error", 6), ("w07_error_slope", 1), ("w17_unit_weights", 2)])
+@pytest.mark.parametrize(("name", "rows"), [("a02_mean_error", 6), ("w07_error_slope", 1), ("w17_unit_weights", 2), ("w07_settling", 6)])
 def test_queries_over_more_items(spark, folder, monkeypatch, name, rows):
     monkeypatch.setattr(queries, "PATHS", 3)
     assert queries.QUERIES[name](spark, folder).count() == rows
