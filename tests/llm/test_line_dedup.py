@@ -96,3 +96,21 @@ def test_fuzzy_lines_of_the_table_against_all_pairs(spark):
     rows = [(r.doc_id, r.text) for r in found.collect()]
     due, gone = brute(rows), {(x.doc_id, x.pos) for x in line_dedup.duplicate_lines(found).collect()}
     assert gone <= due and len(gone) >= 0.95 * len(due)
+
+
+def test_lines_a_little_too_unlike_are_not_verified_pair_by_pair(spark, monkeypatch):
+    # copies of one line that differ in some words each: most pairs lie below the bound, some above
+    r, seen, run = random.Random(5), [], line_dedup._verified
+    base, rows = [f"w{r.randrange(10**5)}" for _ in range(60)], []
+    for d in range(160):
+        rows.append((d, " ".join(f"x{r.randrange(10**5)}" if r.random() < 0.07 else w for w in base)))
+    due = brute(rows)
+    assert 20 < len(due) < 150
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    monkeypatch.setattr(line_dedup, "_verified", lambda pairs, *a: seen.append(pairs.count()) or run(pairs, *a))
+    for short in (500, 3):  # pair by pair, by shingles
+        monkeypatch.setattr(line_dedup, "SHORT", short)
+        gone = {(x.doc_id, x.pos) for x in line_dedup.duplicate_lines(docs).collect()}
+        assert gone <= due and len(gone) >= 0.95 * len(due)
+        assert sum(seen) < 1200  # of 12,720 pairs
+        seen.clear()
