@@ -1,5 +1,7 @@
 import random
 
+from pyspark.sql import functions as F
+
 from subsetsum.llm import common, line_dedup
 from subsetsum.llm.line_dedup import SHINGLE
 
@@ -114,3 +116,17 @@ def test_lines_a_little_too_unlike_are_not_verified_pair_by_pair(spark, monkeypa
         assert gone <= due and len(gone) >= 0.95 * len(due)
         assert sum(seen) < 1200  # of 12,720 pairs
         seen.clear()
+
+
+def test_a_set_is_made_once_a_pair_and_a_text_is_split_once(spark):
+    # the optimizer copies an expression to each place that names it, and to filters of its own
+    docs = spark.createDataFrame(corpus(7), "doc_id long, text string")
+    lines = docs.select(F.col("doc_id").alias("h1"), F.col("text").alias("line"))
+    pairs = spark.createDataFrame([(1, 2)], "a long, b long")
+    plan = lambda df: df._jdf.queryExecution().optimizedPlan().toString()
+    assert plan(line_dedup._verified(pairs, lines, 80)).count("array_distinct") == 2  # one a side
+    assert plan(line_dedup._bounded(lines)).count("array_distinct") == 1
+    assert plan(line_dedup._lines(docs)).count("split(") == 1
+    for line, n in ((None, None), ("", 0), ("short", 0), ("x" * 9, 0), ("x" * 30, 1), ("0123456789a", 2), ("\U0001f600" * 9 + "ab", 2)):
+        got = spark.createDataFrame([(line,)], "line string").select(F.size(line_dedup._set(F.col("line"))).alias("n")).first().n
+        assert got == (n if line is not None else 0)
