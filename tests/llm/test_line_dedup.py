@@ -2,7 +2,7 @@ import random
 
 from pyspark.sql import functions as F
 
-from subsetsum.llm import common, line_dedup
+from subsetsum.llm import common, graph, line_dedup
 from subsetsum.llm.line_dedup import SHINGLE
 
 
@@ -130,3 +130,30 @@ def test_a_set_is_made_once_a_pair_and_a_text_is_split_once(spark):
     for line, n in ((None, None), ("", 0), ("short", 0), ("x" * 9, 0), ("x" * 30, 1), ("0123456789a", 2), ("\U0001f600" * 9 + "ab", 2)):
         got = spark.createDataFrame([(line,)], "line string").select(F.size(line_dedup._set(F.col("line"))).alias("n")).first().n
         assert got == (n if line is not None else 0)
+
+
+def test_copies_of_hot_hubs_are_not_broadcast(spark, monkeypatch):
+    monkeypatch.setattr(common, "HOT_ROWS", 2)
+    seen, run = [], common.spread_join
+    monkeypatch.setattr(line_dedup, "spread_join", lambda *a, **k: seen.append(run(*a, **k)) or seen[-1])
+    base = [f"w{k}" for k in range(40)]
+    lines = spark.createDataFrame([(k, " ".join([*base, f"x{k}"])) for k in range(8)], "h1 long, line string")
+    pairs = spark.createDataFrame([(0, k) for k in range(1, 8)], "a long, b long")
+    assert line_dedup._verified(pairs, lines, 80).count() == 7
+    plan = seen[0]._jdf.queryExecution().optimizedPlan().toString()
+    assert "strategy=merge" in plan
+
+
+def test_components_end_without_a_round_that_moves_nothing(spark, monkeypatch):
+    rounds, run = [], graph._star
+    monkeypatch.setattr(graph, "_star", lambda *a: rounds.append(1) or run(*a))
+    found = lambda edges: {(r.node, r.component) for r in graph.components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert found([(1, 5), (6, 1), (3, 3), (2, 9)]) == {(1, 1), (5, 1), (6, 1), (2, 2), (9, 2)} and not rounds
+    r = random.Random(2)
+    edges = [(k, k + 1) for k in range(40)] + [(r.randrange(100, 160), r.randrange(100, 160)) for _ in range(30)]
+    root = {n: n for e in edges for n in e}
+    for _ in edges:
+        for a, b in edges:
+            root[a] = root[b] = min(root[a], root[b])
+    assert found(edges) == {(n, c) for n, c in root.items() if any(n in e and e[0] != e[1] for e in edges)}
+    assert found([]) == set()
