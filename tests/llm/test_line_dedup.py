@@ -157,3 +157,12 @@ def test_components_end_without_a_round_that_moves_nothing(spark, monkeypatch):
             root[a] = root[b] = min(root[a], root[b])
     assert found(edges) == {(n, c) for n, c in root.items() if any(n in e and e[0] != e[1] for e in edges)}
     assert found([]) == set()
+
+
+def test_shingles_are_hashed_in_utf16_whatever_the_line(spark):
+    plain, wide = "0123456789ab", "\U0001f6000123456789ab"
+    found = spark.createDataFrame([(0, plain), (1, wide)], "k int, line string").select("k", line_dedup._set(F.col("line")).alias("s"))
+    sets = {r.k: set(r.s) for r in found.collect()}
+    runs = [(line[k : k + SHINGLE],) for line in (plain, wide) for k in range(len(line) - SHINGLE + 1)]
+    due = spark.createDataFrame(runs, "run string").select(F.xxhash64(F.encode("run", "UTF-16BE")).alias("t")).collect()
+    assert sets[0] == {r.t for r in due[:3]} and sets[1] == {r.t for r in due[3:]} and sets[0] < sets[1]
